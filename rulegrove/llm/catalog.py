@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, token_counts, url_filters
+from . import bpe_codec, line_quality, token_counts, token_records, url_filters
 
-MODULES = (token_counts, bpe_codec, url_filters)
+MODULES = (token_records, token_counts, bpe_codec, url_filters, line_quality)
 QUERIES = {k: q for m in MODULES for k, q in m.QUERIES.items()}
 ORACLES = {k: q for m in MODULES for k, q in m.ORACLES.items()}
