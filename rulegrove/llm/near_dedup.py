@@ -78,7 +78,7 @@ def signatures(doc: np.ndarray, shingle: np.ndarray, weight: np.ndarray, n_docs:
         has = weight > low if level else weight > 0
         if not has.any():
             break
-        parts.append((doc[has], mix(shingle[has] + GOLDEN * np.uint64(1000 + level)), np.full(has.sum(), float(max(low, 1))), np.full(has.sum(), low, np.int64), weight[has]))
+        parts.append((doc[has], mix(shingle[has] + np.uint64(int(GOLDEN) * (1000 + level) % (1 << 64))), np.full(has.sum(), float(max(low, 1))), np.full(has.sum(), low, np.int64), weight[has]))
         level += 1
     if not parts:
         return out.reshape(n_docs, COMPONENTS)
