@@ -91,10 +91,10 @@ def read_at(folder: str, name: str, offset: int) -> tuple[int | None, np.ndarray
     store, top = fs.FileSystem.from_uri(folder)
     with store.open_input_file(f"{top}/{name}") as f:
         head = f.read_at(12, offset)
-        n = int.from_bytes(head[:8], "little")
-        body = f.read_at(n + 4, offset + 12)
-    want = np.frombuffer(head[8:] + body[n:], "<u4")
-    if (masked(crc32c_many([head[:8], body[:n]])) != want).any():
+        whole = len(head) == 12 and masked(crc32c_many([head[:8]]))[0] == int.from_bytes(head[8:], "little")
+        n = int.from_bytes(head[:8], "little") if whole else 0
+        body = f.read_at(n + 4, offset + 12) if whole else b""
+    if len(body) != n + 4 or masked(crc32c_many([body[:n]]))[0] != int.from_bytes(body[n:], "little"):
         raise ValueError(f"a checksum in {name} at {offset} is wrong")
     return unpack(body[:n])
 
