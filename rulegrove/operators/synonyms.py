@@ -79,10 +79,11 @@ def extract_matches(items: DataFrame, task: Task, k: int = 3, window: int = 5, s
     golden = F.lit(False)
     for g in task.golden:
         golden |= _full(F.col("cand"), g)
-    after = F.col("at") + F.col("gap")
+    # the fixed words belong to the match, so contexts lie outside of them
+    after, before = F.col("at") + F.col("gap") + n_right, F.col("at") - n_left
     return m.select(
         F.concat_ws(":", "item_id", "gap", "at").alias("match_id"), "item_id", "gap", "cand",
-        F.slice("tokens", F.greatest(F.col("at") - window, F.lit(0)) + 1, F.least(F.col("at"), F.lit(window))).alias("prefix"),
+        F.slice("tokens", F.greatest(before - window, F.lit(0)) + 1, F.least(before, F.lit(window))).alias("prefix"),
         F.slice("tokens", after + 1, window).alias("suffix"), golden.alias("is_golden"),
     )
 

@@ -15,7 +15,7 @@ K, WINDOW = 2, 5
 
 def chain(w_expr: str = "tf * ln(m / df)") -> str:
     return rf"""with {ITEMS_SQL}, gaps as (select item_id, tokens, unnest([1, 2]) as gap from items), places as (select *, unnest(range(0, len(tokens) - gap)) as ofs from gaps),
-matches as (select item_id || ':' || gap || ':' || ofs as match_id, item_id, gap::int as gap, array_to_string(tokens[ofs + 1 : ofs + gap], ' ') as cand, tokens[greatest(ofs - 5, 0) + 1 : ofs] as prefix, tokens[ofs + gap + 1 : ofs + gap + 5] as suffix,
+matches as (select item_id || ':' || gap || ':' || ofs as match_id, item_id, gap::int as gap, array_to_string(tokens[ofs + 1 : ofs + gap], ' ') as cand, tokens[greatest(ofs - 5, 0) + 1 : ofs] as prefix, tokens[ofs + gap + 2 : ofs + gap + 6] as suffix,
   array_to_string(tokens[ofs + 1 : ofs + gap], ' ') in ('small', 'red') as is_golden from places where regexp_full_match(tokens[ofs + gap + 1], 'rings?')),
 long as (select match_id, cand, is_golden, 'p' as side, unnest(prefix) as token from matches union all select match_id, cand, is_golden, 's', unnest(suffix) from matches),
 tfs as (select match_id, cand, is_golden, side, token, count(*) as tf from long group by all), dfs as (select side, token, count(*) as df from tfs group by all),
