@@ -47,7 +47,7 @@ def pick_greedily(cover: dict[str, dict[int, int]], conf: dict[str, float], q: i
         if new == 0:
             break
         out.append((r, new))
-        covered |= cover[r].keys()
+        covered.update(cover[r])
     return out
 
 

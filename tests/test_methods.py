@@ -81,6 +81,11 @@ def test_greedy_selectors(q):
     assert (round(best, 6), set(chosen)) == ((5.5, {"B", "C", "F"}) if q == 3 else (6.15, set("ABCEF")))
 
 
+def test_low_tier_sees_only_what_the_high_tier_leaves():
+    cover = {"h": {1: 5, 2: 5}, "same": {1: 5, 2: 5}, "more": {2: 5, 3: 1}}
+    assert S.tiers(cover, {"h": 0.9, "same": 0.6, "more": 0.1}, 3, 0.7) == [("h", 10, "high"), ("more", 1, "low")]
+
+
 def test_lazy_greedy_equals_plain_greedy():
     r = random.Random(3)
     for _ in range(60):
