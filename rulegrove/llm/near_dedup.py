@@ -157,7 +157,8 @@ def verified_links(clusters: DataFrame, docs: DataFrame, similarity: float) -> D
     """Links (a, b) that connect what links of at least `similarity` connect inside each cluster of (doc_id, cluster, n_shingles)."""
     sizes = clusters.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int").alias("n_blocks"))
     placed = clusters.join(sizes, "cluster").select("doc_id", "cluster", "n_blocks", F.pmod(F.xxhash64("doc_id"), "n_blocks").cast("int").alias("side"))
-    texts = placed.join(keyed_texts(docs), "doc_id")
+    # a broadcast of clusters would grow with the data, so both sides are always dealt out by doc_id
+    texts = placed.hint("merge").join(keyed_texts(docs), "doc_id")
     met = texts.select("doc_id", "text", "cluster", "side", F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)).alias("other"))
     met = met.select("doc_id", "text", "cluster", "side", F.least("side", "other").alias("i"), F.greatest("side", "other").alias("j"))
 
@@ -207,7 +208,7 @@ def near_classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
 def drop_near_copies(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """One document of each class, that with the smallest doc_id; all columns as they were."""
-    kept = near_classes(docs, similarity).where("doc_id = class_id").select(F.col("doc_id").alias("doc_id")).distinct()
+    kept = near_classes(docs, similarity).where("doc_id = class_id").select("doc_id").distinct().hint("merge")
     return docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).union(docs.where("doc_id is null"))
 
 
