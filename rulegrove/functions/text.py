@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -18,16 +18,20 @@ def contains_in_order(words: Column, wanted: Column) -> Column:
     return F.aggregate(words, F.lit(0), lambda at, w: F.when((at < F.size(wanted)) & (w == F.get(wanted, at)), at + 1).otherwise(at)) == F.size(wanted)
 
 
+def once(value: Column, use: Callable[[Column], Column]) -> Column:
+    """`use` of a value that is worked out once, however often its expression stands there."""
+    return F.get(F.transform(F.array(value), use), 0)
+
+
 def grams(text: Column, n: int = 3) -> Column:
-    """Distinct character n-grams; a shorter text is one gram."""
-    cut = F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - (n - 1), F.lit(1))), lambda i: F.substr(text, i, F.lit(n)))
-    return F.array_distinct(cut)
+    """Distinct character n-grams, in time linear in the text; a shorter text is one gram."""
+    cut = lambda c: F.transform(F.sequence(F.lit(0), F.greatest(F.size(c) - n, F.lit(0))), lambda i: F.concat_ws("", *[F.get(c, i + k) for k in range(n)]))
+    return F.array_distinct(once(F.split(text, ""), cut))
 
 
 def jaccard(a: Column, b: Column) -> Column:
     """Similarity of two arrays of distinct values; 0 for two empty ones."""
-    both = F.size(F.array_intersect(a, b))
-    return F.coalesce(both / F.nullif(F.size(a) + F.size(b) - both, F.lit(0)), F.lit(0.0))
+    return once(F.size(F.array_intersect(a, b)), lambda both: F.coalesce(both / F.nullif(F.size(a) + F.size(b) - both, F.lit(0)), F.lit(0.0)))
 
 
 def sub_sequences(words: Column, least: int, most: int) -> Column:

@@ -23,14 +23,13 @@ class MatchRule:
 
 
 def match(records: DataFrame, rule: MatchRule) -> DataFrame:
-    """(id_a, id_b, rule_id) of record pairs, the smaller id first; records have id. Pairs meet by the equal columns only."""
-    base = records.select("id", *rule.equal, *([grams(F.lower(rule.text)).alias("g")] if rule.text else []))
-    pairs = base.alias("a").join(base.alias("b"), [F.col(f"a.{c}") == F.col(f"b.{c}") for c in rule.equal]).where("a.id < b.id")
+    """(id_a, id_b, rule_id) of record pairs, the smaller id first; records have id. Pairs meet by the equal columns, and a text by a rare gram too."""
     if rule.text:
-        # sizes bound the similarity, so most pairs fall before their grams are compared
-        small, large = F.least(F.size("a.g"), F.size("b.g")), F.greatest(F.size("a.g"), F.size("b.g"))
-        pairs = pairs.where(small >= large * rule.least).where(F.round(jaccard(F.col("a.g"), F.col("b.g")), 9) >= rule.least)
-    return pairs.select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"), F.lit(rule.rule_id).alias("rule_id"))
+        pairs = match_by_prefix(records, rule.text, rule.least, rule.equal).select("id_a", "id_b")
+    else:
+        base = records.select("id", *rule.equal)
+        pairs = base.alias("a").join(base.alias("b"), [F.col(f"a.{c}") == F.col(f"b.{c}") for c in rule.equal]).where("a.id < b.id").select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"))
+    return pairs.withColumn("rule_id", F.lit(rule.rule_id))
 
 
 def match_any(records: DataFrame, rules: Sequence[MatchRule]) -> DataFrame:
@@ -47,20 +46,23 @@ def match_any(records: DataFrame, rules: Sequence[MatchRule]) -> DataFrame:
     return out
 
 
-def match_by_prefix(records: DataFrame, text: str, least: float) -> DataFrame:
-    """(id_a, id_b, similarity) of all pairs with 3-gram similarity of at least `least`, without a block key, exact.
+def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence[str] = ()) -> DataFrame:
+    """(id_a, id_b, similarity) of all pairs that agree in `equal` and have 3-gram similarity of at least `least` (over 0), exact.
 
-    Grams are ordered from rare to common; two sets that similar share a gram among
-    each one's first |g| - ceil(least * |g|) + 1.
+    Grams are ordered from rare to common inside each block of `equal`; two sets that
+    similar share a gram among each one's first |g| - ceil(least * |g|) + 1. So a large
+    block, or no block at all, makes no pair of records that share common grams only.
     """
-    base = records.select("id", grams(F.lower(text)).alias("g"))
-    long = base.select("id", F.explode("g").alias("gram"))
-    frequency = long.groupBy("gram").agg(F.count("*").alias("df")).where("df > 1")
-    ordered = long.join(frequency, "gram").groupBy("id").agg(F.sort_array(F.collect_list(F.struct("df", "gram"))).alias("o"))
-    size = F.size("g")
-    # a gram that only one record has can't be shared; it is in the prefix, but needs no row
-    prefix = base.join(ordered, "id").select("id", size.alias("n"), F.explode(F.slice("o", 1, F.greatest(F.size("o") - F.ceil(least * size - 1e-9).cast("int") + 1, F.lit(0)))).alias("p")).select("id", "n", "p.gram")
-    pairs = prefix.alias("a").join(prefix.alias("b"), F.col("a.gram") == F.col("b.gram")).where("a.id < b.id").where(F.least("a.n", "b.n") >= F.greatest("a.n", "b.n") * least - 1e-9)
+    base = records.select("id", *equal, grams(F.lower(text)).alias("g"))
+    if equal:
+        base = base.dropna(subset=list(equal))
+    long = base.select("id", *equal, F.explode("g").alias("gram"))
+    frequency = long.groupBy(*equal, "gram").agg(F.count("*").alias("df")).where("df > 1")
+    ordered = long.join(frequency, [*equal, "gram"]).groupBy("id", *equal).agg(F.sort_array(F.collect_list(F.struct("df", "gram"))).alias("o"))
+    # a gram that only one record has can't be shared; it takes a place in the prefix, but needs no row
+    n, rare = F.size("g"), F.size("g") - F.size("o")
+    prefix = base.join(ordered, ["id", *equal]).select("id", *equal, n.alias("n"), F.explode(F.slice("o", 1, F.greatest(n - F.ceil(least * n - 1e-9).cast("int") + 1 - rare, F.lit(0)))).alias("p")).select("id", *equal, "n", "p.gram")
+    pairs = prefix.alias("a").join(prefix.alias("b"), [F.col(f"a.{c}") == F.col(f"b.{c}") for c in [*equal, "gram"]]).where("a.id < b.id").where(F.least("a.n", "b.n") >= F.greatest("a.n", "b.n") * least - 1e-9)
     pairs = pairs.select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b")).distinct()
     full = pairs.join(base.select(F.col("id").alias("id_a"), F.col("g").alias("ga")), "id_a").join(base.select(F.col("id").alias("id_b"), F.col("g").alias("gb")), "id_b")
     return full.select("id_a", "id_b", F.round(jaccard(F.col("ga"), F.col("gb")), 9).alias("similarity")).where(F.col("similarity") >= least)
