@@ -164,3 +164,15 @@ def test_improve_stops_when_good_enough(spark, folder):
     state = P.RuleState((("bad", "brand", "ring"), ("w", "rods?", "rod")))
     out, seen = P.improve(its, truth, state, lambda flagged, st: st.scale_down(rules=["bad"]))
     assert seen[0] < P.FLOOR <= seen[-1] and out.off_rules == {"bad"}
+
+
+def test_grams_and_blocked_matching(spark):
+    from rulegrove.functions.text import grams
+    from rulegrove.operators.matching import MatchRule, match
+
+    texts = ["", "ab", "abcabc", "aé😀b"]
+    got = spark.createDataFrame(list(enumerate(texts)), "id long, text string").select("id", grams(F.col("text")).alias("g")).orderBy("id").collect()
+    assert [sorted(r["g"]) for r in got] == [sorted({t[i : i + 3] for i in range(max(1, len(t) - 2))}) for t in texts]
+    rows = [(1, "x", "a red ring for sale"), (2, "x", "a red ring for sale!"), (3, "y", "a red ring for sale"), (4, None, "a red ring for sale"), (5, "x", None), (6, "x", "quite another text"), (7, "x", "a red ring for sale")]
+    pairs = match(spark.createDataFrame(rows, "id long, block string, text string"), MatchRule("m", ("block",), "text", 0.8)).collect()
+    assert sorted((r["id_a"], r["id_b"]) for r in pairs) == [(1, 2), (1, 7), (2, 7)]
