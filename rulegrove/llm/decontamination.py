@@ -1,24 +1,27 @@
-"""Benchmark decontamination (operator 3): rare n-gram seeds join documents to test items, Smith-Waterman scores the alignment.
-
-Words are runs of letters, digits and underscores in lower case. A seed is an
-n-gram of an item that is rare by chance: the product of its words' shares of
-the whole corpus, times the corpus' words, stays under `chance` per million
-words. (Its own count would not do: a leaked passage makes its n-grams
-frequent.) The words counted are those of the items only. Items and seeds are a
-stated set checked against MAX_SEEDS before they travel with the tasks.
-
-Where a document has a seed of an item, the words around it, as far as the item
-can reach, are aligned to the item's words (match 2, mismatch and gap -1; local).
-A pair is reported if the best score reaches `min_score` of a perfect one. The
-words of all seeds' surroundings are scanned, overlapping ones together.
-
-Null or empty texts and items match nothing; items shorter than a seed are one
-seed as a whole if they have two words or more. A null doc_id or item_id is
+"""Benchmark decontamination (operator 3): seed words join documents to test items, Smith-Waterman scores the alignment.
+
+Words are runs of letters, digits and underscores in lower case. A document's
+words are aligned to an item's (match 2, mismatch and gap -1; local); a pair is
+reported if the best score reaches `min_score` of a perfect one. Nothing that
+passes is lost on the way to the alignment: a score of that size needs
+`least` = min_score x length matched words of the item, so of any length - least
++ 1 of its words one is matched. The item's rarest ones in the corpus are its
+seeds. A document with a seed is aligned if it has `least` of the item's words
+and if its words that are the item's, at 2 each, less the others between them,
+come to the score. Text is cut only where more words that are not the item's
+stand than its score could pay for.
+
+Items of two or three words must stand as a whole, as half of one is chance;
+items of one word, null or empty texts and items match nothing. A rare n-gram is
+one whose words' shares of the corpus, multiplied, stay under `chance` per
+million words; items without one are left out. Items are a stated set checked
+against MAX_SEEDS before they travel with the tasks. A null doc_id or item_id is
 carried on. Repeated rows give repeated results. No items: no pairs.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections import Counter, defaultdict
 
@@ -31,6 +34,8 @@ from .base import blocks, documents, keyed_texts
 
 WORD = re.compile(r"\w+")
 SEED = 4
+#: Items of so many words at most must stand as a whole.
+SHORT = 3
 MAX_SEEDS = 2_000_000
 MATCH, MISS, GAP = 2, -1, -1
 
@@ -57,64 +62,65 @@ def align(item: np.ndarray, passage: np.ndarray) -> tuple[int, int, int]:
 
 
 class Items:
-    """The test items, their rare seeds, and the alignment."""
+    """The test items, their seed words, and the alignment."""
 
     def __init__(self, rows: list[tuple[int, list[str]]], counts: dict[str, int], total: int, chance: float, min_score: float):
         self.names = [i for i, _ in rows]
         self.ids: dict[str, int] = {}
         self.words = [np.array([self.ids.setdefault(w, len(self.ids)) for w in ws], np.int64) for _, ws in rows]
-        self.min_score = min_score
-        self.seeds: dict[tuple[str, ...], list[tuple[int, int]]] = defaultdict(list)
-        total = max(1, total)
+        self.bags = [Counter(ws) for _, ws in rows]
+        self.sets = [frozenset(b) for b in self.bags]
+        #: The score and the number of matched words that an item asks for.
+        self.need = [MATCH * len(ws) * (min_score if len(ws) > SHORT else 1.0) for _, ws in rows]
+        self.least = [max(1, math.ceil(n / MATCH - 1e-9)) for n in self.need]
+        self.seeds: dict[str, list[int]] = defaultdict(list)
+        self.seeds_of: list[frozenset[str]] = []
         for k, (_, ws) in enumerate(rows):
-            n = min(SEED, len(ws))
-            if n < 2:
+            rarest = sorted(ws, key=lambda w: (counts.get(w, 0), w))[: len(ws) - self.least[k] + 1] if len(ws) > 1 and rare(ws, counts, total, chance) else []
+            self.seeds_of.append(frozenset(rarest))
+            for w in self.seeds_of[k]:
+                self.seeds[w].append(k)
+        self.seed_words = frozenset(self.seeds)
+
+    def found(self, known: set[str]) -> list[int]:
+        """Items with a seed and as many of their words as they ask for among a document's words."""
+        near = {k for w in self.seed_words & known for k in self.seeds[w]}
+        return sorted(k for k in near if sum(map(self.bags[k].__getitem__, self.sets[k] & known)) >= self.least[k])
+
+    def best(self, k: int, ids: np.ndarray) -> tuple[int, int]:
+        """An item's best score in a document, and the place where it ends; (0, -1) if the score can't reach what is asked for."""
+        item = self.words[k]
+        own = np.isin(ids, item)
+        at = np.flatnonzero(own)
+        best = (0, -1)
+        # an alignment that crosses so many other words is no better than what comes behind them
+        for places in np.split(at, np.flatnonzero(np.diff(at) > MATCH * len(item)) + 1):
+            low, high = int(places[0]), int(places[-1]) + 1
+            gains = np.cumsum(np.where(own[low:high], MATCH, max(MISS, GAP)))
+            if (gains - np.minimum.accumulate(np.minimum(0, np.concatenate(([0], gains[:-1]))))).max() < self.need[k]:
                 continue
-            for a in range(len(ws) - n + 1):
-                gram = tuple(ws[a : a + n])
-                expected = 1e6
-                for w in gram:
-                    expected *= max(counts.get(w, 0), 1) / total
-                if expected <= chance:
-                    self.seeds[gram].append((k, a))
-        self.lengths = sorted({len(g) for g in self.seeds}, reverse=True)
-        #: The two first words of the seeds, by first word: most words of a text are none of them.
-        self.heads = {g[0] for g in self.seeds}
-
-    def found(self, words: list[str]) -> dict[int, list[int]]:
-        """Places where each item would start, going by its seeds in the words."""
-        out: dict[int, list[int]] = defaultdict(list)
-        heads = self.heads
-        for p in [p for p, w in enumerate(words) if w in heads]:
-            for n in self.lengths:
-                for k, a in self.seeds.get(tuple(words[p : p + n]), ()):
-                    out[k].append(p - a)
-        return out
+            score, _, end = align(item, ids[low:high])
+            if score > best[0]:
+                best = (score, low + end)
+        return best
 
     def hits(self, words: list[str]) -> list[dict]:
         out = []
-        for k, begins in self.found(words).items():
-            item = self.words[k]
-            reach = len(item) // 2 + 2
-            best = (0, -1, -1)
-            for low, high in merged(sorted((max(0, b - reach), min(len(words), b + len(item) + reach)) for b in begins)):
-                passage = np.array([self.ids.get(w, -1) for w in words[low:high]], np.int64)
-                score, _, end = align(item, passage)
-                if score > best[0]:
-                    best = (score, low + end, len(begins))
-            if best[0] >= self.min_score * MATCH * len(item):
-                out.append({"item_id": self.names[k], "score": best[0] / (MATCH * len(item)), "n_seeds": best[2], "end_word": best[1]})
+        if near := self.found(set(words)):
+            ids = np.array([self.ids.get(w, -1) for w in words], np.int64)
+            for k in near:
+                score, end = self.best(k, ids)
+                if score >= self.need[k]:
+                    n = sum(w in self.seeds_of[k] for w in words)
+                    out.append({"item_id": self.names[k], "score": score / (MATCH * len(self.words[k])), "n_seeds": n, "end_word": end})
         return out
 
 
-def merged(ranges: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    out: list[list[int]] = []
-    for a, z in ranges:
-        if out and a <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], z)
-        else:
-            out.append([a, z])
-    return [(a, z) for a, z in out]
+def rare(ws: list[str], counts: dict[str, int], total: int, chance: float) -> bool:
+    """Whether an n-gram of an item's words is rare by chance."""
+    n = min(SEED, len(ws))
+    shares = [max(counts.get(w, 0), 1) / max(1, total) for w in ws]
+    return any(1e6 * math.prod(shares[a : a + n]) <= chance for a in range(len(ws) - n + 1))
 
 
 def word_shares(docs: DataFrame, vocabulary: list[str]) -> tuple[dict[str, int], int]:

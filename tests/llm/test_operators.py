@@ -256,6 +256,36 @@ def test_decontamination(spark, folder):
     assert decontamination.contaminated(df, none).isEmpty()
 
 
+def dense_edits(words, r):
+    """Copies of an item's words with an edit every few words; all but the last leave no four of its words in a row."""
+    yield ["other" if k % 4 == 3 else w for k, w in enumerate(words)]
+    yield ["other" if k % 3 == 2 else w for k, w in enumerate(words)]
+    yield [x for w in words for x in (w, "more")]
+    yield [w for k, w in enumerate(words) if k % 4 != 3]
+    yield [r.choice(words) if r.random() < 0.3 else w for w in words]
+
+
+def aligned(doc, items, min_score=0.5):
+    """Items that align to a document's words, by aligning each."""
+    ids = {}
+    numbers = lambda ws: np.array([ids.setdefault(w, len(ids)) for w in ws], np.int64)
+    return {i: s / (2 * len(ws)) for i, ws in items.items() if len(ws) > 1 and (s := decontamination.align(numbers(ws), numbers(doc))[0]) >= 2 * len(ws) * (min_score if len(ws) > 3 else 1)}
+
+
+def test_decontamination_finds_all_that_align(folder):
+    r = random.Random(4)
+    items = {i: decontamination.words_of(t) for i, t in duckdb.sql(f"select item_id, text from '{folder}/benchmark.parquet'").fetchall()}
+    plain = [decontamination.words_of(t) for t in list(texts(folder).values())[:20]]
+    docs = [d[:40] + e + d[40:80] for ws in items.values() for e in dense_edits(ws, r) for d in [r.choice(plain)]] + plain
+    counts = Counter(w for d in docs for w in d)
+    for min_score in (0.5, 0.8):
+        model = decontamination.Items(list(items.items()), counts, 400_000, 1e-2, min_score)
+        want = [aligned(d, items, min_score) for d in docs]
+        assert [{h["item_id"]: h["score"] for h in model.hits(d)} for d in docs] == want
+    # every fourth word replaced: all pass, none has four words in a row
+    assert all(i in aligned(next(dense_edits(ws, r)), items) for i, ws in items.items())
+
+
 def test_quality_base_rules():
     chain = line_quality.Chain()
     assert line_quality.repeated_words("a b c a b c d".split()) == 6 and line_quality.repeated_words("a a a a".split()) == 4 and line_quality.repeated_words(["a"]) == 0
