@@ -12,9 +12,9 @@ come to the score. Text is cut only where more words that are not the item's
 stand than its score could pay for.
 
 Items of two or three words must stand as a whole, as half of one is chance;
-items of one word, null or empty texts and items match nothing. A rare n-gram is
-one whose words' shares of the corpus, multiplied, stay under `chance` per
-million words; items without one are left out. Items are a stated set checked
+items of one word, null or empty texts and items match nothing. How
+rare the words are saves work only: an item of common words, or one that makes
+up much of the corpus, has its seeds, too. Items are a stated set checked
 against MAX_SEEDS before they travel with the tasks. A null doc_id or item_id is
 carried on. Repeated rows give repeated results. No items: no pairs.
 """
@@ -24,6 +24,8 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter, defaultdict
+from itertools import chain
+from operator import sub
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +35,6 @@ from pyspark.sql import functions as F
 from .base import blocks, documents, keyed_texts
 
 WORD = re.compile(r"\w+")
-SEED = 4
 #: Items of so many words at most must stand as a whole.
 SHORT = 3
 MAX_SEEDS = 2_000_000
@@ -64,7 +65,7 @@ def align(item: np.ndarray, passage: np.ndarray) -> tuple[int, int, int]:
 class Items:
     """The test items, their seed words, and the alignment."""
 
-    def __init__(self, rows: list[tuple[int, list[str]]], counts: dict[str, int], total: int, chance: float, min_score: float):
+    def __init__(self, rows: list[tuple[int, list[str]]], counts: dict[str, int], min_score: float):
         self.names = [i for i, _ in rows]
         self.ids: dict[str, int] = {}
         self.words = [np.array([self.ids.setdefault(w, len(self.ids)) for w in ws], np.int64) for _, ws in rows]
@@ -73,11 +74,17 @@ class Items:
         #: The score and the number of matched words that an item asks for.
         self.need = [MATCH * len(ws) * (min_score if len(ws) > SHORT else 1.0) for _, ws in rows]
         self.least = [max(1, math.ceil(n / MATCH - 1e-9)) for n in self.need]
+        #: An alignment that passes spans no more words of a document than this,
+        self.span = [math.floor(MATCH * len(ws) + len(ws) - n + 1e-9) for (_, ws), n in zip(rows, self.need)]
+        #: and there it matches so many of these, the rarest words with as many more as may be unmatched.
+        self.some = [max(1, n // 3) for n in self.least]
+        self.core: list[frozenset[str]] = []
         self.seeds: dict[str, list[int]] = defaultdict(list)
         self.seeds_of: list[frozenset[str]] = []
         for k, (_, ws) in enumerate(rows):
-            rarest = sorted(ws, key=lambda w: (counts.get(w, 0), w))[: len(ws) - self.least[k] + 1] if len(ws) > 1 and rare(ws, counts, total, chance) else []
-            self.seeds_of.append(frozenset(rarest))
+            rarest, free = sorted(ws, key=lambda w: (counts.get(w, 0), w)), len(ws) - self.least[k]
+            self.core.append(frozenset(rarest[: free + self.some[k]]))
+            self.seeds_of.append(frozenset(rarest[: free + 1] if len(ws) > 1 else []))
             for w in self.seeds_of[k]:
                 self.seeds[w].append(k)
         self.seed_words = frozenset(self.seeds)
@@ -87,69 +94,82 @@ class Items:
         near = {k for w in self.seed_words & known for k in self.seeds[w]}
         return sorted(k for k in near if sum(map(self.bags[k].__getitem__, self.sets[k] & known)) >= self.least[k])
 
-    def best(self, k: int, ids: np.ndarray) -> tuple[int, int]:
-        """An item's best score in a document, and the place where it ends; (0, -1) if the score can't reach what is asked for."""
+    def best(self, k: int, at: list[int], words: list[str]) -> tuple[int, int]:
+        """An item's best score in a document, and the place where it ends, given the places of its words there."""
         item = self.words[k]
-        own = np.isin(ids, item)
-        at = np.flatnonzero(own)
         best = (0, -1)
-        # an alignment that crosses so many other words is no better than what comes behind them
-        for places in np.split(at, np.flatnonzero(np.diff(at) > MATCH * len(item)) + 1):
-            low, high = int(places[0]), int(places[-1]) + 1
-            gains = np.cumsum(np.where(own[low:high], MATCH, max(MISS, GAP)))
-            if (gains - np.minimum.accumulate(np.minimum(0, np.concatenate(([0], gains[:-1]))))).max() < self.need[k]:
+        begin = 0
+        for j in range(1, len(at) + 1):
+            # an alignment that crosses so many other words is no better than what comes behind them
+            if j < len(at) and at[j] - at[j - 1] <= MATCH * len(item):
                 continue
-            score, _, end = align(item, ids[low:high])
-            if score > best[0]:
-                best = (score, low + end)
+            if bound(at[begin:j]) >= self.need[k]:
+                low, high = at[begin], at[j - 1] + 1
+                score, _, end = align(item, np.array([self.ids.get(w, -1) for w in words[low:high]], np.int64))
+                if score > best[0]:
+                    best = (score, low + end)
+            begin = j
         return best
 
     def hits(self, words: list[str]) -> list[dict]:
         out = []
-        if near := self.found(set(words)):
-            ids = np.array([self.ids.get(w, -1) for w in words], np.int64)
+        known = set(words)
+        if near := self.found(known):
+            places: dict[str, list[int]] = {w: [] for w in self.ids.keys() & known}
+            for p, w in enumerate(words):
+                if w in places:
+                    places[w].append(p)
+            standing = lambda own: sorted(chain.from_iterable(map(places.__getitem__, own & known)))
             for k in near:
-                score, end = self.best(k, ids)
+                at = standing(self.core[k])
+                if min(map(sub, at[self.some[k] - 1 :], at), default=self.span[k]) >= self.span[k]:
+                    continue
+                at = standing(self.sets[k])
+                if bound(at) < self.need[k]:
+                    continue
+                score, end = self.best(k, at, words)
                 if score >= self.need[k]:
-                    n = sum(w in self.seeds_of[k] for w in words)
+                    n = sum(len(places[w]) for w in self.seeds_of[k] & known)
                     out.append({"item_id": self.names[k], "score": score / (MATCH * len(self.words[k])), "n_seeds": n, "end_word": end})
         return out
 
 
-def rare(ws: list[str], counts: dict[str, int], total: int, chance: float) -> bool:
-    """Whether an n-gram of an item's words is rare by chance."""
-    n = min(SEED, len(ws))
-    shares = [max(counts.get(w, 0), 1) / max(1, total) for w in ws]
-    return any(1e6 * math.prod(shares[a : a + n]) <= chance for a in range(len(ws) - n + 1))
+def bound(at: list[int]) -> int:
+    """No local score is more, if an item's words stand at these places: a match for each of a run, less the other words between."""
+    best = score = 0
+    last = -1
+    for p in at:
+        score += last + 1 - p
+        score = (score if score > 0 else 0) + MATCH
+        if score > best:
+            best = score
+        last = p
+    return best
 
 
-def word_shares(docs: DataFrame, vocabulary: list[str]) -> tuple[dict[str, int], int]:
-    """How often each word of a stated vocabulary stands in all documents, and the number of all words. Counted within tasks first."""
+def word_counts(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
+    """How often each word of a stated vocabulary stands in all documents. Counted within tasks first."""
 
     def run(batches):
         known = set(vocabulary)
         counts: Counter = Counter()
-        total = 0
         for b in blocks(batches):
             for text in b.column(1).to_pylist():
-                ws = words_of(text)
-                total += len(ws)
-                counts.update(filter(known.__contains__, ws))
-        yield pa.RecordBatch.from_pydict({"word": pa.array([*counts, None], pa.string()), "n": pa.array([*counts.values(), total], pa.int64())})
+                counts.update(filter(known.__contains__, words_of(text)))
+        yield pa.RecordBatch.from_pydict({"word": pa.array([*counts], pa.string()), "n": pa.array([*counts.values()], pa.int64())})
 
     rows = keyed_texts(docs).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()
-    return {r["word"]: r["n"] for r in rows if r["word"] is not None}, sum(r["n"] for r in rows if r["word"] is None)
+    return {r["word"]: r["n"] for r in rows}
 
 
-def read_items(benchmark: DataFrame, docs: DataFrame, chance: float = 1e-2, min_score: float = 0.5) -> Items:
+def read_items(benchmark: DataFrame, docs: DataFrame, min_score: float = 0.5) -> Items:
     items = benchmark.select(F.col("item_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     size = items.agg(F.sum(F.length("text"))).first()[0] or 0
     if size > 8 * MAX_SEEDS:
         raise ValueError(f"{size} characters of items; split them into sets of {8 * MAX_SEEDS} at most")
     rows = [(r["item_id"], words_of(r["text"])) for r in items.orderBy("item_id", "text").collect()]
     vocabulary = sorted({w for _, ws in rows for w in ws})
-    counts, total = word_shares(docs, vocabulary) if vocabulary else ({}, 0)
-    return Items(rows, counts, total, chance, min_score)
+    return Items(rows, word_counts(docs, vocabulary) if vocabulary else {}, min_score)
 
 
 def contaminated(docs: DataFrame, items: Items) -> DataFrame:

@@ -279,13 +279,25 @@ def test_decontamination_finds_all_that_align(folder):
     docs = [d[:40] + e + d[40:80] for ws in items.values() for e in dense_edits(ws, r) for d in [r.choice(plain)]] + plain
     counts = Counter(w for d in docs for w in d)
     for min_score in (0.5, 0.8):
-        model = decontamination.Items(list(items.items()), counts, 400_000, 1e-2, min_score)
+        model = decontamination.Items(list(items.items()), counts, min_score)
         want = [aligned(d, items, min_score) for d in docs]
         assert [{h["item_id"]: h["score"] for h in model.hits(d)} for d in docs] == want
     # every fourth word replaced: all pass, none has four words in a row
     assert all(i in aligned(next(dense_edits(ws, r)), items) for i, ws in items.items())
 
 
+def test_decontamination_keeps_items_of_common_words(spark):
+    find = lambda rows, items: {(x["doc_id"], x["item_id"]) for d in [frame(spark, rows)] for x in decontamination.contaminated(d, decontamination.read_items(spark.createDataFrame(items, "item_id long, text string"), d)).collect()}
+    fifty = " ".join(f"w{k}" for k in range(50))
+    assert find([(1, fifty)], [(7, fifty)]) == {(1, 7)}
+    # a leak that is most of the corpus
+    leak, other = " ".join(f"x{k}" for k in range(16)), " ".join(f"y{k}" for k in range(100))
+    assert find([(k, leak) for k in range(40)] + [(99, other)], [(1, leak)]) == {(k, 1) for k in range(40)}
+    # short items stand as a whole, and their words may be common ones
+    rows = [(1, "of the " * 40), (2, "the end of it"), (3, "it is in the"), (4, "the of of")]
+    assert find(rows, [(1, "of the"), (2, "is in the"), (3, "the"), (4, "")]) == {(1, 1), (3, 2)}
+
+
 def test_quality_base_rules():
     chain = line_quality.Chain()
     assert line_quality.repeated_words("a b c a b c d".split()) == 6 and line_quality.repeated_words("a a a a".split()) == 4 and line_quality.repeated_words(["a"]) == 0
