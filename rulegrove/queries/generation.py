@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import functions as F
 
-from rulegrove.functions.text import contains_in_order
+from rulegrove.functions.text import contains_in_order, sub_sequences
 from rulegrove.operators import mining as M
 from rulegrove.operators import selection as S
 from rulegrove.registry import query
-from rulegrove.sources.tables import ITEMS_SQL, items, noisy_items
+from rulegrove.sources.tables import ITEMS_SQL, NOUNS, items, noisy_items
 
 SUPPORT, Q, ALPHA = 0.1, 3, 0.7
 
@@ -80,23 +82,67 @@ query("gen_review_queue", f"{TIERED}, n as (select rule_id, count(*) as impact f
 TIER_TOUCH = "tt as (select p.tier, i.item_id, i.type as truth, p.type from picked p join rules r using (rule_id), items i where regexp_matches(' ' || i.title || ' ', ' ' || array_to_string(r.seq, ' (.* )?') || ' '))"
 
 
-def tier_touches(s, d):
+def tier_touches(s, d, tiered=tiered, rules=rules):
     chosen = S.selected_rules(tiered(s, d), rules(s, d)).select("rule_id", F.col("type").alias("given"), "tier", "seq", F.get("seq", F.lit(0)).alias("head"))
     probes = items(s, d).select("item_id", "type", "tokens", F.explode(F.array_distinct("tokens")).alias("head"))
     return probes.join(F.broadcast(chosen), "head").where(contains_in_order(F.col("tokens"), F.col("seq"))).select("tier", "item_id", F.col("type").alias("truth"), F.col("given").alias("type"))
 
 
-query("gen_precision_by_tier", f"{TIERED}, {TIER_TOUCH} select tier, count(*) as touches, round(count(*) filter (truth = type) / count(*), 6) as precision from tt group by 1")(lambda s, d: tier_touches(s, d).groupBy("tier").agg(F.count("*").alias("touches"), F.round(F.count_if(F.expr("truth = type")) / F.count("*"), 6).alias("precision")))
+def precision_by_tier(touches):
+    return touches.groupBy("tier").agg(F.count("*").alias("touches"), F.round(F.count_if(F.expr("truth = type")) / F.count("*"), 6).alias("precision"))
+
+
+query("gen_precision_by_tier", f"{TIERED}, {TIER_TOUCH} select tier, count(*) as touches, round(count(*) filter (truth = type) / count(*), 6) as precision from tt group by 1")(lambda s, d: precision_by_tier(tier_touches(s, d)))
 #: Before: two hand-written nouns; after: the confident mined rules as well. Measured on titles whose id is divisible by 5.
 query("gen_decline_reduction", f"{TIERED}, {TIER_TOUCH}, held as (select item_id, type from items where item_id % 5 = 0), b as (select count(*) as n from held where type not in ('ring', 'rod')), a as (select count(*) as n from held h where type not in ('ring', 'rod') and not exists (select 1 from tt where tier = 'high' and tt.item_id = h.item_id)) select b.n as before, a.n as after, round(1 - a.n / b.n, 6) as reduction from a, b")(
     lambda s, d: decline_reduction(s, d))
 
 
-def decline_reduction(s, d):
+def decline_reduction(s, d, tiered=tiered, rules=rules):
     held = items(s, d).where("item_id % 5 = 0 and type not in ('ring', 'rod')").select("item_id")
-    saved = tier_touches(s, d).where("tier = 'high'").select("item_id").distinct()
+    saved = tier_touches(s, d, tiered, rules).where("tier = 'high'").select("item_id").distinct()
     return held.join(saved.withColumn("hit", F.lit(1)), "item_id", "left").agg(F.count("*").alias("before"), F.count_if(F.expr("hit is null")).alias("after")).withColumn("reduction", F.round(1 - F.col("after") / F.col("before"), 6))
 
 
 query("gen_noisy_confidence", f"with {ITEMS_SQL}, noisy as (select type, case when item_id % 10 = 3 then ['anvil','bolt','gear','gizmo','plate','ring','rod','widget'][list_position(['anvil','bolt','gear','gizmo','plate','ring','rod','widget'], type) % 8 + 1] else type end as label from items) select type, round(count(*) filter (label = type) / count(*), 6) as precision from noisy group by 1")(
     lambda s, d: noisy_items(s, d).groupBy("type").agg(F.round(F.count_if(F.expr("label = type")) / F.count("*"), 6).alias("precision")))
+
+
+# ---- the whole job: the published support and number of rules, every type ----
+#: The queries above are cut so that DuckDB can unroll the steps of selection; these are not. Mining has SQL here, too.
+WHOLE_SUPPORT, WHOLE_Q = 0.001, 500
+WHOLE_MINED = MINED.replace(f"any_value(size) * {SUPPORT})", f"any_value(size) * {WHOLE_SUPPORT})")
+
+whole_rules = lambda s, d: M.to_rules(M.mine(labelled(s, d), support=WHOLE_SUPPORT))
+whole_conf = lambda s, d: M.confidence(whole_rules(s, d))
+whole_greedy = lambda s, d: S.select_greedy(whole_touch(s, d), whole_conf(s, d), WHOLE_Q)
+whole_tiered = lambda s, d: S.select_tiered(whole_touch(s, d), whole_conf(s, d), WHOLE_Q, ALPHA)
+
+
+def whole_touch(s, d):
+    """Titles by their own sub-sequences: so many rules share a first word that meeting by it would compare most titles with most rules."""
+    subs = items(s, d).select("item_id", "type", F.explode(sub_sequences(F.col("tokens"), 2, 4)).alias("seq"))
+    return subs.join(whole_rules(s, d).select("type", "seq", "rule_id"), ["type", "seq"]).select("type", "rule_id", "item_id")
+
+
+def every_prefixspan(s, d):
+    found = [M.mine_prefixspan(labelled(s, d), t, support=WHOLE_SUPPORT).withColumn("type", F.lit(t)) for t in NOUNS]
+    return text(reduce(lambda a, b: a.unionByName(b), found)).select("type", "seq", "n")
+
+
+query("gen_whole_frequent_sequences", f"{WHOLE_MINED} select type, {SEQ}, n, support from mined")(lambda s, d: text(M.mine(labelled(s, d), support=WHOLE_SUPPORT)))
+query("gen_whole_enumerated", f"{WHOLE_MINED} select type, {SEQ}, n, support from mined")(lambda s, d: text(M.mine_by_enumeration(labelled(s, d), support=WHOLE_SUPPORT)))
+query("gen_whole_prefixspan", f"{WHOLE_MINED} select type, {SEQ}, n from mined")(every_prefixspan)
+query("gen_whole_rules_len24", f"{WHOLE_MINED} select rule_id, type, {SEQ}, n, support from rules")(lambda s, d: text(whole_rules(s, d)))
+query("gen_whole_maximal")(lambda s, d: text(M.maximal_only(M.mine(labelled(s, d), support=WHOLE_SUPPORT)).select("type", "seq")))
+query("gen_whole_confidence", f"{WHOLE_MINED} select rule_id, round(conf, 6) as conf from conf")(lambda s, d: whole_conf(s, d).select("rule_id", F.round("conf", 6).alias("conf")))
+query("gen_whole_coverage", f"{WHOLE_MINED} select type, rule_id, item_id from touch")(whole_touch)
+query("gen_whole_select_greedy")(lambda s, d: whole_greedy(s, d).drop("tier"))
+query("gen_whole_select_tiered")(whole_tiered)
+query("gen_whole_select_marginal")(lambda s, d: S.select_marginal(whole_touch(s, d), whole_conf(s, d), WHOLE_Q))
+query("gen_whole_objective")(lambda s, d: S.objective(whole_greedy(s, d), whole_touch(s, d), whole_conf(s, d)))
+for _by in ("conf", "support"):
+    query(f"gen_whole_topq_{'confidence' if _by == 'conf' else _by}")(lambda s, d, by=_by: S.select_topq(whole_conf(s, d), WHOLE_Q, by))
+query("gen_whole_review_queue")(lambda s, d: S.review_queue(whole_tiered(s, d), whole_touch(s, d)))
+query("gen_whole_precision_by_tier")(lambda s, d: precision_by_tier(tier_touches(s, d, whole_tiered, whole_rules)))
+query("gen_whole_decline_reduction")(lambda s, d: decline_reduction(s, d, whole_tiered, whole_rules))

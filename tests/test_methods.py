@@ -176,3 +176,47 @@ def test_grams_and_blocked_matching(spark):
     rows = [(1, "x", "a red ring for sale"), (2, "x", "a red ring for sale!"), (3, "y", "a red ring for sale"), (4, None, "a red ring for sale"), (5, "x", None), (6, "x", "quite another text"), (7, "x", "a red ring for sale")]
     pairs = match(spark.createDataFrame(rows, "id long, block string, text string"), MatchRule("m", ("block",), "text", 0.8)).collect()
     assert sorted((r["id_a"], r["id_b"]) for r in pairs) == [(1, 2), (1, 7), (2, 7)]
+
+
+def test_whole_selection_is_the_brute_force_one(spark, folder):
+    """All sequences of a support of 0.001 and up to 500 rules for each of eight types, chosen by trying every rule at each step."""
+    from collections import defaultdict
+    from itertools import combinations
+
+    from rulegrove import catalog
+
+    run = lambda n: catalog.QUERIES[f"gen_whole_{n}"](spark, folder)
+    cover, size = defaultdict(set), defaultdict(int)
+    for r in items(spark, folder).collect():
+        size[r["type"]] += 1
+        for n in (2, 3, 4):
+            for seq in combinations(r["tokens"], n):
+                cover[r["type"], f"m:{r['type']}>" + ".*".join(seq)].add(r["item_id"])
+    cover = {k: v for k, v in cover.items() if len(v) >= 0.001 * size[k[0]]}
+    got = defaultdict(set)
+    for r in run("coverage").collect():
+        got[r["type"], r["rule_id"]].add(r["item_id"])
+    assert got == cover and len(size) == 8
+    conf = {r["rule_id"]: r["conf"] for r in M.confidence(M.to_rules(M.mine(items(spark, folder)))).collect()}
+    want, tier = set(), set()
+    for t in size:
+        pool = {k[1]: v for k, v in cover.items() if k[0] == t}
+
+        def picks(pool, done, q):
+            out = []
+            while len(out) < q:
+                new, r = min(((-len(v - done) * conf[r], -len(v - done), -conf[r], r) for r, v in pool.items()))[1::2]
+                if not new:
+                    break
+                out.append((r, -new))
+                done |= pool[r]
+            return out
+
+        want |= {(t, r, k, n) for k, (r, n) in enumerate(picks(pool, set(), 500), 1)}
+        done = set()
+        high = picks({r: v for r, v in pool.items() if conf[r] >= 0.7}, done, 500)
+        low = picks({r: v for r, v in pool.items() if conf[r] < 0.7}, done, 500 - len(high))
+        tier |= {(t, r, k, n) for k, (r, n) in enumerate(high + low, 1)}
+    assert {(r["type"], r["rule_id"], r["pick"], r["gain"]) for r in run("select_greedy").collect()} == want
+    assert {(r["type"], r["rule_id"], r["pick"], r["gain"]) for r in run("select_tiered").collect()} == tier
+    assert run("prefixspan").select("type").distinct().count() == 8
