@@ -85,6 +85,7 @@ for _name, _sql, _f in (
 # ---- functions ----
 query("fn_string", "select p_partkey, lower(p_brand) as low, trim('  ' || p_name || ' ') as trimmed, translate(p_name, 'aeiou', 'AEIOU') as vowels, replace(p_brand, '#', '-') as dashed, substr(p_name, 2, 3) as part, split_part(p_name, ' ', 2) as second, concat_ws('/', p_brand, p_type) as path, strpos(p_name, 'r')::int as place from part")(lambda s, d: t(s, d, "part").select("p_partkey", F.lower("p_brand").alias("low"), F.trim(F.concat(F.lit("  "), "p_name", F.lit(" "))).alias("trimmed"), F.translate("p_name", "aeiou", "AEIOU").alias("vowels"), F.replace("p_brand", F.lit("#"), F.lit("-")).alias("dashed"), F.substring("p_name", 2, 3).alias("part"), F.split("p_name", " ")[1].alias("second"), F.concat_ws("/", "p_brand", "p_type").alias("path"), F.instr("p_name", "r").alias("place")))
 query("fn_regex", r"select doc_id, regexp_extract(text, '([0-9]+)', 1) as number, len(regexp_extract_all(text, '[0-9]+', 0))::int as n, regexp_replace(left(text, 50), '[aeiou]+', '_', 'g') as masked from documents")(lambda s, d: t(s, d, "documents").select("doc_id", F.regexp_extract("text", "([0-9]+)", 1).alias("number"), F.size(F.regexp_extract_all("text", F.lit("([0-9]+)"), F.lit(1))).alias("n"), F.regexp_replace(F.substring("text", 1, 50), "[aeiou]+", "_").alias("masked")))
+query("fn_regex_whole", r"select doc_id, regexp_extract(text, '([0-9]+)', 1) as number, len(regexp_extract_all(text, '[0-9]+', 0))::int as n, regexp_replace(text, '[aeiou]+', '_', 'g') as masked from documents")(lambda s, d: t(s, d, "documents").select("doc_id", F.regexp_extract("text", "([0-9]+)", 1).alias("number"), F.size(F.regexp_extract_all("text", F.lit("([0-9]+)"), F.lit(1))).alias("n"), F.regexp_replace("text", "[aeiou]+", "_").alias("masked")))
 query("fn_levenshtein", "select p_partkey, levenshtein(p_name, 'red ring')::int as distance from part")(lambda s, d: t(s, d, "part").select("p_partkey", F.levenshtein("p_name", F.lit("red ring")).alias("distance")))
 query("fn_date", "select o_orderkey, date_trunc('month', o_orderdate)::date::varchar as month, quarter(o_orderdate)::int as quarter, month(o_orderdate)::int as m, date_diff('day', date '1992-01-01', o_orderdate::date)::int as days, (o_orderdate::date + 30)::date::varchar as later from orders")(lambda s, d: O(s, d).select("o_orderkey", F.trunc("o_orderdate", "month").cast("string").alias("month"), F.quarter("o_orderdate").alias("quarter"), F.month("o_orderdate").alias("m"), F.datediff("o_orderdate", F.lit("1992-01-01").cast("date")).alias("days"), F.date_add("o_orderdate", 30).cast("string").alias("later")))
 query("fn_math", "select p_partkey, round(ln(p_retailprice), 6) as ln, round(sqrt(p_size), 6) as root, (p_partkey % 7)::bigint as m, greatest(p_size, 10)::int as hi, least(p_size, 10)::int as lo from part")(lambda s, d: t(s, d, "part").select("p_partkey", F.round(F.log("p_retailprice"), 6).alias("ln"), F.round(F.sqrt("p_size"), 6).alias("root"), (F.col("p_partkey") % 7).cast("long").alias("m"), F.greatest("p_size", F.lit(10)).cast("int").alias("hi"), F.least("p_size", F.lit(10)).cast("int").alias("lo")))

@@ -220,3 +220,20 @@ def test_whole_selection_is_the_brute_force_one(spark, folder):
     assert {(r["type"], r["rule_id"], r["pick"], r["gain"]) for r in run("select_greedy").collect()} == want
     assert {(r["type"], r["rule_id"], r["pick"], r["gain"]) for r in run("select_tiered").collect()} == tier
     assert run("prefixspan").select("type").distinct().count() == 8
+
+
+def test_documents_match_whole_and_in_all_languages(spark, folder):
+    from rulegrove import catalog
+    from rulegrove.sources.tables import table
+
+    text = {r[0]: r[1].lower() for r in table(spark, folder, "benchmark").select("item_id", "text").collect()} | {r[0] + 1000000: r[1].lower() for r in table(spark, folder, "documents").select("doc_id", "text").collect()}
+    grams = {i: {t[k : k + 3] for k in range(max(len(t) - 2, 1))} for i, t in text.items()}
+    ids = sorted(grams)
+    sim = {(a, b): len(x & y) / len(x | y) for k, a in enumerate(ids) for b in ids[k + 1 :] for x, y in [(grams[a], grams[b])]}
+    want = {p for p, v in sim.items() if round(v, 9) >= 0.8}
+    assert {(r["id_a"], r["id_b"]) for r in catalog.QUERIES["em_prefix_filter_whole"](spark, folder).collect()} == want
+    near = {(r["id_a"], r["id_b"]): r["similarity"] for r in catalog.QUERIES["em_minhash"](spark, folder).collect()}
+    # the hashed grams may fall together, so pairs at the edge may differ
+    assert {p for p in want if sim[p] >= 0.9} <= set(near) and all(sim[p] >= 0.75 for p in near)
+    masked = {r["doc_id"]: r["masked"] for r in catalog.QUERIES["fn_regex_whole"](spark, folder).collect()}
+    assert not any(v in m for m in masked.values() for v in "aeiou") and sum(map(len, masked.values())) > 50 * len(masked)
