@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from rulegrove.operators import synonyms as S
+from rulegrove.queries.systems import INSULTS
 from rulegrove.registry import query
-from rulegrove.sources.tables import ITEMS_SQL, NOUNS, items
+from rulegrove.sources.tables import ITEMS_SQL, NOUNS, docs, items
 
 ADJECTIVES = ("blue", "cold", "hot", "large", "new", "old", "red", "small")
 TASK = S.Task.from_pattern(r"(small|red|\syn) rings?", "ring")
@@ -69,12 +70,30 @@ def session_report(s, d, tasks, page=3, k=2):
     rows = []
     for noun, gold in tasks:
         wanted = set(ADJECTIVES) - set(gold)
-        run = S.Session(items(s, d), S.Task((), tuple(gold), (f"{noun}s?",), noun), lambda shown, w=wanted: [c for c in shown if c in w], k=k, page=page)
-        found = run.run()
-        rows.append((noun, "|".join(gold), run.rounds, len(run.seen), len(found), run.expanded_rule()))
-        run.close()
-    return s.createDataFrame(rows, "noun string, golden string, rounds int, inspected int, found int, rule string")
+        rows.append(session_row(s, items(s, d), S.Task((), tuple(gold), (f"{noun}s?",), noun), wanted, page, k))
+    return s.createDataFrame(rows, ROW)
+
+
+ROW = "noun string, golden string, rounds int, inspected int, found int, rule string"
+
+
+def session_row(s, rows, task, wanted, page, k):
+    run = S.Session(rows, task, lambda shown: [c for c in shown if c in wanted], k=k, page=page)
+    found = run.run()
+    out = (task.type, "|".join(task.golden), run.rounds, len(run.seen), len(found), run.expanded_rule())
+    run.close()
+    return out
+
+
+#: Every noun with three golden pairs; and a lexicon in running text, whose slot has no fixed neighbour and which may find nothing.
+PAIRS = (("small", "red"), ("cold", "new"), ("blue", "old"))
+ITEM_TASKS = [(n, pair) for n in NOUNS for pair in PAIRS]
+
+
+def all_tasks(s, d):
+    lexicon = session_row(s, docs(s, d), S.Task((), tuple(INSULTS[:2]), (), "insult"), set(INSULTS[2:]), 10, 1)
+    return session_report(s, d, ITEM_TASKS, page=10).union(s.createDataFrame([lexicon], ROW))
 
 
 query("syn_session")(lambda s, d: session_report(s, d, [("ring", ("small", "red"))], page=3))
-query("syn_report")(lambda s, d: session_report(s, d, [(n, ("small", "red")) for n in NOUNS[:3]], page=10).agg(F.count("*").alias("tasks"), F.count_if(F.col("found") > 0).alias("successes"), F.max("found").alias("most"), F.min("found").alias("least"), F.round(F.avg("found"), 4).alias("mean"), F.max("rounds").alias("rounds"), F.sum("inspected").alias("inspected")))
+query("syn_report")(lambda s, d: all_tasks(s, d).agg(F.count("*").alias("tasks"), F.count_if(F.col("found") > 0).alias("successes"), F.max("found").alias("most"), F.min("found").alias("least"), F.round(F.avg("found"), 4).alias("mean"), F.max("rounds").alias("rounds"), F.sum("inspected").alias("inspected")))

@@ -237,3 +237,9 @@ def test_documents_match_whole_and_in_all_languages(spark, folder):
     assert {p for p in want if sim[p] >= 0.9} <= set(near) and all(sim[p] >= 0.75 for p in near)
     masked = {r["doc_id"]: r["masked"] for r in catalog.QUERIES["fn_regex_whole"](spark, folder).collect()}
     assert not any(v in m for m in masked.values() for v in "aeiou") and sum(map(len, masked.values())) > 50 * len(masked)
+
+
+def test_synonym_report_has_every_task():
+    from rulegrove.queries import synonyms as Q
+
+    assert len(set(Q.ITEM_TASKS)) == 24 and len({n for n, _ in Q.ITEM_TASKS}) == 8 and all(set(g) < set(Q.ADJECTIVES) for _, g in Q.ITEM_TASKS)
