@@ -1,40 +1,38 @@
 """BPE encoding and decoding (operator 7) by forced-boundary splitting.
 
-Texts are cut where a byte pair stands inside no vocabulary token; fragments are
-encoded by themselves and their ids concatenated (see bytelevel.py). Decoding
-joins the bytes of the ids and reads them as UTF-8 with replacement.
+Texts are cut where no piece can cross: at special strings, between pre-tokens,
+and inside these wherever two neighbouring bytes stand so inside no vocabulary
+token. The fragments are encoded by themselves and their ids concatenated (see
+bytelevel.py). Decoding joins the bytes of the ids and reads them as UTF-8 with
+replacement.
 
 Null and empty texts give no ids and an empty decoding; a special string inside
-a text becomes its special id, as the library does by default; a null doc_id
-stays null; repeated rows give repeated results; no rows in, no rows out.
+a text becomes its special id, as the library does by default, however many there
+are; texts of any length are encoded whole, a run without any cut in time n log n.
+A null doc_id stays null; repeated rows give repeated results; no rows in, no
+rows out; other columns are not read.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterable
 from hashlib import sha256
 
 from rulegrove import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from .base import documents, map_texts
-from .bytelevel import byte_bpe
+from .bytelevel import byte_bpe, unit_encoder
 
 
 class Codec:
     def __init__(self, path: str):
-        self.bpe = byte_bpe(path)
-        self.table = [self.bpe.bytes_of.get(i, b"") for i in range(max(self.bpe.bytes_of) + 1)]
+        self.encode = unit_encoder(path).encode
+        bytes_of = byte_bpe(path).bytes_of
+        self.table = [bytes_of.get(i, b"") for i in range(max(bytes_of) + 1)]
         self.decimal = [str(i) for i in range(len(self.table))]
 
-    def encode(self, text: str) -> list[int]:
-        """A special string ends the text before it and stands for its id."""
-        for s in self.bpe.special:
-            if s in text:
-                left, _, right = text.partition(s)
-                return [*self.encode(left), self.bpe.special_id[s], *self.encode(right)]
-        return self.bpe.encode_plain(text)
-
-    def decode(self, ids: list[int]) -> str:
+    def decode(self, ids: Iterable[int]) -> str:
         return b"".join(map(self.table.__getitem__, ids)).decode("utf-8", "replace")
 
     def digest(self, text: str) -> tuple[int, str, str]:
@@ -53,7 +51,7 @@ def codec(path: str) -> Codec:
 
 def encode_texts(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     """doc_id and the ids of every whole text."""
-    return map_texts(docs, lambda: lambda texts: {"ids": [codec(tokenizer_path).encode(t) for t in texts]}, "ids array<long>")
+    return map_texts(docs, lambda: lambda texts: {"ids": [codec(tokenizer_path).encode(t).tolist() for t in texts]}, "ids array<long>")
 
 
 def decode_ids(encoded: DataFrame, tokenizer_path: str) -> DataFrame:

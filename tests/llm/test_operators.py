@@ -44,17 +44,37 @@ def test_codec_equals_library():
     lib, codec = Tokenizer.from_file(BYTE), bpe_codec.codec(BYTE)
     r = random.Random(1)
     cases = ODD + ["".join(r.choices("ab é\n's.,中<|", k=60)) for _ in range(300)] + list(texts("/root/testdata/sf0.001").values())
-    counter = token_counts.counter(BYTE)
     for t in cases:
         ids = lib.encode(t, add_special_tokens=False).ids
-        assert codec.encode(t) == ids and codec.decode(ids) == lib.decode(ids, skip_special_tokens=False) and counter.count(t) == len(ids)
+        assert codec.encode(t).tolist() == ids and codec.decode(ids) == lib.decode(ids, skip_special_tokens=False) and pieces_of(t) == len(ids)
+
+
+def pieces_of(text):
+    counts, special = token_counts.frequencies(BYTE, text)
+    return special + sum(n * byte_bpe(BYTE).n_pieces(w) for w, n in counts.items())
+
+
+@pytest.mark.parametrize("text", ["<|endoftext|>" * 3000, "x" * 1_000_000, " " * 300_000 + "x", "ab" * 100_000, "é" * 100_000, "\n" * 100_000 + "x", "中" * 50_000], ids=lambda t: t[:2] + str(len(t)))
+def test_codec_on_very_long_texts(text):
+    ids = Tokenizer.from_file(BYTE).encode(text, add_special_tokens=False).ids
+    codec = bpe_codec.codec(BYTE)
+    assert codec.encode(text).tolist() == ids and codec.decode(ids) == text and pieces_of(text) == len(ids)
+
+
+def test_pre_tokens_of_every_character():
+    lib, codec = Tokenizer.from_file(BYTE), bpe_codec.codec(BYTE)
+    for c in map(chr, [*range(0x250), 0x300, 0x3A9, 0x180E, 0x2003, 0x200B, 0x3000, 0x4E2D, 0xFEFF, 0x1F600, 0x2028]):
+        for t in (c, f"a{c}b", f"a {c}b", f"1{c} 2", f"a\n {c}x", f"  {c}  {c}\n\n{c}x"):
+            ids = lib.encode(t, add_special_tokens=False).ids
+            assert codec.encode(t).tolist() == ids and pieces_of(t) == len(ids), (hex(ord(c)), t)
 
 
 def test_forced_cuts_hold_no_token():
     bpe = byte_bpe(BYTE)
     assert (ord("e"), 32) in bpe.forced and (ord("t"), ord("h")) not in bpe.forced
-    long = "xqj" * 2000
-    assert bpe.word(long) == bpe_codec.codec(BYTE).encode(long) == bpe.library.encode(long, add_special_tokens=False).ids
+    assert b"".join(bpe.fragments(b"qjxqj" * 9)) == b"qjxqj" * 9 and len(bpe.fragments(b"qjxqj" * 9)) > 9
+    for raw in (b"there", b"xqj" * 2000, b"anananas" * 40):
+        assert [i for f in bpe.fragments(raw) for i in bpe.merged(f)] == bpe.unit(raw.decode()) == bpe.library.encode(raw.decode(), add_special_tokens=False).ids
 
 
 def test_word_records(spark, odd, tmp_path):
@@ -84,7 +104,8 @@ def test_crc32c_known_values():
 def test_counts_and_codec_on_odd_rows(spark, odd):
     lib = Tokenizer.from_file(BYTE)
     want = Counter((r["doc_id"], len((r["text"] or "").encode()), len(lib.encode(r["text"] or "", add_special_tokens=False).ids)) for r in odd.collect())
-    assert Counter((r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in token_counts.token_counts(odd, BYTE).collect()) == want
+    for hot in (token_counts.HOT, 3, 0):  # with few or no pre-tokens joined inside tasks all others meet the table by a shuffle
+        assert Counter((r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in token_counts.token_counts(odd, BYTE, hot=hot).collect()) == want
     assert Counter((r["doc_id"], r["n_tokens"]) for r in bpe_codec.codec_digests(odd, BYTE).collect()) == Counter({(a, c): n for (a, _, c), n in want.items()})
     back = bpe_codec.decode_ids(bpe_codec.encode_texts(odd, BYTE), BYTE).collect()
     assert Counter((r["doc_id"], r["text"]) for r in back) == Counter((r["doc_id"], r["text"] or "") for r in odd.collect())
