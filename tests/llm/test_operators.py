@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import base64
+import gzip
 import hashlib
+import os
 import random
+import time
 import zlib
 from array import array
 from collections import Counter
+from html.parser import HTMLParser
 
 import duckdb
 import numpy as np
@@ -15,7 +20,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from rulegrove.llm import bpe_codec, catalog, decontamination, line_quality, near_dedup, pii, suffix_dedup, token_counts, token_records, url_filters, warc_derivatives
+from rulegrove.llm import bpe_codec, catalog, decontamination, html_text, line_quality, near_dedup, pii, suffix_dedup, token_counts, token_records, url_filters, warc_derivatives
 from rulegrove.llm.base import shared_folder
 from rulegrove.llm.bytelevel import byte_bpe
 from rulegrove.llm.components import components
@@ -345,12 +350,103 @@ def test_quality_agrees_with_labels(spark):
 
 
 def test_warc(spark, folder):
-    made = warc_derivatives.derive(7, "http://a.example/x", "<html lang='en'><head><title>A  b</title><style>p{}</style></head><body><p>One &amp; two</p><script>x()</script><div>three</div></body></html>")
-    assert made[0]["block"] == "One & two\nthree" and "title: A b\r\n" in made[1]["block"] and made[0]["refers_to"] == made[1]["refers_to"]
-    assert f"source-warc-payload-digest: {made[0]['source_payload_digest']}" in made[1]["block"] and made[1]["n_bytes"] == len(made[1]["block"].encode())
-    assert b"\r\n\r\n" in warc_derivatives.warc_bytes(made[0])
-    rows = warc_derivatives.derivatives(spark.createDataFrame([(None, None, None), (1, "u", "")], "page_id long, url string, html string")).collect()
-    assert len(rows) == 4 and len({r["record_id"] for r in rows}) == 4
+    page = "<html lang='en'><head><title>A  b</title><style>p{}</style></head><body><p>One &amp; two</p><script>x('</p>')</script><![foo[ x ]]><div title=it's>three < 4</div><!-- no --></body></html>"
+    record = warc_derivatives.as_response(7, "http://a.example/x", page)
+    made = warc_derivatives.derive(7, record)
+    assert made[0]["block"] == "One & two\nthree < 4" and "title: A b\r\n" in made[1]["block"] and made[0]["refers_to"] == made[1]["refers_to"] and made[0]["source_state"] == "whole"
+    # every named field of the source stands in the metadata, and both refer to its record id
+    source, block, whole = warc_derivatives.parse_record(record)
+    assert whole and made[0]["refers_to"] == dict(source)["WARC-Record-ID"] and all(f"source-{k.lower()}: {v}\r\n" in made[1]["block"] for k, v in source)
+    sha = lambda raw: "sha1:" + base64.b32encode(hashlib.sha1(raw).digest()).decode()
+    assert dict(source)["WARC-Block-Digest"] == sha(block) and dict(source)["WARC-Payload-Digest"] == sha(page.encode()) == made[0]["source_payload_digest"]
+    for r in made:
+        fields, body, whole = warc_derivatives.parse_record(warc_derivatives.warc_bytes(r))
+        assert whole and body == r["block"].encode() and dict(fields)["WARC-Block-Digest"] == sha(body) and dict(fields)["WARC-Refers-To"] == made[0]["refers_to"]
+    rows = warc_derivatives.derivatives(warc_derivatives.responses(spark.createDataFrame([(None, None, None, 1), (1, "u", "", 2), (1, "u", "", 3)], "page_id long, url string, html string, record int"))).collect()
+    assert len(rows) == 6 and len({r["record_id"] for r in rows}) == 4 and {r["block"] for r in rows if r["record_type"] == "conversion"} == {""}
+    assert warc_derivatives.derivatives(warc_derivatives.responses(spark.createDataFrame([], "page_id long, url string, html string"))).isEmpty()
+
+
+def test_warc_of_other_sources():
+    record = b"WARC/1.0\r\nWARC-Type: response\r\nwarc-record-id: <urn:uuid:1>\r\nX-Own: a\r\n b\r\nWARC-Payload-Digest: sha1:WRONG\r\nContent-Length: 66\r\n\r\nHTTP/1.1 404 No\r\nContent-Type: text/html; charset=latin-1\r\n\r\n<p>\xe9</p>\r\n\r\n"
+    record = record.replace(b"Content-Length: 66", b"Content-Length: %d" % (len(record.partition(b"\r\n\r\n")[2]) - 4))
+    made = warc_derivatives.derive(None, record)
+    assert made[0]["block"] == "é" and made[0]["refers_to"] == "<urn:uuid:1>" and made[0]["source_state"] == "changed"
+    assert "source-x-own: a b\r\n" in made[1]["block"] and "http-status: HTTP/1.1 404 No\r\n" in made[1]["block"]
+    for raw in (None, b"", b"nothing", record[:90], b"WARC/1.1\r\nContent-Length: x\r\n\r\n<p>"):
+        assert [r["source_state"] for r in warc_derivatives.derive(3, raw)] == ["broken", "broken"]
+    bad_url = warc_derivatives.derive(1, warc_derivatives.as_response(1, "http://a/\r\nWARC-Type: x", "<p>a"))
+    assert bad_url[1]["target_uri"] == "http://a/%0D%0AWARC-Type:%20x" and bad_url[1]["source_state"] == "whole"
+
+
+def test_warc_files(spark, folder):
+    pages = spark.read.parquet(f"{folder}/pages.parquet").limit(30).cache()
+    where = shared_folder(spark)
+    derived = warc_derivatives.derivatives(warc_derivatives.responses(pages))
+    files = warc_derivatives.write_warc(derived.repartition(2), where).collect()
+    assert sum(f["n_records"] for f in files) == 60
+    got = Counter()
+    for f in files:
+        for raw in warc_derivatives.split_records(open(f"{where.removeprefix('file://')}/{f['name']}", "rb").read()):
+            fields, block, whole = warc_derivatives.parse_record(raw)
+            assert whole
+            got[dict(fields)["WARC-Record-ID"], block.decode()] += 1
+    assert got == Counter((r["record_id"], r["block"]) for r in derived.collect())
+    # responses in files, zipped record by record or plain, give the same derivatives but for the page_id
+    top = f"{where.removeprefix('file://')}/in"
+    os.makedirs(top)
+    records = [r["record"] for r in warc_derivatives.responses(pages).collect()]
+    with open(f"{top}/a.warc.gz", "wb") as f:
+        f.write(b"".join(map(gzip.compress, records[:20])))
+    with open(f"{top}/b.warc", "wb") as f:
+        f.write(b"".join(records[20:]))
+    again = warc_derivatives.derivatives(warc_derivatives.read_responses(spark, f"file://{top}"))
+    assert {r["record_id"] for r in again.collect()} == {r["record_id"] for r in derived.collect()}
+
+
+def plain_text(html):
+    """Visible text by the standard parser, for pages that it can read."""
+
+    class P(HTMLParser):
+        def __init__(self):
+            super().__init__()
+            self.out, self.off = [], []
+
+        def handle_starttag(self, tag, attrs):
+            if tag == "body":
+                self.off = [t for t in self.off if t != "head"]
+            if tag in html_text.BREAKS:
+                self.out.append("\n")
+            if tag in html_text.HIDDEN or tag == "title":
+                self.off.append(tag)
+
+        def handle_endtag(self, tag):
+            if tag in html_text.BREAKS:
+                self.out.append("\n")
+            if tag in self.off:
+                while self.off.pop() != tag:
+                    pass
+
+        def handle_data(self, data):
+            if not self.off:
+                self.out.append(data)
+
+    p = P()
+    p.feed(html)
+    p.close()
+    return [" ".join(x.split()) for x in "".join(p.out).split("\n") if x.strip()]
+
+
+def test_page_text_agrees_with_the_standard_parser(folder):
+    for (html,) in duckdb.sql(f"select html from '{folder}/pages.parquet'").fetchall():
+        assert [" ".join(x.split()) for x in html_text.read_page(html).text().split("\n") if x.strip()] == plain_text(html)
+
+
+@pytest.mark.parametrize("part", ["<", "<!--", "<a ", "&", "<![foo[", "</", "<!", "<?", "<p", "<script>x", "<a href='", "<div>", "</p>", "<title>", "<a =", "<svg>", "<svg><body></head>"])
+def test_page_of_any_markup_is_read_in_linear_time(part):
+    start = time.time()
+    html_text.read_page(part * 100_000).text()
+    assert time.time() - start < 10
 
 
 def test_empty_tables(spark):
