@@ -2,22 +2,33 @@
 
 Each line has a few binary features; the chain has a weight for each feature and
 label and for each pair of neighbouring labels. Weights are fitted by gradient
-ascent on the likelihood of lines from at most `max_documents` labelled
-documents (those with the smallest ids; lines of documents with quality 0 are
-boilerplate, lines of the others content), starting from and drawn to PRIOR.
+ascent on the likelihood of line labels. These come from the `max_documents`
+labelled documents with the smallest ids, of which whole texts are read:
+
+* a line that recurs in the sample with RECURS different neighbourhoods is
+  boilerplate wherever it stands (copies of a document have one neighbourhood);
+* other lines are content in documents of quality 1, boilerplate in those of 0;
+* into half of the documents of quality 1 runs of lines of a document of quality 0 are
+  put, so the labels change inside documents there, too.
+
 Viterbi decoding labels the lines; a document whose characters in content lines
 are under `min_share` of all is rejected, and so is one that fails the base rules.
 
 Words are runs without space, tab, newline, vertical tab, form feed and return.
 A null or empty text has no words and fails the base rules; lines without a word
 have no label. A null doc_id stays null; repeated rows give repeated results;
-without usable labels PRIOR alone decides.
+rows that repeat a labelled doc_id give the sample one text; of two labels of a
+document the lower holds; without labels of both kinds PRIOR decides. Texts of
+any length are judged whole, in linear time. No rows in, no rows out; other
+columns are not read.
 """
 
 from __future__ import annotations
 
+import random
 import re
 from collections import Counter
+from hashlib import blake2b
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -29,19 +40,23 @@ WORD = re.compile(r"[^\x20\x09-\x0d]+")
 SYMBOLS = "#*$%&|<>"
 SIGNS = re.compile(r"[^\w\s.,;:!?'\"()-]")
 LINK = re.compile(r"https?://|www\.|cookie|subscribe|sign in|log in|click here|all rights reserved", re.IGNORECASE)
-FEATURES = ("bias", "signs", "many_signs", "shouts", "bars", "few_words", "no_end", "repeats", "seen_before", "links", "long_words", "digits")
-#: Weight of each feature for boilerplate against content, before any fitting.
-PRIOR = (-3.0, 1.0, 3.0, 2.0, 2.0, 0.3, 0.3, 3.0, 0.5, 1.0, 1.0, 0.5)
+FEATURES = ("bias", "signs", "many_signs", "shouts", "bars", "few_words", "no_end", "repeats", "seen_before", "links", "long_words", "digits", "one_word", "capitals", "short", "long", "first")
+#: Weight of each feature for boilerplate against content where there is nothing to fit on.
+PRIOR = (-3.0, 1.0, 3.0, 2.0, 2.0, 0.3, 0.3, 3.0, 0.5, 1.0, 1.0, 0.5, 0.0, 2.0, 0.0, 0.0, 0.0)
 PRIOR_CHAIN = 1.0  # for a line that has the label of the line before
 CONTENT, BOILERPLATE = 0, 1
+FIRST = FEATURES.index("first")
+#: Neighbourhoods from which on a line is boilerplate; and the lines of one training sequence (longer documents make several).
+RECURS, SEQUENCE = 3, 256
 
 
-def line_features(line: str, words: list[str], seen: bool) -> tuple[int, ...]:
+def line_features(line: str, words: list[str], seen: bool, first: bool) -> tuple[int, ...]:
     n, chars = len(words), len(line)
     signs = len(SIGNS.findall(line))
     return tuple(k for k, on in enumerate((
         True, signs > 0, signs * 12 > chars, "!!" in line, " | " in line, n < 4, line.rstrip()[-1:] not in ".!?:;\"'",
         n >= 6 and 2 * len(set(words)) < n, seen, LINK.search(line) is not None, chars > 25 * n, 4 * sum(map(str.isdigit, line)) > chars,
+        n == 1, n > 2 and line.isupper(), chars < 80, chars >= 200, first,
     )) if on)
 
 
@@ -56,6 +71,10 @@ def lines_of(text: str) -> list[tuple[str, list[str], bool]]:
     return out
 
 
+def features_of(lines: list[tuple[str, list[str], bool]]) -> list[tuple[int, ...]]:
+    return [line_features(*x, k == 0) for k, x in enumerate(lines)]
+
+
 class Chain:
     """A linear chain over two labels; the weights are those of BOILERPLATE, CONTENT has none."""
 
@@ -87,55 +106,110 @@ class Chain:
             out.append(int(step[out[-1]]))
         return out[::-1]
 
-    def fit(self, sequences: list[tuple[list[tuple[int, ...]], int]], rounds: int = 60, rate: float = 0.5, pull: float = 0.02) -> Chain:
-        """Gradient ascent on the mean log-likelihood of label sequences (each of one label), less `pull` times the squared distance from the start."""
-        sequences = [s for s in sequences if s[0]]
-        if not sequences:
+    def fit(self, sequences: list[tuple[list[tuple[int, ...]], list[int]]], rounds: int = 100, rate: float = 0.1, pull: float = 0.0005) -> Chain:
+        """Gradient ascent (steps scaled by running moments) on the mean log-likelihood of label sequences, less `pull` / 2 times the squared weights."""
+        cut = [(s[k : k + SEQUENCE], y[k : k + SEQUENCE]) for s, y in sequences for k in range(0, len(s), SEQUENCE)]
+        if len({label for _, y in cut for label in y}) < 2:
             return self
-        longest = max(len(s) for s, _ in sequences)
-        shape = (len(sequences), longest)
-        x = np.zeros((*shape, len(FEATURES)), np.float32)
-        there = np.zeros(shape, bool)
-        label = np.array([y for _, y in sequences], float)
-        for r, (s, _) in enumerate(sequences):
-            there[r, : len(s)] = True
-            for c, features in enumerate(s):
-                x[r, c, list(features)] = 1
-        start_w, start_c = self.weights.copy(), self.chain.copy()
-        w, chain, total = self.weights.copy(), self.chain.copy(), there.sum()
-        gold = np.einsum("rcf,r->f", x, label)
-        steps = there[:, 1:].sum(1)
-        gold_chain = np.diag([(steps * (1 - label)).sum(), (steps * label).sum()])
-        for _ in range(rounds):
-            unary = np.stack([np.zeros(shape), x @ w], 2)
-            forward, backward = np.zeros((*shape, 2)), np.zeros((*shape, 2))
-            forward[:, 0] = unary[:, 0]
-            for c in range(1, longest):
-                step = np.logaddexp(forward[:, c - 1, :1] + chain[0], forward[:, c - 1, 1:] + chain[1]) + unary[:, c]
-                forward[:, c] = np.where(there[:, c, None], step, forward[:, c - 1])
-            for c in range(longest - 2, -1, -1):
-                nxt = unary[:, c + 1] + backward[:, c + 1]
-                step = np.logaddexp(nxt[:, :1] + chain[:, 0], nxt[:, 1:] + chain[:, 1])
-                backward[:, c] = np.where(there[:, c + 1, None], step, 0)
-            z = np.logaddexp(forward[:, -1, 0], forward[:, -1, 1])
-            p1 = np.exp(np.minimum(0, forward[:, :, 1] + backward[:, :, 1] - z[:, None])) * there
-            expected = np.einsum("rcf,rc->f", x, p1)
-            pair = forward[:, :-1, :, None] + chain + (unary + backward)[:, 1:, None, :] - z[:, None, None, None]
-            expected_chain = (np.exp(np.minimum(0, pair)) * there[:, 1:, None, None]).sum((0, 1))
-            w += rate * ((gold - expected) / total * len(FEATURES) - pull * (w - start_w))
-            chain += rate * ((gold_chain - expected_chain) / total - pull * (chain - start_c))
-        return Chain(w, chain)
-
-
-def fit_chain(docs: DataFrame, labels: DataFrame, max_documents: int = 600, max_lines: int = 200) -> Chain:
-    """A chain fitted on the labelled documents with the smallest ids, `max_documents` of them at most, by their first `max_lines` lines."""
-    rows = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality")).orderBy("doc_id").limit(max_documents).collect()
-    if not rows:
-        return Chain()
-    quality = {r["doc_id"]: r["quality"] for r in rows}
-    texts = docs.where(F.col("doc_id").between(min(quality), max(quality)) & F.col("doc_id").isin(list(quality)) & F.col("text").isNotNull()).select(F.col("doc_id").cast("long"), F.substring("text", 1, 20_000).alias("text")).limit(2 * max_documents).collect()
-    made = sorted((r["doc_id"], [line_features(*x) for x in lines_of(r["text"])[:max_lines]], 1 - quality[r["doc_id"]]) for r in texts)
-    return Chain().fit([x[1:] for x in made])
+        groups: dict[int, list] = {}
+        for s, y in cut:
+            groups.setdefault((len(s) - 1).bit_length(), []).append((s, y))
+        batches = [self._batch(g) for g in groups.values()]
+        total = sum(there.sum() for _, there, _ in batches)
+        n = len(FEATURES)
+        w, mean, square = np.zeros((3, n + 4))
+        for k in range(1, rounds + 1):
+            step = -pull * w
+            for x, there, gold in batches:
+                more_w, more_chain = self._gradient(x, there, gold, w[:n], w[n:].reshape(2, 2))
+                step += np.append(more_w, more_chain) / total
+            mean = 0.9 * mean + 0.1 * step
+            square = 0.99 * square + 0.01 * step**2
+            w = w + rate * (mean / (1 - 0.9**k)) / (np.sqrt(square / (1 - 0.99**k)) + 1e-8)
+        return Chain(w[:n], w[n:].reshape(2, 2))
+
+    @staticmethod
+    def _batch(group: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Features, presence and labels of sequences of like lengths."""
+        shape = (len(group), max(len(s) for s, _ in group))
+        x, there, gold = np.zeros((*shape, len(FEATURES)), np.float32), np.zeros(shape, bool), np.zeros(shape, np.int64)
+        for r, (s, y) in enumerate(group):
+            there[r, : len(s)], gold[r, : len(s)] = True, y
+            for c, on in enumerate(s):
+                x[r, c, list(on)] = 1
+        return x, there, gold
+
+    @staticmethod
+    def _gradient(x: np.ndarray, there: np.ndarray, gold: np.ndarray, w: np.ndarray, chain: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """What the labels count of each feature of BOILERPLATE and each pair of labels, less what the chain expects."""
+        shape = there.shape
+        unary = np.stack([np.zeros(shape), x @ w], 2)
+        forward, backward = np.zeros((*shape, 2)), np.zeros((*shape, 2))
+        forward[:, 0] = unary[:, 0]
+        for c in range(1, shape[1]):
+            step = np.logaddexp(forward[:, c - 1, :1] + chain[0], forward[:, c - 1, 1:] + chain[1]) + unary[:, c]
+            forward[:, c] = np.where(there[:, c, None], step, forward[:, c - 1])
+        for c in range(shape[1] - 2, -1, -1):
+            nxt = unary[:, c + 1] + backward[:, c + 1]
+            step = np.logaddexp(nxt[:, :1] + chain[:, 0], nxt[:, 1:] + chain[:, 1])
+            backward[:, c] = np.where(there[:, c + 1, None], step, 0)
+        z = np.logaddexp(forward[:, -1, 0], forward[:, -1, 1])
+        p1 = np.exp(np.minimum(0, forward[:, :, 1] + backward[:, :, 1] - z[:, None])) * there
+        both = there[:, 1:]
+        pair = forward[:, :-1, :, None] + chain + (unary + backward)[:, 1:, None, :] - z[:, None, None, None]
+        expected = (np.exp(np.minimum(0, pair)) * both[:, :, None, None]).sum((0, 1))
+        observed = np.bincount((2 * gold[:, :-1] + gold[:, 1:])[both], minlength=4).reshape(2, 2)
+        return np.einsum("rcf,rc->f", x, gold * there - p1), observed - expected
+
+
+# ---- line labels -----------------------------------------------------------
+
+
+def line_labels(documents_: list[tuple[int, list[int]]]) -> list[list[int]]:
+    """Labels of the lines (hashes) of documents with a quality: see the top."""
+    around: dict[int, set[tuple[int, int]]] = {}
+    for _, lines in documents_:
+        for before, line, after in zip([0, *lines], lines, [*lines[1:], 0]):
+            around.setdefault(line, set()).add((before, after))
+    return [[BOILERPLATE if quality == 0 or len(around[x]) >= RECURS else CONTENT for x in lines] for quality, lines in documents_]
+
+
+def with_junk(sequences: list[tuple[int, list, list[int]]], seed: int = 11) -> list[tuple[list, list[int]]]:
+    """(features, labels) of documents with a quality; every second one of quality 1 gets a run of lines of one of quality 0."""
+    r = random.Random(seed)
+    junk, out = [s for q, s, _ in sequences if q == 0], []
+    for k, (quality, s, y) in enumerate(sequences):
+        if quality and junk and k % 2:
+            run = r.choice(junk)
+            run = run[: r.randrange(1, 2 + len(run))]
+            at = r.randrange(len(s) + 1)
+            s, y = s[:at] + run + s[at:], y[:at] + [BOILERPLATE] * len(run) + y[at:]
+            s = [tuple(f for f in x if f != FIRST) + ((FIRST,) if k == 0 else ()) for k, x in enumerate(s)]
+        out.append((s, y))
+    return out
+
+
+def labelled_lines(docs: DataFrame, labels: DataFrame, max_documents: int, skip: int = 0) -> list[tuple[int, list[tuple[int, ...]], list[int]]]:
+    """(quality, line features, line hashes) of the labelled documents with the smallest ids after `skip` of them. Lines stay on the executors, only their features come."""
+    usable = labels.where("doc_id is not null and quality in (0, 1)").groupBy("doc_id").agg(F.min("quality").cast("int").alias("quality"))
+    quality = {r["doc_id"]: r["quality"] for r in usable.orderBy("doc_id").limit(skip + max_documents).collect()[skip:]}
+    if not quality:
+        return []
+
+    def each(texts: list[str]) -> dict[str, list]:
+        lines = [lines_of(t) for t in texts]
+        return {"features": [[sum(1 << f for f in x) for x in features_of(ls)] for ls in lines], "lines": [[int.from_bytes(blake2b(x[0].encode(), digest_size=7).digest()) for x in ls] for ls in lines]}
+
+    chosen = docs.where(F.col("doc_id").between(min(quality), max(quality)) & F.col("doc_id").isin(list(quality)) & F.col("text").isNotNull())
+    rows = map_texts(chosen, lambda: each, "features array<long>, lines array<long>").groupBy("doc_id").agg(F.min(F.struct("features", "lines")).alias("x")).orderBy("doc_id").select("doc_id", "x.*").collect()
+    return [(quality[r["doc_id"]], [tuple(f for f in range(len(FEATURES)) if x >> f & 1) for x in r["features"]], r["lines"]) for r in rows if r["lines"]]
+
+
+def fit_chain(docs: DataFrame, labels: DataFrame, max_documents: int = 600) -> Chain:
+    """A chain fitted on the lines of the `max_documents` labelled documents with the smallest ids."""
+    rows = labelled_lines(docs, labels, max_documents)
+    gold = line_labels([(q, lines) for q, _, lines in rows])
+    return Chain().fit(with_junk([(q, s, y) for (q, s, _), y in zip(rows, gold)]))
 
 
 def repeated_words(words: list[str]) -> int:
@@ -156,7 +230,7 @@ def judge(text: str, chain: Chain, min_share: float) -> dict:
     words = WORD.findall(text)
     lines = lines_of(text)
     repeats = repeated_words(words)
-    labels = chain.viterbi([line_features(*x) for x in lines])
+    labels = chain.viterbi(features_of(lines))
     content = sum(len(x[0]) for x, y in zip(lines, labels) if y == CONTENT)
     share = content / max(1, sum(len(x[0]) for x in lines))
     failed = len(words) < 50 or 100 * repeats > 50 * len(words)

@@ -110,8 +110,8 @@ def test_crc32c_known_values():
 def test_counts_and_codec_on_odd_rows(spark, odd):
     lib = Tokenizer.from_file(BYTE)
     want = Counter((r["doc_id"], len((r["text"] or "").encode()), len(lib.encode(r["text"] or "", add_special_tokens=False).ids)) for r in odd.collect())
-    for hot in (token_counts.HOT, 3, 0):  # with few or no pre-tokens joined inside tasks all others meet the table by a shuffle
-        assert Counter((r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in token_counts.token_counts(odd, BYTE, hot=hot).collect()) == want
+    for share in (token_counts.HOT_SHARE, 0.05, 2):  # with few or no pre-tokens joined inside tasks the others meet the table by a shuffle
+        assert Counter((r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in token_counts.token_counts(odd, BYTE, hot_share=share).collect()) == want
     assert Counter((r["doc_id"], r["n_tokens"]) for r in bpe_codec.codec_digests(odd, BYTE).collect()) == Counter({(a, c): n for (a, _, c), n in want.items()})
     back = bpe_codec.decode_ids(bpe_codec.encode_texts(odd, BYTE), BYTE).collect()
     assert Counter((r["doc_id"], r["text"]) for r in back) == Counter((r["doc_id"], r["text"] or "") for r in odd.collect())
@@ -398,12 +398,79 @@ def test_viterbi_is_the_best_path():
         assert abs(value(chain.viterbi(lines)) - max(value(ys) for ys in product((0, 1), repeat=6))) < 1e-9
 
 
+def base_measures_by_force(text):
+    words = re.findall(r"[^\x20\x09-\x0D]+", text)
+    windows = [tuple(words[k : k + 3]) for k in range(len(words) - 2)]
+    often = Counter(windows)
+    inside = {p for k, w in enumerate(windows) if often[w] >= 2 for p in range(k, k + 3)}
+    earlier, dups = set(), 0
+    for line in text.split("\n"):
+        if re.search(r"[^\x20\x09-\x0D]", line):
+            dups += line in earlier
+            earlier.add(line)
+    return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text)), dups, len(inside), len(words) < 50 or 100 * len(inside) > 50 * len(words)
+
+
+def test_quality_base_measures_by_force(spark):
+    docs = texts("/root/testdata/sf0.01") | {10**6: "a\x0bb\x1cc\x85d e " * 30, 10**6 + 1: "x" * 500_000, 10**6 + 2: "w\n" * 100_000, 10**6 + 3: None}
+    rows = {x["doc_id"]: x for x in line_quality.line_quality(frame(spark, list(docs.items())), line_quality.Chain()).collect()}
+    for i, t in docs.items():
+        x = rows[i]
+        assert (x["n_words"], x["word_chars"], x["n_symbols"], x["n_dup_lines"], x["n_repeat_words"], x["base_failed"]) == base_measures_by_force(t or "")
+        assert x["kept"] == (not x["base_failed"] and x["content_share"] >= 0.5)
+
+
+def test_chain_gradient():
+    r = random.Random(2)
+    seqs = [([tuple(sorted({0, *r.sample(range(1, len(line_quality.FEATURES)), 3)})) for _ in range(n)], [r.randrange(2) for _ in range(n)]) for n in (1, 3, 4)]
+    w, chain = np.array([r.uniform(-1, 1) for _ in line_quality.FEATURES]), np.array([[0.3, -0.2], [0.1, 0.6]])
+
+    def likelihood(w, chain):
+        from itertools import product
+
+        total = 0
+        for s, y in seqs:
+            value = lambda ys, s=s: sum(w[list(f)].sum() * v for f, v in zip(s, ys)) + sum(chain[a][b] for a, b in zip(ys, ys[1:]))
+            total += value(y) - np.log(sum(np.exp(value(ys)) for ys in product((0, 1), repeat=len(s))))
+        return total
+
+    got_w, got_chain = line_quality.Chain._gradient(*line_quality.Chain._batch(seqs), w, chain)
+    for k in range(len(w)):
+        step = np.eye(len(w))[k] * 1e-5
+        assert abs((likelihood(w + step, chain) - likelihood(w - step, chain)) / 2e-5 - got_w[k]) < 1e-5
+    for a, b in np.ndindex(2, 2):
+        step = np.zeros((2, 2))
+        step[a, b] = 1e-5
+        assert abs((likelihood(w, chain + step) - likelihood(w, chain - step)) / 2e-5 - got_chain[a, b]) < 1e-5
+
+
+def test_line_labels_change_inside_documents(spark):
+    """Fitted on 200 labelled documents, measured on the 199 others: lines, documents, and how often both labels stand in one document."""
+    folder = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{folder}/{t}.parquet") for t in ("documents", "labels"))
+    chain = line_quality.fit_chain(docs, labels, max_documents=200)
+    rows = line_quality.labelled_lines(docs, labels, 400, skip=200)
+    gold = line_quality.line_labels([(q, lines) for q, _, lines in rows])
+    held = line_quality.with_junk([(q, s, y) for (q, s, _), y in zip(rows, gold)], seed=5)
+    decoded = [chain.viterbi(s) for s, _ in held]
+    right = sum(a == b for p, (_, y) in zip(decoded, held) for a, b in zip(p, y))
+    assert right >= 0.9 * sum(len(y) for _, y in held)
+    assert sum(len(set(p)) > 1 for p in decoded) >= 0.5 * sum(len(set(y)) > 1 for _, y in held) > 20
+
+
 def test_quality_agrees_with_labels(spark):
     folder = "/root/testdata/sf0.01"
     rows = line_quality.op10_line_quality(spark, folder).join(spark.read.parquet(f"{folder}/labels.parquet"), "doc_id").where("not base_failed").collect()
     assert sum(x["kept"] == (x["quality"] == 1) for x in rows) >= 0.97 * len(rows)
 
 
+def test_quality_sample_of_odd_labels(spark):
+    docs = frame(spark, [(1, "a b c."), (1, "a b c."), (2, None), (None, "x"), (3, "")])
+    labels = spark.createDataFrame([(1, 1), (1, 0), (2, 0), (None, 1), (3, 1), (9, 1), (4, 7)], "doc_id long, quality int")
+    assert [(q, len(f)) for q, f, _ in line_quality.labelled_lines(docs, labels, 600)] == [(0, 1)]
+    assert (line_quality.fit_chain(docs, labels).weights == line_quality.PRIOR).all()
+
+
 def test_warc(spark, folder):
     page = "<html lang='en'><head><title>A  b</title><style>p{}</style></head><body><p>One &amp; two</p><script>x('</p>')</script><![foo[ x ]]><div title=it's>three < 4</div><!-- no --></body></html>"
     record = warc_derivatives.as_response(7, "http://a.example/x", page)
