@@ -1,4 +1,4 @@
-"""Suffix-array dedup (operator 2): a distributed difference-cover algorithm removes bytes that repeat 100 bytes seen earlier.
+"""Suffix-array dedup (operator 2): difference cover in buckets of suffixes removes bytes that repeat 100 bytes seen earlier.
 
 A byte goes if a 100-byte string that covers it also starts earlier (in a
 document with a smaller id, or earlier in the same one). Steps:
@@ -8,22 +8,29 @@ document with a smaller id, or earlier in the same one). Steps:
    leftmost if equal. Equal windows have equal fingerprints, so a window whose
    fingerprint stands at one place of the corpus only is unique; windows in a
    row that share a place make a piece. Fingerprints are counted with partial
-   aggregation; only pieces of repeated ones go on.
-3. Pieces meet by fingerprint; the suffixes of a bucket are independent of all
-   others. Equal pieces are next to each other after sorting and all but the
-   first need no suffixes. The suffixes of the rest are sorted by difference
-   cover modulo 3: triples at two of three places are sorted and named, the names
-   are sorted by recursion, the remaining suffixes by their first byte and the
-   rank after it, and both are merged. The recursion ends once names are unique
-   or reach over 100 bytes. Neighbours with 100 equal bytes are a class; all of
-   a class but its earliest window are marked.
-4. Marked ranges return to their documents by doc_id.
+   aggregation; only pieces of repeated ones go on. That join has bare exchanges
+   on both sides, so adaptive execution can split the partition of a hot one.
+3. Equal pieces fold where they are cut: of those that a task sees only the
+   earliest goes on, the others are marked at once. A fingerprint with over WIDE
+   pieces is replaced by fingerprints of whole windows, so no bucket is large.
+4. Pieces meet by fingerprint; the suffixes of a bucket are independent of all
+   others. Equal pieces are next to each other after sorting; all but the first
+   are marked as they stream by and need no suffixes. The suffixes of the rest
+   are sorted by difference cover modulo 3: triples at two of three places are
+   sorted and named, the names are sorted by recursion, the remaining suffixes by
+   their first byte and the rank after it, and both are merged. The recursion
+   ends once names are unique or reach over 100 bytes. Neighbours with 100 equal
+   bytes are a class; all of a class but its earliest window are marked.
+5. Marked ranges return to their documents by doc_id.
 
 All texts are partitioned by doc_id once; three joins reuse that exchange.
 
 A null or empty text is 0 bytes, nothing removed. A row with a null doc_id takes
 part in nothing and keeps its text. Rows that repeat a doc_id and text are one
-document with repeated results. No rows in, no rows out.
+document with repeated results; of rows that share a doc_id but not the text the
+one with the least digest is the document, the others take part in nothing and
+keep their text. Texts of any length are scanned whole, CHUNK bytes at a time. No
+rows in, no rows out; other columns are not read.
 """
 
 from __future__ import annotations
@@ -43,6 +50,8 @@ LENGTH, GRAM = 100, 24
 SPAN = LENGTH - GRAM + 1
 PLACE_BITS = np.uint64(28)
 BUCKET_BYTES = 1 << 19
+#: Pieces of a fingerprint from which on whole windows are its fingerprints; distinct pieces a task folds at a time; bytes scanned at once.
+WIDE, HELD, CHUNK = 1 << 16, 1 << 17, 1 << 22
 
 
 # ---- difference cover ------------------------------------------------------
@@ -158,93 +167,149 @@ def pieces_of(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 def scan_pieces(batches):
     for b in blocks(batches):
-        text, h, start, n = pieces_of(*bytes_of(b.column(1)))
+        data, at = bytes_of(b.column(1))
         ids = b.column(0).to_numpy(zero_copy_only=False)
-        yield pa.RecordBatch.from_pydict({"doc_id": ids[text], "h": h, "run": start * 128 + n})
+        for low in range(0, max(1, len(data)), CHUNK if b.num_rows == 1 else len(data) + 1):
+            part = data[low : low + CHUNK + LENGTH - 1] if b.num_rows == 1 else data
+            text, h, start, n = pieces_of(part, np.array([0, len(part)]) if b.num_rows == 1 else at)
+            yield pa.RecordBatch.from_pydict({"doc_id": ids[text], "h": h, "run": (start + low) * 128 + n})
+
+
+def window_hashes(data: np.ndarray) -> np.ndarray:
+    """A hash of each window of LENGTH bytes."""
+    sums = np.zeros(len(data) + 1, np.uint64)
+    np.cumsum((data.astype(np.uint64) + np.uint64(1)) * table("up", len(data)), out=sums[1:])
+    return mix(mix((sums[LENGTH:] - sums[:-LENGTH]) * table("down", len(data) - LENGTH + 1))).view(np.int64)
+
+
+def whole_windows(raw: bytes, doc: int, run: int, begin: int):
+    """(doc, fingerprint, run, bytes) of each window of a piece that starts at `begin` of `raw`."""
+    n = run % 128
+    keys = window_hashes(np.frombuffer(raw, np.uint8, n + LENGTH - 1, begin)).tolist()
+    for k in range(n):
+        yield doc, keys[k], (run // 128 + k) * 128 + 1, raw[begin + k : begin + k + LENGTH]
 
 
 def cut_pieces(batches):
-    """Texts of the pieces that a document's array of (fingerprint, run) names."""
+    """Texts of the pieces that a document's array of (fingerprint, run) names, negative runs by whole windows. Of equal ones that this task holds together the earliest is kept; the others become rows without a text."""
+    held: dict[tuple[int, bytes], tuple[int, int]] = {}
+
+    def rows(kept, later):
+        doc, run = ([x[k] for x in kept] + [x[k] for x in later] for k in (1, 2))
+        # what needs no bucket is dealt out evenly
+        spread = mix(np.array([x[1] for x in later], np.int64).view(np.uint64) * np.uint64(31) + np.array([x[2] for x in later], np.int64).view(np.uint64)).view(np.int64)
+        h = np.append(np.array([x[0][0] for x in kept], np.int64), spread)
+        return pa.RecordBatch.from_pydict({"doc_id": pa.array(doc, pa.int64()), "h": h, "run": pa.array(run, pa.int64()), "piece": pa.array([x[0][1] for x in kept] + [None] * len(later), pa.binary())})
+
     for b in blocks(batches):
         lists = b.column(2)
         counts = pc.list_value_length(lists).to_numpy(zero_copy_only=False)
         flat = lists.flatten()
-        h, run = flat.field("h"), flat.field("run").to_numpy()
+        h, run = flat.field("h").to_pylist(), flat.field("run").to_numpy()
         data, at = bytes_of(b.column(1))
-        base = np.repeat(at[:-1], counts) + run // 128
         raw = data.tobytes()
-        parts = [raw[a : a + n + LENGTH - 1] for a, n in zip(base.tolist(), (run % 128).tolist())]
-        yield pa.RecordBatch.from_pydict({"doc_id": np.repeat(b.column(0).to_numpy(), counts), "h": h, "run": run, "piece": pa.array(parts, pa.binary())})
+        wide = run < 0
+        run = np.abs(run)
+        base = (np.repeat(at[:-1], counts) + run // 128).tolist()
+        docs = np.repeat(b.column(0).to_numpy(), counts).tolist()
+        later = []
+        for doc, key, r, begin, whole in zip(docs, h, run.tolist(), base, wide.tolist()):
+            for d, k, one, piece in whole_windows(raw, doc, r, begin) if whole else ((doc, key, r, raw[begin : begin + r % 128 + LENGTH - 1]),):
+                mine = (d, one)
+                first = held.setdefault((k, piece), mine)
+                if first != mine:
+                    if mine < first:
+                        held[k, piece] = mine
+                        mine = first
+                    later.append((None, *mine))
+        if later:
+            yield rows([], later)
+        if len(held) > HELD:
+            yield rows([(k, *v) for k, v in held.items()], [])
+            held = {}
+    yield rows([(k, *v) for k, v in held.items()], [])
+
+
+def ranges(doc: np.ndarray, begin: np.ndarray, end: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pydict({"doc_id": doc, "begin": begin.astype(np.int64), "end": end.astype(np.int64)})
 
 
 def _marks(t: pa.Table):
-    """Marked ranges (doc_id, begin, end) of whole buckets, sorted by fingerprint, piece, doc_id, run."""
+    """Marked ranges (doc_id, begin, end) of whole buckets of distinct pieces, each at its first place."""
     doc, h, run = (t.column(k).to_numpy() for k in range(3))
-    piece = t.column(3).combine_chunks()
-    start, n = run // 128, run % 128
-    twin = np.zeros(len(doc), bool)
+    alone = np.ones(len(doc), bool)
     if len(doc) > 1:
-        twin[1:] = (h[1:] == h[:-1]) & ~pc.not_equal(piece[1:], piece[:-1]).to_numpy(zero_copy_only=False)
-    lead = np.maximum.accumulate(np.where(twin, 0, np.arange(len(doc))))
-    other = twin & ((doc != doc[lead]) | (start != start[lead]))
-    out = [(doc[other], start[other], start[other] + n[other] + LENGTH - 1)]
-    keep = np.flatnonzero(~twin)
-    alone = np.ones(len(keep), bool)
-    if len(keep) > 1:
-        same = h[keep][1:] == h[keep][:-1]
+        same = h[1:] == h[:-1]
         alone[1:] &= ~same
         alone[:-1] &= ~same
-    keep = keep[~alone]  # a bucket with one distinct piece has no equal windows in it: its fingerprint has one place there
-    if len(keep):
-        parts = piece.take(pa.array(keep)).to_pylist()
-        sizes = np.fromiter(map(len, parts), np.int64, len(parts))
-        at = np.cumsum(sizes) - sizes
-        data = np.frombuffer(b"".join(parts), np.uint8)
-        of = np.repeat(np.arange(len(keep)), n[keep])
-        inner = np.arange(len(of)) - np.repeat(np.cumsum(n[keep]) - n[keep], n[keep])
-        begins = at[of] + inner
-        order, new = equal_windows(data, begins)
-        back = np.zeros(len(data) + 1, np.int64)
-        back[begins] = np.arange(len(begins))
-        w = back[order]
-        bucket = h[keep][of[w]]
-        new[1:] |= bucket[1:] != bucket[:-1]
-        d, p = doc[keep][of[w]], start[keep][of[w]] + inner[w]
-        group = np.cumsum(new) - 1
-        by = np.lexsort((p, d, group))
-        g, d, p = group[by], d[by], p[by]
-        head = np.ones(len(g), bool)
-        head[1:] = g[1:] != g[:-1]
-        lead = np.maximum.accumulate(np.where(head, np.arange(len(g)), 0))
-        marked = ~head & ((d != d[lead]) | (p != p[lead]))
-        by = np.lexsort((p[marked], d[marked]))
-        d, p = d[marked][by], p[marked][by]
-        if len(d):
-            cut = np.ones(len(d), bool)
-            cut[1:] = (d[1:] != d[:-1]) | (p[1:] > p[:-1] + LENGTH)
-            first = np.flatnonzero(cut)
-            out.append((d[first], p[first], p[np.append(first[1:], len(d)) - 1] + LENGTH))
-    d, a, z = (np.concatenate(x) for x in zip(*out))
+    keep = np.flatnonzero(~alone)  # a bucket with one distinct piece has no equal windows in it: its fingerprint has one place there
+    if not len(keep):
+        return
+    doc, h, run = doc[keep], h[keep], run[keep]
+    start, n = run // 128, run % 128
+    parts = t.column(3).combine_chunks().take(pa.array(keep)).to_pylist()
+    sizes = np.fromiter(map(len, parts), np.int64, len(parts))
+    at = np.cumsum(sizes) - sizes
+    data = np.frombuffer(b"".join(parts), np.uint8)
+    of = np.repeat(np.arange(len(keep)), n)
+    inner = np.arange(len(of)) - np.repeat(np.cumsum(n) - n, n)
+    begins = at[of] + inner
+    order, new = equal_windows(data, begins)
+    back = np.zeros(len(data) + 1, np.int64)
+    back[begins] = np.arange(len(begins))
+    w = back[order]
+    bucket = h[of[w]]
+    new[1:] |= bucket[1:] != bucket[:-1]
+    d, p = doc[of[w]], start[of[w]] + inner[w]
+    group = np.cumsum(new) - 1
+    by = np.lexsort((p, d, group))
+    g, d, p = group[by], d[by], p[by]
+    head = np.ones(len(g), bool)
+    head[1:] = g[1:] != g[:-1]
+    lead = np.maximum.accumulate(np.where(head, np.arange(len(g)), 0))
+    marked = ~head & ((d != d[lead]) | (p != p[lead]))
+    by = np.lexsort((p[marked], d[marked]))
+    d, p = d[marked][by], p[marked][by]
     if len(d):
-        yield pa.RecordBatch.from_pydict({"doc_id": d, "begin": a.astype(np.int64), "end": z.astype(np.int64)})
+        cut = np.ones(len(d), bool)
+        cut[1:] = (d[1:] != d[:-1]) | (p[1:] > p[:-1] + LENGTH)
+        first = np.flatnonzero(cut)
+        yield ranges(d[first], p[first], p[np.append(first[1:], len(d)) - 1] + LENGTH)
 
 
 def mark_buckets(batches):
-    """Buckets from sorted pieces, BUCKET_BYTES of whole buckets at a time."""
+    """Marked ranges from pieces sorted by fingerprint, piece, doc_id, run. Pieces equal to the one before stream by; BUCKET_BYTES of whole buckets of the others are held."""
     waiting: list[pa.RecordBatch] = []
     held = 0
+    last = None  # (fingerprint, piece, doc_id, start) of the first of the latest equal pieces
     for b in blocks(batches, BUCKET_BYTES, 3):
-        waiting.append(b)
-        held += b.nbytes
+        doc, h, run = (b.column(k).to_numpy() for k in range(3))
+        piece, start, n = b.column(3), run // 128, run % 128
+        loose = piece.is_null().to_numpy(zero_copy_only=False)
+        twin = np.zeros(len(doc), bool)
+        twin[1:] = (h[1:] == h[:-1]) & pc.fill_null(pc.equal(piece[1:], piece[:-1]), False).to_numpy(zero_copy_only=False)
+        twin[0] = last is not None and not loose[0] and last[0] == h[0] and last[1] == piece[0].as_py()
+        lead = np.maximum.accumulate(np.where(twin, -1, np.arange(len(doc))))
+        lead_doc = np.where(lead >= 0, doc[lead], last[2] if last else 0)
+        lead_start = np.where(lead >= 0, start[lead], last[3] if last else 0)
+        out = loose | (twin & ((doc != lead_doc) | (start != lead_start)))
+        if out.any():
+            yield ranges(doc[out], start[out], start[out] + n[out] + LENGTH - 1)
+        if lead[-1] >= 0:
+            k = int(lead[-1])
+            last = None if loose[k] else (h[k], piece[k].as_py(), doc[k], start[k])
+        if len(own := np.flatnonzero(~twin & ~loose)):
+            waiting.append(b.take(pa.array(own)))
+            held += waiting[-1].nbytes
         if held < BUCKET_BYTES:
             continue
         t = pa.Table.from_batches(waiting)
-        h = t.column(1).to_numpy()
-        last = int(np.flatnonzero(h != h[-1])[-1]) + 1 if h[0] != h[-1] else 0
-        if last:
-            yield from _marks(t.slice(0, last))
-            waiting = t.slice(last).to_batches()
-            held = sum(x.nbytes * x.num_rows // max(1, len(t)) for x in waiting)
+        hs = t.column(1).to_numpy()
+        whole = int(np.flatnonzero(hs != hs[-1])[-1]) + 1 if hs[0] != hs[-1] else 0
+        if whole:
+            yield from _marks(t.slice(0, whole))
+            waiting = t.slice(whole).combine_chunks().to_batches()
+            held = sum(x.nbytes for x in waiting)
     if waiting:
         yield from _marks(pa.Table.from_batches(waiting))
 
@@ -287,17 +352,19 @@ OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 stri
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, sizes, digest of what is kept, the kept text and the removed ranges of every document."""
     keyed = keyed_texts(docs)
-    texts = keyed.where("doc_id is not null").repartition("doc_id")
-    firsts = keyed.where("doc_id is not null").groupBy(F.sha2("text", 256).alias("digest")).agg(F.min("doc_id").alias("doc_id")).select("doc_id", F.lit(True).alias("first")).distinct()
-    marked_first = texts.join(firsts, "doc_id", "left")
-    pieces = marked_first.where("first").select("doc_id", "text").mapInArrow(scan_pieces, "doc_id long, h long, run long")
-    repeated = pieces.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    shared = pieces.join(repeated, "h", "left_semi")
+    texts = keyed.where("doc_id is not null").withColumn("digest", F.unhex(F.sha2("text", 256))).repartition("doc_id")
+    owners = texts.groupBy("digest").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.min("digest").alias("own"))
+    known = texts.join(owners, "doc_id", "left")
+    first = known.where("digest = own").select("doc_id", "text")
+    pieces = first.mapInArrow(scan_pieces, "doc_id long, h long, run long")
+    # the counts are dealt out once more, as only a join of bare exchanges can be split where a fingerprint is hot
+    repeated = pieces.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h", (F.col("n") > WIDE).alias("wide")).repartition(F.col("h") + 1)
+    shared = pieces.hint("merge").join(repeated, "h").select("doc_id", "h", F.when(F.col("wide"), -F.col("run")).otherwise(F.col("run")).alias("run"))
     lists = shared.groupBy("doc_id").agg(F.collect_list(F.struct("h", "run")).alias("pieces"))
-    cut = texts.join(lists, "doc_id").select("doc_id", "text", "pieces").mapInArrow(cut_pieces, "doc_id long, h long, run long, piece binary")
+    cut = first.join(lists, "doc_id").select("doc_id", "text", "pieces").mapInArrow(cut_pieces, "doc_id long, h long, run long, piece binary")
     marks = cut.repartition("h").sortWithinPartitions("h", "piece", "doc_id", "run").mapInArrow(mark_buckets, "doc_id long, begin long, end long")
     per_doc = marks.groupBy("doc_id").agg(F.collect_list(F.struct("begin", "end")).alias("marks"))
-    joined = marked_first.join(per_doc, "doc_id", "left").select("doc_id", "text", "marks", F.col("first").isNull().alias("copy"))
+    joined = known.join(per_doc, "doc_id", "left").select("doc_id", "text", F.when(F.expr("digest = own"), F.col("marks")).alias("marks"), F.col("own").isNull().alias("copy"))
     return joined.mapInArrow(_finish, OUT).union(
         keyed.where("doc_id is null").select("doc_id", "text", F.lit(None).cast("array<struct<begin:long,end:long>>").alias("marks"), F.lit(False).alias("copy")).mapInArrow(_finish, OUT)
     )
