@@ -11,26 +11,31 @@ made: only as many as fill the components.
 
 Documents with the same multiset are one representative. Representatives that
 share a band form clusters (connected by shared bands, so no pair is listed).
-Inside a cluster documents meet in blocks of bounded size, each block against
-each; within one the signatures, made again from the texts, choose the pairs to
-verify by exact multiset overlap, and pairs already connected are passed over.
-Verified links are connected to classes. Nothing is capped: a cluster of any
-size is split into more blocks.
+Inside a cluster documents meet in blocks of bounded size. Within a block the
+signatures, made again from the texts, choose the pairs to verify by exact
+multiset overlap; pairs already connected are passed over, as a link between them
+changes no class. A cluster of several blocks is met in two rounds. First every
+block by itself, with three documents of the cluster as guests in all of them:
+copies of a template become one class here, in linear work. Then the documents
+outside a cluster's largest class meet each other and those of that class, block
+by block; only if most of a cluster is outside is that quadratic. Verified links
+are connected to classes. Nothing is capped, no link between different texts is
+lost but those that no band shows (similarity 0.8: 7 in 10,000).
 
 A text without words is in no class but its own. A null doc_id gets a null class
-and is never removed. Rows with the same doc_id are one document. An empty table
-gives no rows; extra columns are not read.
+and is never removed. Rows with the same doc_id are one document. A text of any
+length is read whole. An empty table gives no rows; extra columns are not read.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .base import blocks, documents, keyed_texts, saved
-from .components import components
+from .components import components, split_join
 from .shingles import mix, shingle_counts
 
 SIMILARITY = 0.8
@@ -153,14 +158,11 @@ def block_links(ids: list[int], side: np.ndarray, column: pa.Array, crossing: bo
     return out
 
 
-def verified_links(clusters: DataFrame, docs: DataFrame, similarity: float) -> DataFrame:
-    """Links (a, b) that connect what links of at least `similarity` connect inside each cluster of (doc_id, cluster, n_shingles)."""
-    sizes = clusters.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int").alias("n_blocks"))
-    placed = clusters.join(sizes, "cluster").select("doc_id", "cluster", "n_blocks", F.pmod(F.xxhash64("doc_id"), "n_blocks").cast("int").alias("side"))
+def met_links(placed: DataFrame, docs: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) from (doc_id, cluster, side, meets): in the meeting (cluster, i, j) of each pair of blocks in `meets`, documents of both sides are compared, or all if there is one side."""
     # a broadcast of clusters would grow with the data, so both sides are always dealt out by doc_id
     texts = placed.hint("merge").join(keyed_texts(docs), "doc_id")
-    met = texts.select("doc_id", "text", "cluster", "side", F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)).alias("other"))
-    met = met.select("doc_id", "text", "cluster", "side", F.least("side", "other").alias("i"), F.greatest("side", "other").alias("j"))
+    met = texts.select("doc_id", "text", "cluster", "side", F.explode("meets").alias("m")).select("doc_id", "text", "cluster", "side", "m.i", "m.j")
 
     def run(batches):
         kept: list[pa.RecordBatch] = []
@@ -191,6 +193,47 @@ def verified_links(clusters: DataFrame, docs: DataFrame, similarity: float) -> D
     return met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(run, "a long, b long")
 
 
+def n_blocks() -> Column:
+    return F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int")
+
+
+def dealt(n: Column | str) -> Column:
+    """The block of a document among n."""
+    return F.pmod(F.xxhash64("doc_id"), n).cast("int")
+
+
+def meeting(i: Column, j: Column) -> Column:
+    return F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+
+
+def verified_links(clusters: DataFrame, docs: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) that connect what links of at least `similarity` connect inside each cluster of (doc_id, cluster, n_shingles)."""
+    by_hash = F.struct(F.xxhash64("doc_id"), "doc_id")
+    sizes = clusters.groupBy("cluster").agg(n_blocks().alias("n"), F.array(F.min("doc_id"), F.min(by_hash)["doc_id"], F.max(by_hash)["doc_id"]).alias("guests"))
+    placed = saved(split_join(clusters, sizes, "cluster"))
+    own = meeting(dealt("n"), dealt("n"))
+    everywhere = F.transform(F.sequence(F.lit(0), F.col("n") - 1), lambda k: meeting(k, k))
+    links = saved(met_links(placed.select("doc_id", "cluster", F.lit(0).alias("side"), F.when(F.array_contains("guests", F.col("doc_id")), everywhere).otherwise(F.array(own)).alias("meets")), docs, similarity))
+    several = placed.where("n > 1").select("doc_id", "cluster", "n_shingles")
+    if several.isEmpty():
+        return links
+    classes = components(links, "a", "b")
+    named = saved(several.join(classes, F.col("doc_id") == F.col("node"), "left").select("doc_id", "cluster", "n_shingles", F.coalesce("root", "doc_id").alias("class")))
+    largest = named.groupBy("cluster", "class").agg(F.count("*").alias("size")).groupBy("cluster").agg(F.max_by("class", F.struct("size", "class")).alias("largest"))
+    sided = split_join(named, largest, "cluster").withColumn("inside", F.expr("class = largest"))
+    blocks_of = sided.groupBy("cluster").agg(F.ceil(F.count_if(~F.col("inside")) / BLOCK_DOCS).alias("d"), F.ceil(F.sum(F.when(~F.col("inside"), F.col("n_shingles"))) / BLOCK_SHINGLES).alias("s"), n_blocks().alias("n_in"))
+    blocks_of = blocks_of.select("cluster", F.greatest("d", "s").cast("int").alias("n_out"), "n_in").where("n_out > 0")
+    both = split_join(sided, blocks_of, "cluster")
+    # blocks 0 .. n_out-1 are of documents outside the largest class, n_out .. n_out+n_in-1 of those inside
+    side = F.when(F.col("inside"), F.col("n_out") + dealt("n_in")).otherwise(dealt("n_out"))
+    outer, inner = F.sequence(F.lit(0), F.col("n_out") - 1), F.sequence(F.col("n_out"), F.col("n_out") + F.col("n_in") - 1)
+    both = both.withColumn("side", side)
+    meets = F.when(F.col("inside"), F.transform(outer, lambda k: meeting(k, F.col("side")))).otherwise(
+        F.concat(F.transform(outer, lambda k: meeting(F.least(k, "side"), F.greatest(k, "side"))), F.transform(inner, lambda k: meeting(F.col("side"), k)))
+    )
+    return links.union(met_links(both.select("doc_id", "cluster", "side", meets.alias("meets")), docs, similarity))
+
+
 def near_classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """doc_id, class_id (the smallest doc_id of the class), n_shingles for every row."""
     signed = saved(sign(docs))
@@ -198,7 +241,7 @@ def near_classes(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     reps = saved(full.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n_shingles"), F.any_value("bands").alias("bands")))
     banded = reps.select("rep", F.explode("bands").alias("band"))
     shared = banded.groupBy("band").agg(F.min("rep").alias("pivot"), F.max("rep").alias("last")).where("pivot < last").select("band", "pivot")
-    met = components(banded.join(shared, "band").where("rep != pivot"), "rep", "pivot")
+    met = components(split_join(banded, shared, "band").where("rep != pivot"), "rep", "pivot")
     clusters = saved(met.select(F.col("node").alias("rep"), F.col("root").alias("cluster")).join(reps.select("rep", "n_shingles"), "rep").groupBy(F.col("rep").alias("doc_id"), "cluster").agg(F.max("n_shingles").alias("n_shingles")))
     classes = components(verified_links(clusters, docs, similarity), "a", "b")
     named = reps.select("d1", "d2", "rep").join(classes, F.col("rep") == F.col("node"), "left").select("d1", "d2", F.coalesce("root", "rep").alias("class_id"))
