@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
@@ -48,9 +49,13 @@ def map_texts(docs: DataFrame, make: Callable[[], Callable[[list[str]], dict[str
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """A new folder under the one that spark.checkpoint.dir names; tests, which leave it unset, get one on this machine."""
+    """A new folder under the one that spark.checkpoint.dir names. Unset, it is on this machine if Spark runs in one process there, as in tests, and an error on a cluster, whose machines would each write their own."""
     top = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    return f"{top or 'file:///tmp/checkpoints'}/{uuid.uuid4().hex}"
+    if not top:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all machines share")
+        top = "file:///tmp/checkpoints"
+    return f"{top}/{uuid.uuid4().hex}"
 
 
 def saved(df: DataFrame) -> DataFrame:

@@ -12,11 +12,16 @@ come to the score. Text is cut only where more words that are not the item's
 stand than its score could pay for.
 
 Items of two or three words must stand as a whole, as half of one is chance;
-items of one word, null or empty texts and items match nothing. How
-rare the words are saves work only: an item of common words, or one that makes
-up much of the corpus, has its seeds, too. Items are a stated set checked
-against MAX_SEEDS before they travel with the tasks. A null doc_id or item_id is
-carried on. Repeated rows give repeated results. No items: no pairs.
+items of one word, null or empty texts and items match nothing. How rare the
+words are saves work only: an item of common words, or one that makes up much of
+the corpus, has its seeds, too. Of several alignments of a document to an item
+with the same score the one that ends first is reported.
+
+Items are a stated set that travels with the tasks, SET_CHARS characters at a
+time: a larger set is split, and the documents are passed once for each part, as
+items are judged independently. A text of any length is read whole. A null doc_id
+or item_id is carried on. Repeated rows give repeated results. No items: no
+pairs. No documents: no pairs. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -24,6 +29,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter, defaultdict
+from functools import reduce
 from itertools import chain
 from operator import sub
 
@@ -37,7 +43,8 @@ from .base import blocks, documents, keyed_texts
 WORD = re.compile(r"\w+")
 #: Items of so many words at most must stand as a whole.
 SHORT = 3
-MAX_SEEDS = 2_000_000
+#: Characters of the items that travel together.
+SET_CHARS = 16_000_000
 MATCH, MISS, GAP = 2, -1, -1
 
 
@@ -162,37 +169,58 @@ def word_counts(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
     return {r["word"]: r["n"] for r in rows}
 
 
-def read_items(benchmark: DataFrame, docs: DataFrame, min_score: float = 0.5) -> Items:
+def read_items(benchmark: DataFrame, docs: DataFrame, min_score: float = 0.5, most: int = SET_CHARS) -> list[Items]:
+    """The items in sets of `most` characters, or one item."""
     items = benchmark.select(F.col("item_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    size = items.agg(F.sum(F.length("text"))).first()[0] or 0
-    if size > 8 * MAX_SEEDS:
-        raise ValueError(f"{size} characters of items; split them into sets of {8 * MAX_SEEDS} at most")
-    rows = [(r["item_id"], words_of(r["text"])) for r in items.orderBy("item_id", "text").collect()]
-    vocabulary = sorted({w for _, ws in rows for w in ws})
-    return Items(rows, word_counts(docs, vocabulary) if vocabulary else {}, min_score)
+    out, rows, held = [], [], 0
 
+    def put():
+        vocabulary = sorted({w for _, ws in rows for w in ws})
+        out.append(Items(rows, word_counts(docs, vocabulary) if vocabulary else {}, min_score))
 
-def contaminated(docs: DataFrame, items: Items) -> DataFrame:
+    for r in items.orderBy("item_id", "text").toLocalIterator():
+        if rows and held + len(r["text"]) > most:
+            put()
+            rows, held = [], 0
+        rows.append((r["item_id"], words_of(r["text"])))
+        held += len(r["text"])
+    put()
+    return out
+
+
+PAIRS = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("score", pa.float64()), ("n_seeds", pa.int64()), ("end_word", pa.int64())])
+
+
+def contaminated(docs: DataFrame, sets: list[Items]) -> DataFrame:
     """doc_id, item_id, score, n_seeds, end_word for every document and item that align."""
 
-    def run(batches):
-        for b in blocks(batches):
-            rows = [{"doc_id": i} | hit for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()) for hit in items.hits(words_of(t))]
-            if rows:
-                yield pa.RecordBatch.from_pylist(rows, pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("score", pa.float64()), ("n_seeds", pa.int64()), ("end_word", pa.int64())]))
+    def finds(items: Items):
+        def run(batches):
+            for b in blocks(batches):
+                rows = [{"doc_id": i} | hit for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()) for hit in items.hits(words_of(t))]
+                if rows:
+                    yield pa.RecordBatch.from_pylist(rows, PAIRS)
 
-    return keyed_texts(docs).mapInArrow(run, "doc_id long, item_id long, score double, n_seeds long, end_word long")
+        return run
 
+    found = [keyed_texts(docs).mapInArrow(finds(items), "doc_id long, item_id long, score double, n_seeds long, end_word long") for items in sets]
+    return reduce(DataFrame.union, found)
 
-def drop_contaminated(docs: DataFrame, items: Items) -> DataFrame:
+
+def drop_contaminated(docs: DataFrame, sets: list[Items]) -> DataFrame:
     """The documents that align to no item, all columns as they were; judged beside the row, so nothing is joined."""
     from pyspark.sql.functions import pandas_udf
 
-    @pandas_udf("boolean")
-    def clean(texts):
-        return texts.map(lambda t: not items.hits(words_of(t))).astype(bool)
+    def clean(items: Items):
+        @pandas_udf("boolean")
+        def judge(texts):
+            return texts.map(lambda t: not items.hits(words_of(t))).astype(bool)
+
+        return judge
 
-    return docs.where(clean(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    for items in sets:
+        docs = docs.where(clean(items)(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    return docs
 
 
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,11 +2,15 @@
 
 A rule fits its host and all subdomains when the URL's path starts with the
 rule's path; the longest fitting rule decides. Rules of equal length: the one
-with the longer host, then block before allow. The trie travels with the task
-closure; its size is checked against MAX_RULES first.
+with the longer host, then block before allow; rules that are equal in all but the
+verdict count as one that blocks. A trie travels with the task closure and holds
+MAX_RULES at most; a longer list is judged in passes over the pages, each with a
+trie of its own, and the best of all passes decides.
 
 A null URL, or one without "://", has an empty host and path and gets the
-default verdict; so does a URL that no rule fits. A null page_id stays null.
+default verdict; so does a URL that no rule fits. A URL of any length is read
+whole, at most once a rule's length. A null page_id stays null; repeated rows
+give repeated results; no rows in, no rows out; other columns are not read.
 """
 
 from __future__ import annotations
@@ -17,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .base import blocks
+from .base import blocks, saved
 
 MAX_RULES = 200_000
 LOWER = {c: c + 32 for c in range(ord("A"), ord("Z") + 1)}
@@ -38,9 +42,9 @@ class UrlTrie:
     """Nodes are dicts by host label, then by path segment. "" holds (last piece of the rule's path, rank, rule, verdict)."""
 
     def __init__(self, rules: Sequence[tuple[str, str, str]]):
-        if len(rules) > MAX_RULES:
-            raise ValueError(f"{len(rules)} rules; a broadcast trie takes {MAX_RULES} at most")
         self.hosts: dict = {}
+        #: Slashes of the rule with the most; a path is split no further.
+        self.depth = max((path.count("/") for _, _, path in rules), default=0) + 1
         for verdict, host, path in rules:
             node = self.hosts
             for label in reversed(host.translate(LOWER).split(".")):
@@ -52,10 +56,11 @@ class UrlTrie:
             rank = (len(host) + len(path), len(host), verdict == "block")
             node.setdefault(None, []).append((last, rank, host + path, verdict))
 
-    def judge(self, host: str, path: str) -> tuple[str, str] | None:
+    def judge(self, host: str, path: str) -> tuple[tuple, str, str] | None:
+        """(rank, rule, verdict) of the rule that decides."""
         best: tuple = ()
         node = self.hosts
-        segments = path.split("/")
+        segments = path.split("/", self.depth)
         for label in reversed(host.split(".")):
             if (node := node.get(label)) is None:
                 break
@@ -67,23 +72,42 @@ class UrlTrie:
                     if segment.startswith(last) and (not best or rank > best[0]):
                         best = (rank, rule, verdict)
                 at = at.get(segment)
-        return best[1:] or None
+        return best or None
 
 
-def filter_urls(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, default: str = "allow") -> DataFrame:
-    """page_id, host, path, rule, verdict for every page."""
-    trie = UrlTrie(rules)
+FOUND = "page_id long, host string, path string, rule string, verdict string, total int, host_part int"
 
-    def run(batches):
+
+def filter_urls(pages: DataFrame, rules: Sequence[tuple[str, str, str]] = RULES, default: str = "allow", most: int = MAX_RULES) -> DataFrame:
+    """page_id, host, path, rule, verdict for every page; `most` rules in one pass."""
+
+    def judged(trie: UrlTrie):
+        def run(batches):
+            for b in blocks(batches, column=2):
+                rows = b.to_pydict()
+                out = []
+                for host, path, rule, verdict, total, part in zip(*(rows[k] for k in ("host", "path", "rule", "verdict", "total", "host_part"))):
+                    found = trie.judge(host, path)
+                    if found and (rule is None or found[0] > (total, part, verdict == "block")):
+                        (total, part, _), rule, verdict = found
+                    out.append((rule, verdict, total, part))
+                yield pa.RecordBatch.from_pydict({
+                    "page_id": b.column(0), "host": b.column(1), "path": b.column(2),
+                    **{k: pa.array([x[n] for x in out], t) for n, (k, t) in enumerate((("rule", pa.string()), ("verdict", pa.string()), ("total", pa.int32()), ("host_part", pa.int32())))},
+                })
+
+        return run
+
+    def read(batches):
         for b in blocks(batches):
-            hosts = [host_and_path(u) for u in b.column(1).to_pylist()]
-            found = [trie.judge(*x) for x in hosts]
-            yield pa.RecordBatch.from_pydict({
-                "page_id": b.column(0), "host": pa.array([h for h, _ in hosts], pa.string()), "path": pa.array([p for _, p in hosts], pa.string()),
-                "rule": pa.array([x and x[0] for x in found], pa.string()), "verdict": pa.array([x[1] if x else default for x in found], pa.string()),
-            })
-
-    return pages.select(F.col("page_id").cast("long"), F.col("url").cast("string")).mapInArrow(run, "page_id long, host string, path string, rule string, verdict string")
+            parts = [host_and_path(u) for u in b.column(1).to_pylist()]
+            none = pa.nulls(len(parts), pa.int32())
+            yield pa.RecordBatch.from_pydict({"page_id": b.column(0), "host": pa.array([h for h, _ in parts], pa.string()), "path": pa.array([p for _, p in parts], pa.string()), "rule": pa.nulls(len(parts), pa.string()), "verdict": pa.nulls(len(parts), pa.string()), "total": none, "host_part": none})
+
+    found = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string")).mapInArrow(read, FOUND)
+    for k in range(0, len(rules), most):
+        found = (saved(found) if k else found).mapInArrow(judged(UrlTrie(rules[k : k + most])), FOUND)
+    return found.select("page_id", "host", "path", "rule", F.coalesce("verdict", F.lit(default)).alias("verdict"))
 
 
 def op8_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:

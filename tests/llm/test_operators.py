@@ -5,10 +5,12 @@ from __future__ import annotations
 import base64
 import gzip
 import hashlib
+import inspect
 import os
 import random
 import re
 import time
+import types
 import zlib
 from array import array
 from collections import Counter
@@ -140,17 +142,44 @@ def removed_by_force(docs):
     return out
 
 
-def test_suffix_dedup(spark, folder):
+def repeating_texts():
     r = random.Random(2)
     base = "".join(r.choices("abcdefg hij", k=700))
     made = {k: base[r.randrange(300) :][: r.randrange(80, 500)] + "".join(r.choices("xyz ", k=r.randrange(60))) + base[: r.randrange(200)] for k in range(60)}
-    made |= {100: "a" * 500, 101: "ab" * 300, 102: " " * 99, 103: " " * 100, 104: base, 105: base, 106: None, 107: "", 108: "é" * 200}
+    return base, made | {100: "a" * 500, 101: "ab" * 300, 102: " " * 99, 103: " " * 100, 104: base, 105: base, 106: None, 107: "", 108: "é" * 200}
+
+
+def removed(spark, rows):
+    return [(x["doc_id"], (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"])) for x in suffix_dedup.remove_repeats(frame(spark, rows)).collect()]
+
+
+def test_suffix_dedup(spark, folder):
+    base, made = repeating_texts()
     for docs in (made, texts(folder)):
-        got = {x["doc_id"]: (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"]) for x in suffix_dedup.remove_repeats(frame(spark, list(docs.items()))).collect()}
-        assert got == removed_by_force(docs)
-    twice = suffix_dedup.remove_repeats(frame(spark, [(1, base), (1, base), (None, base)])).collect()
-    assert [x["n_removed"] for x in twice] == [0, 0, 0]
-    assert suffix_dedup.remove_repeats(frame(spark, [])).collect() == []
+        assert dict(removed(spark, list(docs.items()))) == removed_by_force(docs)
+    assert [x[1] for _, x in removed(spark, [(1, base), (1, base), (None, base)])] == [0, 0, 0]
+    # of two texts of one doc_id one is the document; the other is kept whole, and a copy of neither is missed
+    two = Counter((i, x[1]) for i, x in removed(spark, [(1, base), (1, base[::-1]), (2, "x" + base), (2, "x" + base), (3, base[::-1] + "x")]))
+    assert two[1, 0] == 2 and sorted(x[1] for x in two if x[0] in (2, 3) for _ in range(two[x])) in ([0, 700, 700], [0, 0, 700])
+    assert removed(spark, []) == []
+
+
+def test_suffix_dedup_with_wide_fingerprints_and_small_chunks(spark, folder):
+    """Bounds that only large inputs reach. Workers see the changed numbers, as the functions travel with them."""
+    for bounds, docs in (("2, 5, 64", repeating_texts()[1]), ("2, 1 << 17, 1 << 22", texts(folder)), ("1 << 16, 5, 300", repeating_texts()[1])):
+        small = with_bounds(suffix_dedup, wide=("WIDE, HELD, CHUNK = 1 << 16, 1 << 17, 1 << 22", f"WIDE, HELD, CHUNK = {bounds}"), held=("BUCKET_BYTES = 1 << 19", "BUCKET_BYTES = 300"))
+        if docs:
+            got = {x["doc_id"]: (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"]) for x in small.remove_repeats(frame(spark, list(docs.items())).repartition(3)).collect()}
+            assert got == removed_by_force(docs)
+
+
+def test_suffix_dedup_on_a_very_long_text(spark):
+    r = random.Random(3)
+    part = "".join(r.choices("abcdefghijkl mnop", k=3000))
+    long = "".join(r.choices("abcdefghijkl mnop", k=5_000_000))
+    docs = {1: long[:4_200_000] + part + long[4_200_000:], 2: part[:1000] + "|" + part[1000:], 3: "z" * 1_000_000}
+    got = dict(removed(spark, list(docs.items())))
+    assert got[1][1] == 0 and got[2][1:3] == (3000, 2) and got[3][1] == 999_999
 
 
 def bag(text):
@@ -196,16 +225,34 @@ def test_near_dedup(spark, folder):
     assert Counter(x["doc_id"] for x in kept.collect()) == Counter([*{v for v in classes_by_force(made).values()}, None])
 
 
-def test_blocks_of_a_cluster_lose_no_link(spark, monkeypatch):
-    monkeypatch.setattr(near_dedup, "BLOCK_DOCS", 7)
+def with_bounds(module, **bounds):
+    """A copy of a module with other bounds; workers see them, as its functions travel by value."""
+    src = inspect.getsource(module).replace("from .", "from rulegrove.llm.")
+    for old, new in bounds.values():
+        assert src.count(old) == 1
+        src = src.replace(old, new)
+    copy = types.ModuleType("__main__")
+    exec(compile(src, module.__name__, "exec"), copy.__dict__)
+    return copy
+
+
+def test_blocks_of_a_cluster_lose_no_link(spark, folder):
+    small = with_bounds(near_dedup, docs=("BLOCK_DOCS, BLOCK_SHINGLES = 2048, 1_000_000", "BLOCK_DOCS, BLOCK_SHINGLES = 7, 2_000"))
     r = random.Random(6)
     base = [f"w{k}" for k in range(200)]
-    docs = {}
+    made = {}
     for k in range(40):
         words = list(base)
         words[r.randrange(200)] = f"x{k}"
-        docs[k] = " ".join(words)
-    assert {x["class_id"] for x in near_dedup.near_classes(frame(spark, list(docs.items()))).collect()} == {0}
+        made[k] = " ".join(words)
+    drift = list(base)  # a chain: neighbours are near, the ends are not; and a second chain that meets it nowhere
+    for k in range(40):
+        drift[(7 * k) % 200] = f"y{k}"
+        made[100 + k] = " ".join(drift)
+        made[200 + k] = " ".join(f"z{w}" for w in drift)
+    for docs in (made, texts(folder)):
+        got = {x["doc_id"]: x["class_id"] for x in small.near_classes(frame(spark, list(docs.items()))).collect()}
+        assert got == classes_by_force(docs)
 
 
 def test_signatures_are_unbiased():
@@ -305,6 +352,38 @@ def test_pii_rows(spark, odd, folder):
     assert out.columns == odd.columns and out.count() == odd.count()
 
 
+def test_urls_of_many_rules(spark, folder):
+    """Rules judged a few at a time, against trying each rule on each URL."""
+    r = random.Random(7)
+    hosts, paths = ["com", "net", "example.com", "a.example.com", "x.net", "b.x.net"], ["", "/", "/e", "/en/", "/en/x", "/fr/", "/en/x/y"]
+    rules = sorted({(r.choice(("allow", "block")), h, p) for h in hosts for p in paths for _ in range(2)}, key=lambda x: r.random())
+    rows = [(k, f"{r.choice(('http', 'HTTPS'))}://{h}{p}{r.choice(('', '?q=/en/', '#a', '/z'))}") for k, (h, p) in enumerate((h, p) for h in [*hosts, "Q.b.X.net", "ample.com", "", "co"] for p in paths)] + [(900, None), (901, "no"), (None, "http://x.net/en/" + "a/" * 200_000), (902, "http://x.net/en/"), (902, "http://x.net/en/")]
+
+    def by_force(url):
+        host, path = url_filters.host_and_path(url)
+        fits = [x for x in rules if (host == x[1] or host.endswith("." + x[1])) and path.startswith(x[2])]
+        best = max(fits, key=lambda x: (len(x[1]) + len(x[2]), len(x[1]), x[0] == "block"), default=None)
+        return (best[1] + best[2], best[0]) if best else (None, "allow")
+
+    pages = spark.createDataFrame(rows, "page_id long, url string").withColumn("host", F.lit(1))
+    for most in (1000, 9):
+        got = Counter((x["page_id"], x["rule"], x["verdict"]) for x in url_filters.filter_urls(pages, rules, most=most).collect())
+        assert got == Counter((k, *by_force(u)) for k, u in rows)
+    assert url_filters.filter_urls(pages.limit(0)).isEmpty() and {x["verdict"] for x in url_filters.filter_urls(pages, []).collect()} == {"allow"}
+
+
+def test_shared_folder_is_never_local_on_a_cluster(spark):
+    from types import SimpleNamespace as Fake
+
+    conf = Fake(get=lambda *a: None)
+    fake = lambda master, conf=conf: Fake(conf=conf, sparkContext=Fake(master=master, getConf=lambda: conf))
+    assert shared_folder(fake("local[4]")).startswith("file:///tmp/")
+    for master in ("yarn", "spark://a:7077", "local-cluster[3,2,1000]"):
+        with pytest.raises(ValueError):
+            shared_folder(fake(master))
+    assert shared_folder(fake("yarn", Fake(get=lambda *a: "hdfs://a/b"))).startswith("hdfs://a/b/")
+
+
 def test_urls(spark, folder):
     check(spark, folder, "op8_url_filters", catalog.QUERIES, catalog.ORACLES)
     rows = [(1, "http://WWW.Example.COM/en/x?q"), (2, "https://a.example.com/en/"), (3, "http://x.net/es/1"), (4, "http://x.net/de/1"), (5, None), (6, "no scheme.com/"), (7, "http://com"), (None, "http://b.com/")]
@@ -329,7 +408,10 @@ def test_decontamination(spark, folder):
     extra = [(top + 1, "before " * 30 + edited + " after" * 30), (None, items[4]), (top + 2, None)]
     df = frame(spark, list(docs.items()) + extra)
     model = decontamination.read_items(spark.read.parquet(f"{folder}/benchmark.parquet"), df)
+    parts = decontamination.read_items(spark.read.parquet(f"{folder}/benchmark.parquet"), df, most=1000)
     got = {(x["doc_id"], x["item_id"]) for x in decontamination.contaminated(df, model).collect()}
+    assert len(model) == 1 < len(parts) and Counter(decontamination.contaminated(df, parts).collect()) == Counter(decontamination.contaminated(df, model).collect())
+    assert decontamination.drop_contaminated(df, parts).count() == decontamination.drop_contaminated(df, model).count()
     assert {(i, k) for i, t in docs.items() for k, b in items.items() if b in t} | {(top + 1, 3), (None, 4)} <= got
     wrong = {(i, k) for i, k in got if i in docs and not set(decontamination.words_of(items[k])[:8]) & set(decontamination.words_of(docs[i]))}
     assert not wrong and decontamination.drop_contaminated(df, model).count() == df.count() - len({i for i, _ in got})
