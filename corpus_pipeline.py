@@ -3,6 +3,13 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; between stages
 the rows are written as Parquet and read again. All stages but the last return
 the columns of documents; the last returns the codec's digests of what is left.
+
+A null or empty text fails the quality rules and goes in the first stage. A row
+with a null doc_id is judged like any other, but is a near copy of nothing. Rows
+that repeat a doc_id become one in the second stage, where of equal classes the
+smallest doc_id stays. Texts of any length go through whole. No documents, no
+rows; no labels or no benchmark: quality by the prior weights, nothing to
+decontaminate. Further columns of documents are carried along to the last stage.
 """
 
 from __future__ import annotations
