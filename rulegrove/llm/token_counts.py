@@ -4,11 +4,11 @@
    within tasks first, then by one exchange.
 2. Pieces of each are counted once, by merging; the table is written to the
    shared folder.
-3. Each document's pre-token frequencies meet the table. The `hot` most frequent
-   pre-tokens (of HOT_CHARS characters at most, so the size of that part is
-   bounded whatever the input) are joined inside the task that counts the
-   frequencies; all others go to a shuffled join as (row, pre-token, frequency).
-   A pre-token of that kind is rarer than `hot` others, so none is a hot key.
+3. Each document's pre-token frequencies meet the table. Pre-tokens that are at
+   least HOT_SHARE of all, and HOT_CHARS characters long at most, are joined
+   inside the task that counts the frequencies; there can be 1 / HOT_SHARE of them
+   at most, whatever the input. All others go to a shuffled join as (row,
+   pre-token, frequency); each is too rare to be a hot key there.
 4. Pieces times frequencies are summed by row.
 
 No ids of any document are made at any time.
@@ -32,8 +32,8 @@ from pyspark.sql import functions as F
 from .base import blocks, documents, keyed_texts, saved
 from .bytelevel import byte_bpe
 
-#: Pre-tokens joined inside tasks, and the longest of them: at most 64 MB of characters.
-HOT, HOT_CHARS = 1_000_000, 64
+#: The share of all pre-tokens from which on one is joined inside tasks, and the longest of them: two million of 32 characters at most.
+HOT_SHARE, HOT_CHARS = 1 / 2_000_000, 32
 #: Distinct pre-tokens that a task counts before it hands its counts on.
 HELD = 1_000_000
 TABLE = "token string, n long, pieces int"
@@ -105,12 +105,13 @@ def partial_counts(docs: DataFrame, path: str, hot: dict[str, int]) -> DataFrame
     return keyed_texts(docs).mapInArrow(run, PARTIAL)
 
 
-def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 1024, hot: int = HOT) -> DataFrame:
+def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 1024, hot_share: float = HOT_SHARE) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit for every whole text."""
     table = saved(piece_table(docs, tokenizer_path))
-    first = table.where(F.length("token") <= HOT_CHARS).orderBy(F.desc("n"), "token").limit(hot).select("token", "pieces").toArrow()
+    least = (table.agg(F.sum("n")).first()[0] or 0) * hot_share
+    hot = table.where((F.length("token") <= HOT_CHARS) & (F.col("n") >= least)).select("token", "pieces").toArrow()
     # partial rows are written, so a row keeps its number whatever is computed again
-    partial = saved(partial_counts(docs, tokenizer_path, dict(zip(*(c.to_pylist() for c in first.columns)))))
+    partial = saved(partial_counts(docs, tokenizer_path, dict(zip(*(c.to_pylist() for c in hot.columns)))))
     rare = partial.where("size(rare) > 0").select("row", F.explode("rare").alias("f")).select("row", "f.token", "f.n")
     sums = rare.hint("merge").join(table.select("token", "pieces"), "token").groupBy("row").agg(F.sum(F.col("n") * F.col("pieces")).alias("n_rare"))
     whole = partial.where("size(rare) = 0").select("doc_id", "n_bytes", F.col("n_hot").alias("n_tokens"))
