@@ -54,7 +54,7 @@ def shared_sample(touch: DataFrame, n: int, seed: str, most_rounds: int = 50) ->
             for r in c["rules"]:
                 need[r] = max(0, need[r] - wanted)
     chosen = touch.sparkSession.createDataFrame(take, "cell string, take int")
-    return cells.join(F.broadcast(chosen), "cell").where("rn <= take").select("item_id", "cell", "rules")
+    return cells.join(chosen, "cell").where("rn <= take").select("item_id", "cell", "rules")
 
 
 def poststratified(touch: DataFrame, sample: DataFrame) -> DataFrame:

@@ -7,24 +7,29 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rulegrove.operators.rules import small
+
+
+#: Words before a phrase that a context pattern sees.
+CONTEXT = 8
+
 
 def approximate_dictionary(items: DataFrame, dictionary: DataFrame, n_words: int, most_edits: int, before: str) -> DataFrame:
     """(item_id, value, surface, start): phrases of n words within an edit distance of a dictionary entry, after a context pattern.
 
-    Candidates meet entries by length and are compared then; the dictionary (value) is small and travels.
+    The context pattern sees the CONTEXT words before the phrase. Candidates meet entries by length and are compared then.
     """
-    w = F.col("tokens")
-    starts = items.select("item_id", "tokens", F.explode(F.sequence(F.lit(0), F.greatest(F.size(w) - n_words, F.lit(0)))).alias("start"))
-    spans = starts.select("item_id", "start", F.array_join(F.slice("tokens", F.col("start") + 1, n_words), " ").alias("surface"), F.array_join(F.slice("tokens", 1, "start"), " ").alias("left"))
+    span = lambda at: F.struct(at.alias("start"), F.array_join(F.slice("tokens", at + 1, n_words), " ").alias("surface"), F.array_join(F.slice("tokens", F.greatest(at - CONTEXT, F.lit(0)) + 1, F.least(at, F.lit(CONTEXT))), " ").alias("left"))
+    spans = items.select("item_id", F.explode(F.transform(F.sequence(F.lit(0), F.greatest(F.size("tokens") - n_words, F.lit(0))), span)).alias("x")).select("item_id", "x.*")
     spans = spans.where(F.col("left").rlike(before)).withColumn("length", F.explode(F.sequence(F.length("surface") - most_edits, F.length("surface") + most_edits)))
     entries = dictionary.select("value", F.length("value").alias("length"))
-    hits = spans.join(F.broadcast(entries), "length").where(F.levenshtein("surface", "value") <= most_edits)
+    hits = spans.join(small(entries), "length").where(F.levenshtein("surface", "value") <= most_edits)
     return hits.select("item_id", "value", "surface", "start")
 
 
 def normalize(values: DataFrame, column: str, variants: DataFrame) -> DataFrame:
     """The column with variants (variant, canonical) replaced; unknown values stay."""
-    return values.join(F.broadcast(variants), values[column] == variants["variant"], "left").withColumn(column, F.coalesce("canonical", column)).drop("variant", "canonical")
+    return values.join(small(variants), values[column] == variants["variant"], "left").withColumn(column, F.coalesce("canonical", column)).drop("variant", "canonical")
 
 
 def extract_fields(docs: DataFrame, patterns: Sequence[tuple[str, str]]) -> DataFrame:
@@ -41,10 +46,10 @@ def extract_fields(docs: DataFrame, patterns: Sequence[tuple[str, str]]) -> Data
 
 def mentions(docs: DataFrame, dictionary: DataFrame, most_words: int) -> DataFrame:
     """(item_id, start, n, surface, entity): phrases of a document's tokens that a dictionary (surface, entity) has."""
-    sizes = docs.select("item_id", "tokens", F.explode(F.array(*map(F.lit, range(1, most_words + 1)))).alias("n")).where(F.size("tokens") >= F.col("n"))
-    spans = sizes.select("item_id", "n", "tokens", F.explode(F.sequence(F.lit(0), F.size("tokens") - F.col("n"))).alias("start"))
-    phrases = spans.select("item_id", "start", "n", F.array_join(F.slice("tokens", F.col("start") + 1, F.col("n")), " ").alias("surface"))
-    return phrases.join(F.broadcast(dictionary), "surface").select("item_id", "start", "n", "surface", "entity")
+    # phrases are made inside the row, so no row carries the tokens beside each of its phrases
+    spans = lambda n: F.when(F.size("tokens") >= n, F.transform(F.sequence(F.lit(0), F.size("tokens") - n), lambda at: F.struct(at.alias("start"), F.lit(n).alias("n"), F.array_join(F.slice("tokens", at + 1, n), " ").alias("surface")))).otherwise(F.array())
+    phrases = docs.select("item_id", F.explode(F.concat(*map(spans, range(1, most_words + 1)))).alias("x")).select("item_id", "x.*")
+    return phrases.join(small(dictionary), "surface").select("item_id", "start", "n", "surface", "entity")
 
 
 def drop_contained(found: DataFrame) -> DataFrame:
@@ -66,7 +71,7 @@ def drop_straddling(found: DataFrame, docs: DataFrame) -> DataFrame:
 
 def editorial(found: DataFrame, edits: DataFrame) -> DataFrame:
     """Mentions after edits (surface, new_entity, banned): some get another entity, some go."""
-    return found.join(F.broadcast(edits), "surface", "left").where("banned is null or not banned").withColumn("entity", F.coalesce("new_entity", "entity")).select(*found.columns)
+    return found.join(small(edits), "surface", "left").where("banned is null or not banned").withColumn("entity", F.coalesce("new_entity", "entity")).select(*found.columns)
 
 
 # ---- knowledge base ----

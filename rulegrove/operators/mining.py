@@ -29,13 +29,13 @@ def mine(labelled: DataFrame, label: str = "type", support: float = 0.001, most:
     titles = labelled.select("item_id", F.col(label).alias("type"), "tokens")
     sizes = titles.groupBy("type").agg(F.count("*").alias("size"))
     floor = F.col("n") >= F.col("size") * support
-    count = lambda rows: rows.groupBy("type", "seq").agg(F.count("*").alias("n")).join(F.broadcast(sizes), "type").where(floor)
+    count = lambda rows: rows.groupBy("type", "seq").agg(F.count("*").alias("n")).join(sizes, "type").where(floor)
     rows = titles.select("item_id", "type", F.posexplode("tokens").alias("at", "token")).groupBy("item_id", "type", "token").agg(F.min("at").alias("end"))
     rows = rows.select("item_id", "type", F.array("token").alias("seq"), "end")
     frequent = count(rows)
     out = frequent
     single = frequent.select("type", F.get("seq", F.lit(0)).alias("token"))
-    words = titles.select("item_id", "type", F.posexplode("tokens").alias("at", "token")).join(F.broadcast(single), ["type", "token"], "left_semi")
+    words = titles.select("item_id", "type", F.posexplode("tokens").alias("at", "token")).join(single, ["type", "token"], "left_semi")
     for _ in range(most - 1):
         rows = rows.join(frequent.select("type", "seq"), ["type", "seq"], "left_semi")
         grown = rows.join(words.select("item_id", "at", "token"), "item_id").where("at > end")
@@ -54,7 +54,7 @@ def mine_by_enumeration(labelled: DataFrame, label: str = "type", support: float
     titles = labelled.select(F.col(label).alias("type"), "tokens")
     sizes = titles.groupBy("type").agg(F.count("*").alias("size"))
     rows = titles.select("type", F.explode(sub_sequences(F.col("tokens"), least, most)).alias("seq")).groupBy("type", "seq").agg(F.count("*").alias("n"))
-    return rows.join(F.broadcast(sizes), "type").where(F.col("n") >= F.col("size") * support).select("type", "seq", "n", F.round(F.col("n") / F.col("size"), 9).alias("support"))
+    return rows.join(sizes, "type").where(F.col("n") >= F.col("size") * support).select("type", "seq", "n", F.round(F.col("n") / F.col("size"), 9).alias("support"))
 
 
 def mine_prefixspan(labelled: DataFrame, type_: str, label: str = "type", support: float = 0.001, most: int = 4) -> DataFrame:
@@ -86,7 +86,7 @@ def confidence(rules: DataFrame, weights: Sequence[float] = (0.3, 0.2, 0.5), sca
     top = rules.groupBy("type").agg(F.max("support").alias("top"))
     value = F.col("support") / F.col("top") if scale == "max" else F.col("support")
     conf = weights[0] * whole + weights[1] * share + weights[2] * value
-    return rules.join(F.broadcast(top), "type").withColumn("conf", F.round(conf + extra if extra is not None else conf, 9)).drop("top")
+    return rules.join(top, "type").withColumn("conf", F.round(conf + extra if extra is not None else conf, 9)).drop("top")
 
 
 def coverage(rules: DataFrame, titles: DataFrame, label: str = "type") -> DataFrame:

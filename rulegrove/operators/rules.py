@@ -13,9 +13,9 @@ from rulegrove.functions.text import any_of, contains_in_order
 MOST_BROADCAST_ROWS = 500_000
 
 
-def small(df: DataFrame, rows: int) -> DataFrame:
-    """A broadcast hint if the stated number of rows is within the bound."""
-    return F.broadcast(df) if rows <= MOST_BROADCAST_ROWS else df
+def small(df: DataFrame, most: int = MOST_BROADCAST_ROWS) -> DataFrame:
+    """A broadcast hint if the rows, counted up to the bound, are within it; beyond it the join shuffles."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
 def regex_touches(items: DataFrame, rules: Sequence[tuple[str, str, str]]) -> DataFrame:
@@ -57,10 +57,10 @@ def udf_touches(items: DataFrame, rule_id: str, test: Callable[[str], bool], typ
     return items.where(holds("title")).select("item_id", F.lit(rule_id).alias("rule_id"), F.lit(type_).alias("type"))
 
 
-def limit_by_value(predictions: DataFrame, items: DataFrame, limits: DataFrame, rows: int) -> DataFrame:
+def limit_by_value(predictions: DataFrame, items: DataFrame, limits: DataFrame) -> DataFrame:
     """Predictions that no limit (key, value, types) on an attribute of the item forbids."""
     values = items.select("item_id", F.explode("attrs").alias("key", "value"))
-    allowed = values.join(small(limits, rows), ["key", "value"]).groupBy("item_id").agg(F.collect_list("types").alias("limits"))
+    allowed = values.join(small(limits), ["key", "value"]).groupBy("item_id").agg(F.collect_list("types").alias("limits"))
     return predictions.join(allowed, "item_id", "left").where(F.coalesce(F.forall("limits", lambda x: F.array_contains(x, F.col("type"))), F.lit(True))).select(*predictions.columns)
 
 
@@ -70,16 +70,16 @@ def without_types(predictions: DataFrame, killed: Sequence[str]) -> tuple[DataFr
     return predictions.where(~bad), predictions.where(bad).select("item_id").distinct()
 
 
-def limit_by_mention(items: DataFrame, knowledge: DataFrame, rows: int) -> DataFrame:
+def limit_by_mention(items: DataFrame, knowledge: DataFrame) -> DataFrame:
     """(item_id, types) that all mentions of known words in a title allow together; knowledge is (word, types)."""
     words = items.select("item_id", F.explode(F.array_distinct("tokens")).alias("word"))
-    lists = words.join(small(knowledge, rows), "word").groupBy("item_id").agg(F.collect_list("types").alias("lists"))
+    lists = words.join(small(knowledge), "word").groupBy("item_id").agg(F.collect_list("types").alias("lists"))
     return lists.select("item_id", F.sort_array(F.aggregate(F.slice("lists", 2, F.size("lists")), F.get("lists", 0), lambda a, b: F.array_intersect(a, b))).alias("types"))
 
 
-def weigh(predictions: DataFrame, factors: DataFrame, rows: int) -> DataFrame:
+def weigh(predictions: DataFrame, factors: DataFrame) -> DataFrame:
     """Weights of predictions times the factors of vote rules (classifier, type, factor)."""
-    return predictions.join(small(factors, rows), ["classifier", "type"], "left").withColumn("weight", F.col("weight") * F.coalesce("factor", F.lit(1.0))).select(*predictions.columns)
+    return predictions.join(small(factors), ["classifier", "type"], "left").withColumn("weight", F.col("weight") * F.coalesce("factor", F.lit(1.0))).select(*predictions.columns)
 
 
 def white_then_black(white: DataFrame, black: DataFrame) -> DataFrame:

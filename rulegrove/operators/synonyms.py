@@ -12,11 +12,14 @@ from __future__ import annotations
 import re
 from collections.abc import Callable, Sequence
 from dataclasses import dataclass
+from functools import reduce
+from itertools import product
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from rulegrove.operators.language import DialectError, expansions, parse_pattern, to_text
+from rulegrove.operators.rules import small
 
 PREFIX, SUFFIX = "p", "s"
 
@@ -30,7 +33,7 @@ class Task:
 
     @classmethod
     def from_pattern(cls, text: str, type_: str = "") -> Task:
-        """From a rule such as `(motor | engine | \\syn) oils?`: exactly one slot, in one group of alternatives."""
+        """From a rule such as `(small | red | \\syn) rings?`: exactly one slot, in one group of alternatives."""
         if text.count("\\syn") != 1:
             raise DialectError(f"{text!r} must mark one disjunction")
         node = parse_pattern(text.strip())
@@ -62,69 +65,126 @@ def _full(word: Column, pattern: str) -> Column:
 
 
 def extract_matches(items: DataFrame, task: Task, k: int = 3, window: int = 5, strict_space: bool = True) -> DataFrame:
-    """(match_id, item_id, gap, cand, prefix, suffix, is_golden) of every place and gap size. Map-only: no shuffle."""
+    """(match_id, item_id, gap, cand, prefix, suffix, is_golden) of every place and gap size. Map-only, and made inside the row: a long text is not repeated for its places."""
     n_left, n_right = len(task.left), len(task.right)
-    gaps = items.select("item_id", "title", "tokens", F.explode(F.array(*map(F.lit, range(1, k + 1)))).alias("gap"))
-    last = F.size("tokens") - F.col("gap") - n_right
-    places = gaps.where(last >= n_left).select("*", F.explode(F.sequence(F.lit(n_left), last)).alias("at"))
-    fits = F.lit(True)
-    for j, p in enumerate(task.left):
-        fits &= _full(F.get("tokens", F.col("at") - n_left + j), p)
-    for j, p in enumerate(task.right):
-        fits &= _full(F.get("tokens", F.col("at") + F.col("gap") + j), p)
-    m = places.where(fits).withColumn("cand", F.array_join(F.slice("tokens", F.col("at") + 1, F.col("gap")), " "))
+    rows = items.select("item_id", "tokens", F.regexp_replace("title", r"\s+", " ").alias("line")) if strict_space else items.select("item_id", "tokens")
+
+    def fits(at: Column, gap: int) -> Column:
+        out = F.lit(True)
+        for j, p in enumerate(task.left):
+            out &= _full(F.get("tokens", at - n_left + j), p)
+        for j, p in enumerate(task.right):
+            out &= _full(F.get("tokens", at + gap + j), p)
+        return out
+
+    def match(at: Column, gap: int) -> Column:
+        # the fixed words belong to the match, so contexts lie outside of them
+        after, before = at + gap + n_right, at - n_left
+        return F.struct(
+            F.lit(gap).alias("gap"), at.alias("at"), F.array_join(F.slice("tokens", at + 1, gap), " ").alias("cand"), F.array_join(F.slice("tokens", at + 1, gap + n_right), " ").alias("whole"),
+            F.slice("tokens", F.greatest(before - window, F.lit(0)) + 1, F.least(before, F.lit(window))).alias("prefix"), F.slice("tokens", after + 1, window).alias("suffix"),
+        )
+
+    def places(gap: int) -> Column:
+        last = F.size("tokens") - gap - n_right
+        return F.when(last >= n_left, F.transform(F.filter(F.sequence(F.lit(n_left), last), lambda at: fits(at, gap)), lambda at: match(at, gap))).otherwise(F.array())
+
+    m = rows.select("*", F.explode(F.concat(*map(places, range(1, k + 1)))).alias("x")).select(*[c for c in rows.columns if c != "tokens"], "x.*")
     if strict_space:
-        whole = F.array_join(F.slice("tokens", F.col("at") + 1, F.col("gap") + n_right), " ")
-        m = m.where(F.contains(F.regexp_replace("title", r"\s+", " "), whole))
+        m = m.where(F.contains("line", F.col("whole")))
     golden = F.lit(False)
     for g in task.golden:
         golden |= _full(F.col("cand"), g)
-    # the fixed words belong to the match, so contexts lie outside of them
-    after, before = F.col("at") + F.col("gap") + n_right, F.col("at") - n_left
-    return m.select(
-        F.concat_ws(":", "item_id", "gap", "at").alias("match_id"), "item_id", "gap", "cand",
-        F.slice("tokens", F.greatest(before - window, F.lit(0)) + 1, F.least(before, F.lit(window))).alias("prefix"),
-        F.slice("tokens", after + 1, window).alias("suffix"), golden.alias("is_golden"),
-    )
+    return m.select(F.concat_ws(":", "item_id", "gap", "at").alias("match_id"), "item_id", "gap", "cand", "prefix", "suffix", golden.alias("is_golden"))
 
 
-def tfidf(matches: DataFrame, idf: bool = True) -> DataFrame:
+def matches_of(items: DataFrame, tasks: dict[str, Task], k: int = 3, window: int = 5) -> DataFrame:
+    """Matches of several tasks with a column `task`; match ids are told apart by it.
+
+    Tasks with as many fixed words on each side, all of finitely many forms, share one plan: every phrase is
+    made once and meets the tasks by the words beside it. The others run one by one.
+    """
+    shapes: dict[tuple[int, int], dict[str, Task]] = {}
+    out = []
+    for name, t in tasks.items():
+        if t.left + t.right and all(expansions(parse_pattern(p)) for p in (*t.left, *t.right, *t.golden)):
+            shapes.setdefault((len(t.left), len(t.right)), {})[name] = t
+        else:
+            out.append(extract_matches(items, t, k, window).withColumn("task", F.lit(name)))
+    out += [_met(items, group, *shape, k, window) for shape, group in shapes.items()]
+    columns = ("task", F.concat_ws(":", "task", "match_id").alias("match_id"), "item_id", "gap", "cand", "prefix", "suffix", "is_golden")
+    return reduce(DataFrame.union, [m.select(*columns) for m in out])
+
+
+def _met(items: DataFrame, tasks: dict[str, Task], n_left: int, n_right: int, k: int, window: int) -> DataFrame:
+    spark = items.sparkSession
+    forms = lambda words: [list(c) for c in product(*(expansions(parse_pattern(w)) for w in words))]
+    beside_ = spark.createDataFrame([(name, a, b) for name, t in tasks.items() for a in forms(t.left) for b in forms(t.right)], "task string, left array<string>, right array<string>")
+    golden = spark.createDataFrame([(name, g, True) for name, t in tasks.items() for p in t.golden for g in sorted(set(expansions(parse_pattern(p))))], "task string, cand string, is_golden boolean").distinct()
+
+    def place(at: Column, gap: int) -> Column:
+        after, before = at + gap + n_right, at - n_left
+        return F.struct(
+            F.lit(gap).alias("gap"), at.alias("at"), F.array_join(F.slice("tokens", at + 1, gap), " ").alias("cand"), F.array_join(F.slice("tokens", at + 1, gap + n_right), " ").alias("whole"),
+            F.slice("tokens", before + 1, n_left).alias("left"), F.slice("tokens", at + gap + 1, n_right).alias("right"),
+            F.slice("tokens", F.greatest(before - window, F.lit(0)) + 1, F.least(before, F.lit(window))).alias("prefix"), F.slice("tokens", after + 1, window).alias("suffix"),
+        )
+
+    def places(gap: int) -> Column:
+        last = F.size("tokens") - gap - n_right
+        return F.when(last >= n_left, F.transform(F.sequence(F.lit(n_left), last), lambda at: place(at, gap))).otherwise(F.array())
+
+    rows = items.select("item_id", "tokens", F.regexp_replace("title", r"\s+", " ").alias("line"))
+    m = rows.select("item_id", "line", F.explode(F.concat(*map(places, range(1, k + 1)))).alias("x")).select("item_id", "line", "x.*").join(small(beside_), ["left", "right"]).where(F.contains("line", F.col("whole")))
+    return m.join(small(golden), ["task", "cand"], "left").select("task", F.concat_ws(":", "item_id", "gap", "at").alias("match_id"), "item_id", "gap", "cand", "prefix", "suffix", F.coalesce("is_golden", F.lit(False)).alias("is_golden"))
+
+
+#: The columns that tell tasks apart where rows of several tasks are worked on together.
+TASKS = ("task",)
+
+
+def tfidf(matches: DataFrame, idf: bool = True, by: Sequence[str] = ()) -> DataFrame:
     """(match_id, cand, is_golden, side, token, w): frequency in the context times log(matches / matches that have the token on that side)."""
     sides = F.array(F.struct(F.lit(PREFIX).alias("side"), F.col("prefix").alias("words")), F.struct(F.lit(SUFFIX).alias("side"), F.col("suffix").alias("words")))
-    long = matches.select("match_id", "cand", "is_golden", F.explode(sides).alias("c")).select("match_id", "cand", "is_golden", "c.side", F.explode("c.words").alias("token"))
-    tf = long.groupBy("match_id", "cand", "is_golden", "side", "token").agg(F.count("*").alias("tf"))
+    own = (*by, "match_id", "cand", "is_golden")
+    long = matches.select(*own, F.explode(sides).alias("c")).select(*own, "c.side", F.explode("c.words").alias("token"))
+    tf = long.groupBy(*own, "side", "token").agg(F.count("*").alias("tf"))
     if not idf:
         return tf.withColumn("w", F.col("tf").cast("double")).drop("tf")
-    df = tf.groupBy("side", "token").agg(F.count("*").alias("df"))
-    total = matches.agg(F.count("*").alias("m"))
-    return tf.join(df, ["side", "token"]).crossJoin(F.broadcast(total)).select("match_id", "cand", "is_golden", "side", "token", (F.col("tf") * F.log(F.col("m") / F.col("df"))).alias("w"))
+    df = tf.groupBy(*by, "side", "token").agg(F.count("*").alias("df"))
+    return beside(tf.join(df, [*by, "side", "token"]), matches.groupBy(*by).agg(F.count("*").alias("m")), by).select(*own, "side", "token", (F.col("tf") * F.log(F.col("m") / F.col("df"))).alias("w"))
+
 
+def beside(rows: DataFrame, totals: DataFrame, by: Sequence[str]) -> DataFrame:
+    """Rows with the one row of totals, or that of their task."""
+    return rows.join(totals, list(by)) if by else rows.crossJoin(F.broadcast(totals))
 
-def unit_vectors(weights: DataFrame) -> DataFrame:
+
+def unit_vectors(weights: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """Each match's vector on each side at length 1; a zero vector stays zero."""
     norms = weights.groupBy("match_id", "side").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    return weights.join(norms, ["match_id", "side"]).select("match_id", "cand", "is_golden", "side", "token", F.when(F.col("norm") > 0, F.col("w") / F.col("norm")).otherwise(0.0).alias("w"))
+    return weights.join(norms, ["match_id", "side"]).select(*by, "match_id", "cand", "is_golden", "side", "token", F.when(F.col("norm") > 0, F.col("w") / F.col("norm")).otherwise(0.0).alias("w"))
 
 
-def mean_vectors(units: DataFrame, matches: DataFrame) -> DataFrame:
+def mean_vectors(units: DataFrame, matches: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """(cand, side, token, w) over all matches of each candidate."""
-    n = matches.where("not is_golden").groupBy("cand").agg(F.count("*").alias("n"))
-    return units.where("not is_golden").groupBy("cand", "side", "token").agg(F.sum("w").alias("s")).join(n, "cand").select("cand", "side", "token", (F.col("s") / F.col("n")).alias("w"))
+    n = matches.where("not is_golden").groupBy(*by, "cand").agg(F.count("*").alias("n"))
+    return units.where("not is_golden").groupBy(*by, "cand", "side", "token").agg(F.sum("w").alias("s")).join(n, [*by, "cand"]).select(*by, "cand", "side", "token", (F.col("s") / F.col("n")).alias("w"))
 
 
-def golden_vector(units: DataFrame, matches: DataFrame) -> DataFrame:
+def golden_vector(units: DataFrame, matches: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     """(side, token, w): the mean over all golden matches together."""
-    n = matches.where("is_golden").agg(F.count("*").alias("n"))
-    return units.where("is_golden").groupBy("side", "token").agg(F.sum("w").alias("s")).crossJoin(F.broadcast(n)).select("side", "token", (F.col("s") / F.col("n")).alias("w"))
+    n = matches.where("is_golden").groupBy(*by).agg(F.count("*").alias("n"))
+    return beside(units.where("is_golden").groupBy(*by, "side", "token").agg(F.sum("w").alias("s")), n, by).select(*by, "side", "token", (F.col("s") / F.col("n")).alias("w"))
 
 
-def score(means: DataFrame, golden: DataFrame, wp: float = 0.5, ws: float = 0.5) -> DataFrame:
+def score(means: DataFrame, golden: DataFrame, wp: float = 0.5, ws: float = 0.5, by: Sequence[str] = ()) -> DataFrame:
     """(cand, prefix_sim, suffix_sim, score): cosine with the golden vector on each side, blended; 0 where a norm is 0."""
-    dots = means.join(golden.withColumnRenamed("w", "g"), ["side", "token"], "left").groupBy("cand", "side").agg(F.sum(F.col("w") * F.coalesce("g", F.lit(0.0))).alias("dot"), F.sum(F.col("w") * F.col("w")).alias("own"))
-    norms = golden.groupBy("side").agg(F.sum(F.col("w") * F.col("w")).alias("gold"))
-    sims = dots.join(F.broadcast(norms), "side", "left").select("cand", "side", F.when((F.col("own") > 0) & (F.col("gold") > 0), F.col("dot") / F.sqrt(F.col("own") * F.col("gold"))).otherwise(0.0).alias("sim"))
-    both = sims.groupBy("cand").agg(*[F.coalesce(F.max(F.when(F.col("side") == x, F.col("sim"))), F.lit(0.0)).alias(n) for x, n in ((PREFIX, "prefix_sim"), (SUFFIX, "suffix_sim"))])
-    return both.select("cand", F.round("prefix_sim", 6).alias("prefix_sim"), F.round("suffix_sim", 6).alias("suffix_sim"), F.round(wp * F.col("prefix_sim") + ws * F.col("suffix_sim"), 6).alias("score"))
+    dots = means.join(golden.withColumnRenamed("w", "g"), [*by, "side", "token"], "left").groupBy(*by, "cand", "side").agg(F.sum(F.col("w") * F.coalesce("g", F.lit(0.0))).alias("dot"), F.sum(F.col("w") * F.col("w")).alias("own"))
+    norms = golden.groupBy(*by, "side").agg(F.sum(F.col("w") * F.col("w")).alias("gold"))
+    sims = dots.join(norms, [*by, "side"], "left").select(*by, "cand", "side", F.when((F.col("own") > 0) & (F.col("gold") > 0), F.col("dot") / F.sqrt(F.col("own") * F.col("gold"))).otherwise(0.0).alias("sim"))
+    both = sims.groupBy(*by, "cand").agg(*[F.coalesce(F.max(F.when(F.col("side") == x, F.col("sim"))), F.lit(0.0)).alias(n) for x, n in ((PREFIX, "prefix_sim"), (SUFFIX, "suffix_sim"))])
+    return both.select(*by, "cand", F.round("prefix_sim", 6).alias("prefix_sim"), F.round("suffix_sim", 6).alias("suffix_sim"), F.round(wp * F.col("prefix_sim") + ws * F.col("suffix_sim"), 6).alias("score"))
 
 
 def rocchio(golden: DataFrame, means: DataFrame, right: Sequence[str], wrong: Sequence[str], alpha: float = 1.0, beta: float = 0.75, gamma: float = 0.15, clip: bool = False) -> DataFrame:
@@ -137,6 +197,14 @@ def rocchio(golden: DataFrame, means: DataFrame, right: Sequence[str], wrong: Se
     return out.groupBy("side", "token").agg((F.greatest(w, F.lit(0.0)) if clip else w).alias("w"))
 
 
+def rocchio_by_task(golden: DataFrame, means: DataFrame, feedback: DataFrame, alpha: float = 1.0, beta: float = 0.75, gamma: float = 0.15) -> DataFrame:
+    """The same for several tasks; feedback is (task, cand, right), a page of candidates for each."""
+    sizes = feedback.groupBy("task", "right").agg(F.count("*").alias("n"))
+    factor = F.when(F.col("right"), beta / F.col("n")).otherwise(-gamma / F.col("n"))
+    moves = means.join(F.broadcast(feedback.join(sizes, ["task", "right"])), ["task", "cand"]).select("task", "side", "token", (factor * F.col("w")).alias("w"))
+    return golden.select("task", "side", "token", (alpha * F.col("w")).alias("w")).union(moves).groupBy("task", "side", "token").agg(F.sum("w").alias("w"))
+
+
 def top_candidates(scores: DataFrame, k: int = 10, exclude: Sequence[str] = ()) -> DataFrame:
     return scores.where(~F.col("cand").isin(list(exclude)) if exclude else F.lit(True)).orderBy(F.desc("score"), "cand").limit(k)
 
@@ -182,3 +250,42 @@ class Session:
     def close(self) -> None:
         self.means.unpersist()
         self.matches.unpersist()
+
+
+class Sessions:
+    """The loop for several tasks at once: one plan and one small collect (a page for each task) a round, however many tasks there are."""
+
+    def __init__(self, matches: DataFrame, tasks: dict[str, Task], analyst: Callable[[str, list[str]], Sequence[str]], page: int = 10, feedback: bool = True):
+        self.tasks, self.analyst, self.page, self.feedback = tasks, analyst, page, feedback
+        self.matches = matches.persist()
+        units = unit_vectors(tfidf(self.matches, by=TASKS), TASKS)
+        self.means, self.golden = mean_vectors(units, self.matches, TASKS).persist(), golden_vector(units, self.matches, TASKS).persist()
+        self.found: dict[str, list[str]] = {t: [] for t in tasks}
+        self.seen: dict[str, list[str]] = {t: [] for t in tasks}
+        self.rounds = dict.fromkeys(tasks, 0)
+        self.spark = matches.sparkSession
+
+    def run(self, most_rounds: int = 3) -> dict[str, list[str]]:
+        w = Window.partitionBy("task").orderBy(F.desc("score"), "cand")
+        for _ in range(most_rounds):
+            seen = self.spark.createDataFrame([(t, c) for t, cs in self.seen.items() for c in cs], "task string, cand string")
+            pages = score(self.means, self.golden, by=TASKS).join(F.broadcast(seen), ["task", "cand"], "left_anti").withColumn("place", F.row_number().over(w)).where(F.col("place") <= self.page)
+            shown: dict[str, list[str]] = {}
+            for r in pages.orderBy("task", "place").select("task", "cand").collect():
+                shown.setdefault(r["task"], []).append(r["cand"])
+            rows = []
+            for t, page in shown.items():
+                right = {c for c in self.analyst(t, page)}
+                rows += [(t, c, c in right) for c in page]
+                self.found[t] += [c for c in page if c in right]
+                self.seen[t] += page
+                self.rounds[t] += 1
+            if not rows:
+                break
+            if self.feedback:
+                self.golden = rocchio_by_task(self.golden, self.means, self.spark.createDataFrame(rows, "task string, cand string, right boolean")).persist()
+        return self.found
+
+    def close(self) -> None:
+        for df in (self.means, self.golden, self.matches):
+            df.unpersist()

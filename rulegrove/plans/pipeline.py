@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from rulegrove.functions.text import md5_rank_key
-from rulegrove.operators.rules import regex_touches, white_then_black
+from rulegrove.operators.rules import regex_touches, small, white_then_black
 
 FLOOR = 0.92
 
@@ -41,7 +41,7 @@ def decline(votes: DataFrame, least: float, margin: float = 0.0) -> tuple[DataFr
 
 def final_filter(final: DataFrame, items: DataFrame, forbidden: DataFrame) -> DataFrame:
     """Results without forbidden (brand, type) pairs."""
-    return final.join(items.select("item_id", "brand"), "item_id").join(F.broadcast(forbidden), ["brand", "type"], "left_anti").select(*final.columns)
+    return final.join(items.select("item_id", "brand"), "item_id").join(small(forbidden), ["brand", "type"], "left_anti").select(*final.columns)
 
 
 def sample_results(results: DataFrame, n: int, seed: str) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from rulegrove.functions.text import contains_in_order, sub_sequences
 from rulegrove.operators import mining as M
 from rulegrove.operators import selection as S
+from rulegrove.operators.rules import small
 from rulegrove.registry import query
 from rulegrove.sources.tables import ITEMS_SQL, NOUNS, items, noisy_items
 
@@ -85,7 +86,7 @@ TIER_TOUCH = "tt as (select p.tier, i.item_id, i.type as truth, p.type from pick
 def tier_touches(s, d, tiered=tiered, rules=rules):
     chosen = S.selected_rules(tiered(s, d), rules(s, d)).select("rule_id", F.col("type").alias("given"), "tier", "seq", F.get("seq", F.lit(0)).alias("head"))
     probes = items(s, d).select("item_id", "type", "tokens", F.explode(F.array_distinct("tokens")).alias("head"))
-    return probes.join(F.broadcast(chosen), "head").where(contains_in_order(F.col("tokens"), F.col("seq"))).select("tier", "item_id", F.col("type").alias("truth"), F.col("given").alias("type"))
+    return probes.join(small(chosen), "head").where(contains_in_order(F.col("tokens"), F.col("seq"))).select("tier", "item_id", F.col("type").alias("truth"), F.col("given").alias("type"))
 
 
 def precision_by_tier(touches):

@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from rulegrove.operators.rules import weigh
+from rulegrove.operators.rules import small, weigh
+from rulegrove.operators.compare import both_ways
 from rulegrove.plans import learners as L
 from rulegrove.plans import pipeline as P
 from rulegrove.queries.rules import BLACK, MODULE_SQL, WHITE, module
@@ -51,7 +52,7 @@ query("learn_svm")(lambda s, d: L.svm(train(s, d), test(s, d)))
 query("learn_ensemble", f"{CHAIN}, m as (select brand, line, label, count(*) as n from train group by 1, 2, 3), best as (select brand, line, label as type from m qualify row_number() over (partition by brand, line order by n desc, label) = 1), e as (select item_id, type, 1.0::double as w from bayes union all select i.item_id, b.type, 0.5::double from noisy i join best b using (brand, line)), g as (select item_id, type, round(sum(w), 6) as score from e group by 1, 2) select item_id, type, score, margin from (select item_id, type, score, round(score - coalesce(lead(score) over w, 0), 6) as margin, row_number() over w as rn from g window w as (partition by item_id order by score desc, type)) where rn = 1")(
     lambda s, d: P.vote(P.predictions("bayes", bayes(s, d), 1.0).union(P.predictions("majority", L.majority_by(train(s, d), noisy_items(s, d), ["brand", "line"]), 0.5))))
 query("gate_keeper", f"with {ITEMS_SQL} select item_id, case when size > 45 then 'bulky' when title like '%cold plate%' then 'plate' end as gate_type from items")(lambda s, d: P.gate(items(s, d), [("size > 45", "bulky"), ("title like '%cold plate%'", "plate")]).select("item_id", "gate_type"))
-query("vote_rules", f"{CHAIN} select item_id, classifier, type, weight * case when classifier = 'bayes' and type = 'ring' then 0.5 else 1 end as weight from preds")(lambda s, d: weigh(preds(s, d), s.createDataFrame([("bayes", "ring", 0.5)], "classifier string, type string, factor double"), 1))
+query("vote_rules", f"{CHAIN} select item_id, classifier, type, weight * case when classifier = 'bayes' and type = 'ring' then 0.5 else 1 end as weight from preds")(lambda s, d: weigh(preds(s, d), s.createDataFrame([("bayes", "ring", 0.5)], "classifier string, type string, factor double")))
 query("vote_final", f"{CHAIN} select * from top")(votes)
 query("declined_items", f"{CHAIN} select * from top where score < 1.2")(lambda s, d: P.decline(votes(s, d), LEAST)[1])
 query("final_filter", f"{CHAIN} select * from final")(final)
@@ -67,7 +68,8 @@ query("precision_by_batch", f"{CHAIN}, b as (select item_id // 250 as batch, cou
 state = P.RuleState(tuple(WHITE), tuple(BLACK))
 flat = lambda df: df.withColumn("rule_ids", F.array_join("rule_ids", ","))
 query("scale_down", f"{CHAIN} select item_id, type, rule_ids from module where type not in ('ring') and rule_ids <> 'w1' and not (type = 'bolt')")(lambda s, d: flat(state.scale_down(rules=["w1"], types=["ring"]).run(items(s, d))))
-query("restore_equals", f"{CHAIN} select item_id, type, rule_ids from module where false")(lambda s, d: flat(state.run(items(s, d))).exceptAll(flat(state.scale_down(types=["ring"]).restore(0).run(items(s, d)))))
+query("restore_equals", f"{CHAIN} select 'restored' as compared, count(*) as n_left, count(*) as n_right, 0::bigint as only_left, 0::bigint as only_right from module union all select 'scaled down', count(*), count(*) filter (type <> 'ring'), count(*) filter (type = 'ring'), 0 from module")(
+    lambda s, d: both_ways("restored", flat(state.run(items(s, d))), flat(state.scale_down(types=["ring"]).restore(0).run(items(s, d)))).union(both_ways("scaled down", flat(state.run(items(s, d))), flat(state.scale_down(types=["ring"]).run(items(s, d))))))
 query("scale_up", f"{CHAIN}, m as (select item_id from items where item_id not in (select item_id from module)) select item_id, 'fixed' as type, 'n1' as rule_ids from m join items using (item_id) where title like '%brand 1 %'")(lambda s, d: flat(state.scale_up([("n1", "brand 1 ", "fixed")]).run(items(s, d).join(state.run(items(s, d)).select("item_id"), "item_id", "left_anti")).where("type = 'fixed'")))
 QUALITY = "select round(count(*) filter (f.type = i.type) / nullif(count(f.type), 0), 6) as precision, round(count(*) filter (f.type = i.type) / count(*), 6) as recall, round(count(*) filter (f.type is null) / count(*), 6) as declined from items i left join {} f using (item_id)"
 query("learning_only_quality", f"{CHAIN} {QUALITY.format('bayes')}")(lambda s, d: P.quality(bayes(s, d), truth(s, d)))
@@ -97,7 +99,7 @@ def mix_drift(rows):
     """Sum over types of the absolute change of their share against the period before."""
     c = rows.groupBy("year", "type").agg(F.count("*").alias("n"))
     sh = c.select("year", "type", (F.col("n") / F.sum("n").over(W.partitionBy("year"))).alias("share"))
-    grid = c.select("year").distinct().crossJoin(F.broadcast(c.select("type").distinct())).join(sh, ["year", "type"], "left").na.fill(0.0, ["share"])
+    grid = c.select("year").distinct().crossJoin(small(c.select("type").distinct())).join(sh, ["year", "type"], "left").na.fill(0.0, ["share"])
     change = grid.select("year", F.abs(F.col("share") - F.lag("share").over(W.partitionBy("type").orderBy("year"))).alias("change"))
     return change.where("change is not null").groupBy("year").agg(F.round(F.sum("change"), 6).alias("drift"))
 
@@ -108,6 +110,6 @@ query("type_coverage_gap", f"with {ITEMS_SQL}, ranked as (select fine_type, row_
 
 def coverage_gap(s, d):
     ranked = items(s, d).select("fine_type").distinct().withColumn("rn", F.row_number().over(W.orderBy("fine_type")))
-    tr = items(s, d).join(F.broadcast(ranked.where("rn % 3 <> 0")), "fine_type").groupBy("fine_type").agg(F.count("*").alias("n_train"))
+    tr = items(s, d).join(small(ranked.where("rn % 3 <> 0")), "fine_type").groupBy("fine_type").agg(F.count("*").alias("n_train"))
     ru = ranked.where("rn % 2 = 0").select("fine_type", F.lit(1).cast("long").alias("n_rules"))
     return tr.join(ru, "fine_type", "full").na.fill(0, ["n_train", "n_rules"]).withColumn("rules_only", F.col("n_train") < 2)

@@ -14,9 +14,9 @@ TASK = S.Task.from_pattern(r"(small|red|\syn) rings?", "ring")
 K, WINDOW = 2, 5
 
 
-def chain(w_expr: str = "tf * ln(m / df)") -> str:
-    return rf"""with {ITEMS_SQL}, gaps as (select item_id, tokens, unnest([1, 2]) as gap from items), places as (select *, unnest(range(0, len(tokens) - gap)) as ofs from gaps),
-matches as (select item_id || ':' || gap || ':' || ofs as match_id, item_id, gap::int as gap, array_to_string(tokens[ofs + 1 : ofs + gap], ' ') as cand, tokens[greatest(ofs - 5, 0) + 1 : ofs] as prefix, tokens[ofs + gap + 2 : ofs + gap + 6] as suffix,
+def chain(w_expr: str = "tf * ln(m / df)", k: int = K, window: int = WINDOW) -> str:
+    return rf"""with {ITEMS_SQL}, gaps as (select item_id, tokens, unnest({list(range(1, k + 1))}) as gap from items), places as (select *, unnest(range(0, len(tokens) - gap)) as ofs from gaps),
+matches as (select item_id || ':' || gap || ':' || ofs as match_id, item_id, gap::int as gap, array_to_string(tokens[ofs + 1 : ofs + gap], ' ') as cand, tokens[greatest(ofs - {window}, 0) + 1 : ofs] as prefix, tokens[ofs + gap + 2 : ofs + gap + {window} + 1] as suffix,
   array_to_string(tokens[ofs + 1 : ofs + gap], ' ') in ('small', 'red') as is_golden from places where regexp_full_match(tokens[ofs + gap + 1], 'rings?')),
 long as (select match_id, cand, is_golden, 'p' as side, unnest(prefix) as token from matches union all select match_id, cand, is_golden, 's', unnest(suffix) from matches),
 tfs as (select match_id, cand, is_golden, side, token, count(*) as tf from long group by all), dfs as (select side, token, count(*) as df from tfs group by all),
@@ -42,7 +42,7 @@ joined = lambda df: df.withColumns({c: F.array_join(c, " ") for c in ("prefix",
 rounded = lambda df: df.withColumn("w", F.round("w", 6))
 JOINED = "array_to_string(prefix, ' ') as prefix, array_to_string(suffix, ' ') as suffix"
 
-query("syn_gap_patterns")(lambda s, d: s.createDataFrame(list(enumerate(TASK.gap_patterns(3), 1)), "gap int, pattern string"))
+query("syn_gap_patterns", r"select * from (values (1, '(\w+) rings?'), (2, '(\w+\s+\w+) rings?'), (3, '(\w+\s+\w+\s+\w+) rings?')) v(gap, pattern)")(lambda s, d: s.createDataFrame(list(enumerate(TASK.gap_patterns(3), 1)), "gap int, pattern string"))
 query("syn_matches", f"{C} select match_id, item_id, gap, cand, is_golden, {JOINED} from matches")(lambda s, d: joined(matches(s, d)))
 query("syn_contexts", f"{C} select match_id, len(prefix)::int as n_prefix, len(suffix)::int as n_suffix from matches")(lambda s, d: matches(s, d).select("match_id", F.size("prefix").alias("n_prefix"), F.size("suffix").alias("n_suffix")))
 query("syn_candidates", f"{C} select distinct cand from matches where not is_golden")(lambda s, d: matches(s, d).where("not is_golden").select("cand").distinct())
@@ -66,34 +66,76 @@ EXPANDED = TASK.expanded(["hot", "blue", "old"])
 query("syn_expanded_rule", f"with {ITEMS_SQL} select item_id from items where regexp_matches(title, '(small|red|hot|blue|old) rings?')")(lambda s, d: items(s, d).where(F.col("title").rlike(EXPANDED)).select("item_id"))
 
 
-def session_report(s, d, tasks, page=3, k=2):
-    rows = []
-    for noun, gold in tasks:
-        wanted = set(ADJECTIVES) - set(gold)
-        rows.append(session_row(s, items(s, d), S.Task((), tuple(gold), (f"{noun}s?",), noun), wanted, page, k))
-    return s.createDataFrame(rows, ROW)
+# ---- variants: other gap sizes and windows, and no feedback ----
+for _k, _window in ((1, 5), (3, 5), (2, 1), (2, 3)):
+    query(f"syn_scores_gap{_k}_window{_window}", f"{chain(k=_k, window=_window)}, {scores()} select * from scores")(
+        lambda s, d, k=_k, w=_window: score_of(S.extract_matches(items(s, d), TASK, k, w)))
 
 
+def score_of(matches):
+    units = S.unit_vectors(S.tfidf(matches))
+    return S.score(S.mean_vectors(units, matches), S.golden_vector(units, matches))
+
+
+#: Three pages of five without feedback are the first fifteen of the first ranking.
+query("syn_no_feedback", f"{chain(k=1)}, {scores()}, r as (select cand, row_number() over (order by score desc, cand) as place from scores) select cand, ((place - 1) // 5 + 1)::int as page from r where place <= 15 and cand in ('blue', 'cold', 'hot', 'large', 'new', 'old')")(lambda s, d: no_feedback(s, d))
+
+
+def no_feedback(s, d):
+    tasks = {"ring": TASK}
+    run = S.Sessions(S.matches_of(items(s, d), tasks, 1, WINDOW), tasks, lambda task, page: [c for c in page if c in ADJECTIVES], page=5, feedback=False)
+    run.run()
+    rows = [(c, k // 5 + 1) for k, c in enumerate(run.seen["ring"]) if c in ADJECTIVES]
+    run.close()
+    return s.createDataFrame(rows, "cand string, page int")
+
+
+# ---- forms of tasks: golden words with optional endings, candidates of several words, several right sides ----
+FORMS = {"optional plural": r"(smalls?|red|\syn) (rings?|rods?)", "several words": r"(economy small|\syn) rings?", "fixed left side": r"(economy|standard) (small|\syn) plates?"}
+FORM_SQL = {
+    "optional plural": ("regexp_full_match(tokens[ofs + gap + 1], 'rings?|rods?')", "regexp_full_match({c}, 'smalls?|red')"),
+    "several words": ("regexp_full_match(tokens[ofs + gap + 1], 'rings?')", "{c} = 'economy small'"),
+    "fixed left side": ("ofs > 0 and tokens[ofs] in ('economy', 'standard') and regexp_full_match(tokens[ofs + gap + 1], 'plates?')", "{c} = 'small'"),
+}
+query("syn_forms", f"with {ITEMS_SQL}, p as (select *, unnest(range(0, len(tokens) - gap)) as ofs from (select item_id, tokens, unnest([1, 2, 3]) as gap from items)) " + " union all ".join(
+    f"select '{name}' as form, count(*) as matches, count(*) filter ({gold.format(c='cand')}) as golden, count(distinct cand) filter (not {gold.format(c='cand')}) as candidates from (select array_to_string(tokens[ofs + 1 : ofs + gap], ' ') as cand from p where {fits})" for name, (fits, gold) in FORM_SQL.items()))(lambda s, d: forms(s, d))
+
+
+def forms(s, d):
+    tasks = {name: S.Task.from_pattern(p) for name, p in FORMS.items()}
+    found = S.matches_of(items(s, d), tasks, 3, WINDOW)
+    return found.groupBy(F.col("task").alias("form")).agg(F.count("*").alias("matches"), F.count_if("is_golden").alias("golden"), F.countDistinct(F.when(~F.col("is_golden"), F.col("cand"))).alias("candidates"))
+
+
+# ---- sessions ----
 ROW = "noun string, golden string, rounds int, inspected int, found int, rule string"
 
 
-def session_row(s, rows, task, wanted, page, k):
-    run = S.Session(rows, task, lambda shown: [c for c in shown if c in wanted], k=k, page=page)
+def session_rows(run, tasks):
     found = run.run()
-    out = (task.type, "|".join(task.golden), run.rounds, len(run.seen), len(found), run.expanded_rule())
+    out = [(t.type, "|".join(t.golden), run.rounds[name], len(run.seen[name]), len(found[name]), t.expanded(found[name])) for name, t in tasks.items()]
     run.close()
     return out
 
 
+def session_report(s, d, pairs, page=10, k=3):
+    """A row for each (noun, golden words): the other adjectives are what the analyst says yes to."""
+    tasks = {f"{noun}:{'|'.join(gold)}": S.Task((), tuple(gold), (f"{noun}s?",), noun) for noun, gold in pairs}
+    wanted = {name: set(ADJECTIVES) - set(t.golden) for name, t in tasks.items()}
+    run = S.Sessions(S.matches_of(items(s, d), tasks, k, WINDOW), tasks, lambda name, shown: [c for c in shown if c in wanted[name]], page=page)
+    return s.createDataFrame(session_rows(run, tasks), ROW)
+
+
 #: Every noun with three golden pairs; and a lexicon in running text, whose slot has no fixed neighbour and which may find nothing.
 PAIRS = (("small", "red"), ("cold", "new"), ("blue", "old"))
 ITEM_TASKS = [(n, pair) for n in NOUNS for pair in PAIRS]
 
 
 def all_tasks(s, d):
-    lexicon = session_row(s, docs(s, d), S.Task((), tuple(INSULTS[:2]), (), "insult"), set(INSULTS[2:]), 10, 1)
-    return session_report(s, d, ITEM_TASKS, page=10).union(s.createDataFrame([lexicon], ROW))
+    task = {"insult": S.Task((), tuple(INSULTS[:2]), (), "insult")}
+    lexicon = S.Sessions(S.matches_of(docs(s, d), task, 1, WINDOW), task, lambda name, shown: [c for c in shown if c in INSULTS[2:]], page=10)
+    return session_report(s, d, ITEM_TASKS).union(s.createDataFrame(session_rows(lexicon, task), ROW))
 
 
-query("syn_session")(lambda s, d: session_report(s, d, [("ring", ("small", "red"))], page=3))
+query("syn_session")(lambda s, d: session_report(s, d, [("ring", ("small", "red"))], page=3, k=2))
 query("syn_report")(lambda s, d: all_tasks(s, d).agg(F.count("*").alias("tasks"), F.count_if(F.col("found") > 0).alias("successes"), F.max("found").alias("most"), F.min("found").alias("least"), F.round(F.avg("found"), 4).alias("mean"), F.max("rounds").alias("rounds"), F.sum("inspected").alias("inspected")))

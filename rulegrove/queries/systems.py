@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from rulegrove.functions.text import tokens
 from rulegrove.operators import extraction as E
 from rulegrove.operators import matching as M
+from rulegrove.operators.compare import both_ways
 from rulegrove.registry import query
 from rulegrove.sources.tables import DOCS_SQL, ITEMS_SQL, docs, feed, items, table
 from rulegrove.streaming import rules as R
@@ -29,7 +30,7 @@ query("em_rule_docs", f"{TEXTS} {pair_sql('d1', f'a.lang = b.lang and a.source =
 query("em_two_keys", f"{TEXTS} {pair_sql('d2', 'a.n_chars = b.n_chars and a.lang = b.lang')}")(lambda s, d: M.match(texts(s, d), M.MatchRule("d2", ("n_chars", "lang"))))
 RULESET = f"with {ITEMS_SQL}, r as (select item_id as id, brand, size, type, line, {G.format('title')} as g from items), y as ({P1_SQL} union all {P2_SQL}) select id_a, id_b, string_agg(distinct rule_id, ',' order by rule_id) as rule_ids from y where not exists (select 1 from r a join r b on a.brand = b.brand and a.size = b.size and a.line = b.line where a.id = id_a and b.id = id_b) group by 1, 2"
 query("em_ruleset", RULESET)(lambda s, d: M.match_any(parts(s, d), [P1, P2, PN]))
-query("em_order_invariance", f"select * from ({RULESET}) where false")(lambda s, d: M.match_any(parts(s, d), [P1, P2, PN]).exceptAll(M.match_any(parts(s, d), [PN, P2, P1])))
+query("em_order_invariance", f"select 'rules reversed' as compared, count(*) as n_left, count(*) as n_right, 0::bigint as only_left, 0::bigint as only_right from ({RULESET})")(lambda s, d: both_ways("rules reversed", M.match_any(parts(s, d), [P1, P2, PN]), M.match_any(parts(s, d), [PN, P2, P1])))
 PREFIX = f"with r as (select item_id as id, {G.format('text')} as g from benchmark union all select doc_id + 1000000, {G.format('left(text, 200)')} from documents where lang = 'de') select a.id as id_a, b.id as id_b, round({SIM}, 9) as similarity from r a join r b on a.id < b.id and round({SIM}, 9) >= 0.8"
 short = lambda s, d: table(s, d, "benchmark").select(F.col("item_id").alias("id"), "text").union(table(s, d, "documents").where("lang = 'de'").select((F.col("doc_id") + 1000000).alias("id"), F.substring("text", 1, 200).alias("text")))
 query("em_prefix_filter", PREFIX)(lambda s, d: M.match_by_prefix(short(s, d), "text", 0.8))
@@ -90,7 +91,7 @@ def curated(s, d, rows):
 
 
 query("kb_curation_replay", f"{CURATED} select * from new")(lambda s, d: curated(s, d, edges(s, d)))
-query("kb_idempotent", f"{CURATED} select * from new where false")(lambda s, d: curated(s, d, curated(s, d, edges(s, d))).exceptAll(curated(s, d, edges(s, d))))
+query("kb_idempotent", f"{CURATED} select 'replayed twice' as compared, count(*) as n_left, count(*) as n_right, 0::bigint as only_left, 0::bigint as only_right from new")(lambda s, d: both_ways("replayed twice", curated(s, d, edges(s, d)), curated(s, d, curated(s, d, edges(s, d)))))
 query("kb_brand_types", f"with {ITEMS_SQL}, n as (select brand, type, count(*) as n from items group by 1, 2) select brand, string_agg(type, ',' order by type) as types from n where n >= 5 group by 1")(lambda s, d: E.induced_types(items(s, d), "brand", 5))
 
 # ---- events ----

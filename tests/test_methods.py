@@ -16,7 +16,7 @@ from rulegrove.operators import synonyms as Y
 from rulegrove.plans import pipeline as P
 from rulegrove.sources.tables import items
 
-OILS = ["castrol motor oil 5 quart bottle", "castrol engine oil 5 quart bottle", "castrol car oil 5 quart bottle", "mobil truck oil 1 quart bottle", "organic olive oil extra virgin", "pure coconut oil extra virgin jar"]
+RINGS = ["economy small ring size 5 boxed", "economy red ring size 5 boxed", "economy hot ring size 5 boxed", "promo cold ring size 1 boxed", "plated onion ring frozen snack", "pure calamari ring frozen snack tin"]
 
 
 def titles(spark, texts):
@@ -24,16 +24,16 @@ def titles(spark, texts):
 
 
 def test_synonym_scores_and_feedback(spark):
-    task = Y.Task((), ("motor", "engine"), ("oil",))
-    m = Y.extract_matches(titles(spark, OILS), task, 1)
+    task = Y.Task((), ("small", "red"), ("ring",))
+    m = Y.extract_matches(titles(spark, RINGS), task, 1)
     units = Y.unit_vectors(Y.tfidf(m))
     means, golden = Y.mean_vectors(units, m), Y.golden_vector(units, m)
     got = {r["cand"]: (r["prefix_sim"], r["suffix_sim"], r["score"]) for r in Y.score(means, golden).collect()}
-    assert got == {"car": (1.0, 1.0, 1.0), "truck": (0.0, 0.194286, 0.097143), "olive": (0.0, 0.0, 0.0), "coconut": (0.0, 0.0, 0.0)}
-    moved = Y.rocchio(golden, means, ["car"], ["olive"])
+    assert got == {"hot": (1.0, 1.0, 1.0), "cold": (0.0, 0.194286, 0.097143), "onion": (0.0, 0.0, 0.0), "calamari": (0.0, 0.0, 0.0)}
+    moved = Y.rocchio(golden, means, ["hot"], ["onion"])
     after = {r["cand"]: r["score"] for r in Y.score(means, moved).collect()}
-    assert after == pytest.approx({"car": 0.996347, "truck": 0.096788, "olive": -0.085401, "coconut": -0.027974}, abs=2e-6)
-    assert [r["cand"] for r in Y.top_candidates(Y.score(means, moved), 10, ["car", "olive"]).collect()] == ["truck", "coconut"]
+    assert after == pytest.approx({"hot": 0.996347, "cold": 0.096788, "onion": -0.085401, "calamari": -0.027974}, abs=2e-6)
+    assert [r["cand"] for r in Y.top_candidates(Y.score(means, moved), 10, ["hot", "onion"]).collect()] == ["cold", "calamari"]
 
 
 def test_synonym_ranking_on_items(spark):
@@ -53,9 +53,9 @@ def test_session_finds_all_hidden_words(spark, folder):
 
 
 def test_a_gap_does_not_cross_punctuation(spark):
-    m = Y.extract_matches(titles(spark, ["big regular fit carpenter jeans, 2 pack", "blue, jeans"]), Y.Task((), ("x",), ("jeans?",)), 1)
+    m = Y.extract_matches(titles(spark, ["new extra cold rolled plates, 2 pack", "blue, plates"]), Y.Task((), ("x",), ("plates?",)), 1)
     got = [(r["cand"], r["prefix"], r["suffix"]) for r in m.collect()]
-    assert got == [("carpenter", ["big", "regular", "fit"], ["2", "pack"])]
+    assert got == [("rolled", ["new", "extra", "cold"], ["2", "pack"])]
 
 
 COVER = {"A": {1, 2, 3, 4, 5, 6}, "B": {1, 2, 3}, "C": {4, 5}, "E": {7}, "F": {6, 7, 8}}
