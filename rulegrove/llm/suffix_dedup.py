@@ -352,8 +352,10 @@ OUT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 stri
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """doc_id, sizes, digest of what is kept, the kept text and the removed ranges of every document."""
     keyed = keyed_texts(docs)
-    texts = keyed.where("doc_id is not null").withColumn("digest", F.unhex(F.sha2("text", 256))).repartition("doc_id")
-    owners = texts.groupBy("digest").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.min("digest").alias("own"))
+    # a digest that may be null would be filtered before some uses of the exchange and not before others, so it could not be shared
+    rows = keyed.where("doc_id is not null").withColumn("digest", F.coalesce(F.sha2("text", 256), F.lit("")))
+    texts = rows.repartition("doc_id")
+    owners = rows.groupBy("digest").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.min("digest").alias("own"))
     known = texts.join(owners, "doc_id", "left")
     first = known.where("digest = own").select("doc_id", "text")
     pieces = first.mapInArrow(scan_pieces, "doc_id long, h long, run long")
