@@ -8,15 +8,19 @@ from pyspark.sql import functions as F
 from .base import saved
 
 
+#: Links that are no burden to one task, even if all have the same node: up to here joins are not made ready to be split, which takes exchanges.
+ONE_TASK = 1_000_000
+
+
 def split_join(rows: DataFrame, summary: DataFrame, key: str) -> DataFrame:
     """Rows joined to an aggregate by its key. The aggregate is dealt out once more, as only a join of two bare exchanges lets adaptive execution split the rows of a hot key over tasks."""
     return rows.hint("merge").join(summary.repartition(F.xxhash64(key)), key)
 
 
-def _contract(towards: DataFrame, large: bool) -> DataFrame:
+def _contract(towards: DataFrame, large: bool, split: bool) -> DataFrame:
     """One star step over (u, v): the neighbours of u are linked to the smallest of them and u."""
     low = towards.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-    out = split_join(towards, low, "u")
+    out = split_join(towards, low, "u") if split else towards.hint("merge").join(low, "u")
     if large:
         return out.where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
     return out.select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.*").where("u != v").distinct()
@@ -27,13 +31,12 @@ def components(links: DataFrame, a: str, b: str) -> DataFrame:
 
     Stops as soon as a round changes nothing; every round but the last brings nodes nearer to their root, so it ends on any input.
     """
+    summary = lambda df: df.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("sum")).first()
     edges = saved(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u != v").distinct())
-    before = None
-    while True:
+    now, before = summary(edges), None
+    while now != before:
         both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        edges = saved(_contract(saved(_contract(both, True)), False))
-        state = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if state == before:
-            break
-        before = state
+        split = now["n"] > ONE_TASK
+        edges = saved(_contract(saved(_contract(both, True, split)), False, split))
+        now, before = summary(edges), now
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).union(edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
