@@ -2,19 +2,23 @@
 
 Greedy choice runs for each type on cells: titles with the same set of touching
 rules are one row with a count, which gives the same picks. A type is one group
-of an applyInPandas call; a type whose cells are too many for that goes through
-`greedy_wide`, which picks by DataFrame steps.
+of an applyInPandas call, unless its cells name more than MOST_ENTRIES rules in
+all: then it is picked by one aggregate over its cells for each rule chosen, with
+the same picks. No titles, no rules or no touches: nothing is chosen.
 """
 
 from __future__ import annotations
 
-
+import heapq
+from collections.abc import Callable, Sequence
 from itertools import combinations
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from rulegrove.sources.storage import written
+
 TINY = 1e-9
 
 
@@ -31,8 +35,6 @@ def pick_greedily(cover: dict[str, dict[int, int]], conf: dict[str, float], q: i
     still the largest is the choice (lazy evaluation). Ties: more new titles, more
     confidence, smaller id.
     """
-    import heapq
-
     fresh = lambda r: sum(n for c, n in cover[r].items() if c not in covered)
     key = lambda r, new: (-new * max(conf[r], TINY), -new, -conf[r], r)
     heap = [(key(r, new := fresh(r)), r, new, 0) for r in cover]
@@ -60,55 +62,71 @@ def _covers(group: pd.DataFrame) -> dict[str, dict[int, int]]:
 
 
 OUT = "type string, rule_id string, pick int, gain long, tier string"
+#: Rules named by the cells of a type, counted with repeats, that one task may hold.
+MOST_ENTRIES = 20_000_000
+Pick = tuple[str, int, str]
 
 
-def _grouped(touch: DataFrame, conf: DataFrame, choose) -> DataFrame:
-    """Runs `choose` (covers, confidences) -> rows for each type."""
-    per_type = conf.groupBy("type").agg(F.map_from_entries(F.collect_list(F.struct("rule_id", "conf"))).alias("conf"))
-    rows = cells(touch).join(per_type, "type")
+def _grouped(touch: DataFrame, conf: DataFrame, choose: Callable[[dict, dict], list[Pick]], wide: Callable[[DataFrame, DataFrame], list[Pick]], most: int) -> DataFrame:
+    """Runs `choose` (covers, confidences) for each type in a task of its own, and `wide` (cells, confidences) for types too large for that."""
+    rows, conf = written(cells(touch)), conf.select("type", "rule_id", "conf")
+    large = [r["type"] for r in rows.groupBy("type").agg(F.sum(F.size("rule_set")).alias("entries")).where(F.col("entries") > most).select("type").collect()]
 
-    def run(group: pd.DataFrame) -> pd.DataFrame:
-        c = group["conf"].iloc[0]
-        picked = choose(_covers(group), dict(c))
-        return pd.DataFrame([(group["type"].iloc[0], r, k, gain, tier) for k, (r, gain, tier) in enumerate(picked, 1)], columns=["type", "rule_id", "pick", "gain", "tier"])
+    def run(key: tuple, group: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
+        picked = choose(_covers(group), dict(zip(own["rule_id"], own["conf"])))
+        return pd.DataFrame([(key[0], r, k, gain, tier) for k, (r, gain, tier) in enumerate(picked, 1)], columns=["type", "rule_id", "pick", "gain", "tier"])
 
-    return rows.groupBy("type").applyInPandas(run, OUT)
+    keep = lambda df: df.where(~F.col("type").isin(large)) if large else df
+    out = keep(rows).groupBy("type").cogroup(keep(conf).groupBy("type")).applyInPandas(run, OUT)
+    for t in large:
+        picked = wide(rows.where(F.col("type") == t), conf.where(F.col("type") == t))
+        out = out.union(touch.sparkSession.createDataFrame([(t, r, k, gain, tier) for k, (r, gain, tier) in enumerate(picked, 1)], OUT))
+    return out
 
 
-def select_greedy(touch: DataFrame, conf: DataFrame, q: int = 500) -> DataFrame:
-    return _grouped(touch, conf, lambda cover, c: [(r, n, "all") for r, n in pick_greedily(cover, c, q, set())])
+def select_greedy(touch: DataFrame, conf: DataFrame, q: int = 500, most: int = MOST_ENTRIES) -> DataFrame:
+    return _grouped(touch, conf, lambda cover, c: [(r, n, "all") for r, n in pick_greedily(cover, c, q, set())], lambda rows, c: [(r, n, "all") for r, n in greedy_wide(rows, c, q)], most)
 
 
-def tiers(cover: dict[str, dict[int, int]], conf: dict[str, float], q: int, alpha: float) -> list[tuple[str, int, str]]:
+def tiers(cover: dict[str, dict[int, int]], conf: dict[str, float], q: int, alpha: float) -> list[Pick]:
     covered: set[int] = set()
     high = pick_greedily({r: x for r, x in cover.items() if conf[r] >= alpha}, conf, q, covered)
     low = pick_greedily({r: x for r, x in cover.items() if conf[r] < alpha}, conf, q - len(high), covered)
     return [(r, n, "high") for r, n in high] + [(r, n, "low") for r, n in low]
 
 
-def select_tiered(touch: DataFrame, conf: DataFrame, q: int = 500, alpha: float = 0.7) -> DataFrame:
+def tiers_wide(rows: DataFrame, conf: DataFrame, q: int, alpha: float) -> list[Pick]:
+    high = greedy_wide(rows, conf.where(F.col("conf") >= alpha), q)
+    low = greedy_wide(rows, conf.where(F.col("conf") < alpha), q - len(high), [r for r, _ in high])
+    return [(r, n, "high") for r, n in high] + [(r, n, "low") for r, n in low]
+
+
+def select_tiered(touch: DataFrame, conf: DataFrame, q: int = 500, alpha: float = 0.7, most: int = MOST_ENTRIES) -> DataFrame:
     """Confident rules first; the others only for what those leave and while fewer than q are chosen."""
-    return _grouped(touch, conf, lambda cover, c: tiers(cover, c, q, alpha))
+    return _grouped(touch, conf, lambda cover, c: tiers(cover, c, q, alpha), lambda rows, c: tiers_wide(rows, c, q, alpha), most)
 
 
-def pick_marginally(cover: dict[str, dict[int, int]], conf: dict[str, float], q: int) -> list[tuple[str, int, str]]:
-    """Greedy on the objective itself: the gain is what a rule adds to the sum of each title's best confidence."""
+def pick_marginally(cover: dict[str, dict[int, int]], conf: dict[str, float], q: int) -> list[Pick]:
+    """Greedy on the objective itself: the gain is what a rule adds to the sum of each title's best confidence. Gains only fall, so they are worked out again only for rules that come first."""
     best: dict[int, float] = {}
-    out: list[tuple[str, int, str]] = []
-    left = set(cover)
-    while left and len(out) < q:
-        gain = {r: round(sum(n * max(0.0, conf[r] - best.get(c, 0.0)) for c, n in cover[r].items()), 9) for r in left}
-        r = min(left, key=lambda x: (-gain[x], -conf[x], x))
-        if gain[r] <= 0:
+    out: list[Pick] = []
+    gain = lambda r: round(sum(n * max(0.0, conf[r] - best.get(c, 0.0)) for c, n in cover[r].items()), 9)
+    heap = [(-gain(r), -conf[r], r, 0) for r in cover]
+    heapq.heapify(heap)
+    while heap and len(out) < q:
+        g, c, r, at = heapq.heappop(heap)
+        if at < len(out):
+            heapq.heappush(heap, (-gain(r), c, r, len(out)))
+            continue
+        if g >= 0:
             break
-        out.append((r, sum(n for c, n in cover[r].items() if c not in best), "all"))
-        best |= {c: max(conf[r], best.get(c, 0.0)) for c in cover[r]}
-        left.remove(r)
+        out.append((r, sum(n for cell, n in cover[r].items() if cell not in best), "all"))
+        best |= {cell: max(conf[r], best.get(cell, 0.0)) for cell in cover[r]}
     return out
 
 
-def select_marginal(touch: DataFrame, conf: DataFrame, q: int = 500) -> DataFrame:
-    return _grouped(touch, conf, lambda cover, c: pick_marginally(cover, c, q))
+def select_marginal(touch: DataFrame, conf: DataFrame, q: int = 500, most: int = MOST_ENTRIES) -> DataFrame:
+    return _grouped(touch, conf, lambda cover, c: pick_marginally(cover, c, q), lambda rows, c: marginal_wide(rows, c, q), most)
 
 
 def select_topq(conf: DataFrame, q: int, by: str) -> DataFrame:
@@ -130,20 +148,34 @@ def select_exact(cover: dict[str, set], conf: dict[str, float], q: int) -> tuple
     return max(((value(s), s) for n in range(1, q + 1) for s in combinations(sorted(cover), n)), default=(0.0, ()))
 
 
-def greedy_wide(touch: DataFrame, conf: DataFrame, q: int) -> list[str]:
-    """Plain greedy for one type too large for one task: each step is an aggregate over what is not covered yet."""
-    left, out = touch.select("rule_id", "item_id"), []
+def greedy_wide(rows: DataFrame, conf: DataFrame, q: int, picked: Sequence[str] = ()) -> list[tuple[str, int]]:
+    """Plain greedy for one type by DataFrame steps; cells that a rule in `picked` touches are covered already. A step filters the cells by the rules chosen so far, so plans don't grow."""
+    out: list[tuple[str, int]] = []
     scored = conf.select("rule_id", F.greatest("conf", F.lit(TINY)).alias("c"), "conf")
     while len(out) < q:
-        new = left.groupBy("rule_id").agg(F.count("*").alias("new")).join(scored, "rule_id")
+        gone = [*picked, *(r for r, _ in out)]
+        left = rows.where(~F.arrays_overlap("rule_set", F.array(*map(F.lit, gone)))) if gone else rows
+        new = left.select(F.explode("rule_set").alias("rule_id"), "n").groupBy("rule_id").agg(F.sum("n").alias("new")).join(scored, "rule_id")
         best = new.orderBy(F.desc(F.col("new") * F.col("c")), F.desc("new"), F.desc("conf"), "rule_id").first()
         if best is None:
             break
-        out.append(best["rule_id"])
-        gone = touch.where(F.col("rule_id") == out[-1]).select("item_id")
-        left = left.join(gone, "item_id", "left_anti")
-        if len(out) % 5 == 0 and touch.sparkSession.sparkContext.getCheckpointDir():
-            left = left.checkpoint()
+        out.append((best["rule_id"], best["new"]))
+    return out
+
+
+def marginal_wide(rows: DataFrame, conf: DataFrame, q: int) -> list[Pick]:
+    """The marginal objective for one type by DataFrame steps."""
+    out: list[Pick] = []
+    known: list[Column] = []
+    while len(out) < q:
+        best_of = F.array_max(F.array(F.lit(0.0), *known))
+        entries = rows.select(F.explode("rule_set").alias("rule_id"), "n", best_of.alias("best"))
+        gains = entries.join(conf.select("rule_id", "conf"), "rule_id").groupBy("rule_id", "conf").agg(F.round(F.sum(F.col("n") * F.greatest(F.lit(0.0), F.col("conf") - F.col("best"))), 9).alias("gain"), F.sum(F.when(F.col("best") == 0, F.col("n")).otherwise(0)).alias("new"))
+        top = gains.where("gain > 0").orderBy(F.desc("gain"), F.desc("conf"), "rule_id").first()
+        if top is None:
+            break
+        out.append((top["rule_id"], top["new"], "all"))
+        known.append(F.when(F.array_contains("rule_set", top["rule_id"]), top["conf"]).otherwise(0.0))
     return out
 
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from rulegrove.functions.text import md5_rank_key
 from rulegrove.operators.rules import regex_touches, small, white_then_black
+from rulegrove.sources.storage import written
 
 FLOOR = 0.92
 
@@ -84,35 +85,64 @@ class RuleState:
     black: tuple[tuple[str, str, str], ...] = ()
     off_rules: frozenset[str] = frozenset()
     off_types: frozenset[str] = frozenset()
+    off_vendors: frozenset[int] = frozenset()
+    off_pairs: frozenset[tuple[int, str]] = frozenset()
     history: tuple[RuleState, ...] = ()
 
     def change(self, **parts) -> RuleState:
         return replace(self, history=(*self.history, self), **parts)
 
-    def scale_down(self, rules: Sequence[str] = (), types: Sequence[str] = ()) -> RuleState:
-        return self.change(off_rules=self.off_rules | set(rules), off_types=self.off_types | set(types))
+    def scale_down(self, rules: Sequence[str] = (), types: Sequence[str] = (), vendors: Sequence[int] = (), pairs: Sequence[tuple[int, str]] = ()) -> RuleState:
+        """Without some rules, types, vendors, or types of single vendors."""
+        return self.change(off_rules=self.off_rules | set(rules), off_types=self.off_types | set(types), off_vendors=self.off_vendors | set(vendors), off_pairs=self.off_pairs | set(pairs))
 
     def scale_up(self, rules: Sequence[tuple[str, str, str]]) -> RuleState:
         return self.change(white=self.white + tuple(rules))
 
     def restore(self, version: int) -> RuleState:
         old = self.history[version]
-        return self.change(white=old.white, black=old.black, off_rules=old.off_rules, off_types=old.off_types)
+        return self.change(white=old.white, black=old.black, off_rules=old.off_rules, off_types=old.off_types, off_vendors=old.off_vendors, off_pairs=old.off_pairs)
+
+    def on(self, rules: Sequence[tuple[str, str, str]]) -> list[tuple[str, str, str]]:
+        return [r for r in rules if r[0] not in self.off_rules and r[2] not in self.off_types]
+
+    def changed_from(self, other: RuleState) -> list[tuple[str, str, str]]:
+        """Rules that are in force in one of the two states only."""
+        a, b = ({("w", *r) for r in x.on(x.white)} | {("b", *r) for r in x.on(x.black)} for x in (self, other))
+        return sorted({r[1:] for r in a ^ b})
+
+    def rerun(self, items: DataFrame, results: DataFrame, before: RuleState) -> DataFrame:
+        """What `run` gives, from the results of another state: only items that a changed rule touches are run again, an item without results among them."""
+        changed = self.changed_from(before)
+        if not changed:
+            return results
+        affected = regex_touches(items, changed).select("item_id").distinct()
+        return results.join(affected, "item_id", "left_anti").unionByName(self.run(items.join(affected, "item_id", "left_semi")))
+
+    def serve(self, listings: DataFrame, results: DataFrame) -> DataFrame:
+        """Listings (order_id, line_no, vendor, item_id) with the types that stand for them; null types go to the manual queue."""
+        off = F.col("vendor").isin(sorted(self.off_vendors)) if self.off_vendors else F.lit(False)
+        for vendor, type_ in sorted(self.off_pairs):
+            off |= (F.col("vendor") == vendor) & (F.col("found") == type_)
+        rows = listings.select("order_id", "line_no", "vendor", "item_id").join(results.select("item_id", F.col("type").alias("found")), "item_id", "left")
+        return rows.select("order_id", "line_no", "vendor", "item_id", F.when(~off, F.col("found")).alias("type"))
 
     def run(self, items: DataFrame) -> DataFrame:
         """(item_id, type, rule_ids) of the rules in force."""
-        on = lambda rules: [r for r in rules if r[0] not in self.off_rules and r[2] not in self.off_types]
-        white, black = on(self.white), on(self.black)
+        white, black = self.on(self.white), self.on(self.black)
         touched = regex_touches(items, white) if white else items.selectExpr("item_id", "'' as rule_id", "'' as type").where("false")
         banned = regex_touches(items, black) if black else touched.where("false")
         return white_then_black(touched, banned)
 
 
 def improve(items: DataFrame, truth: DataFrame, state: RuleState, patch: Callable[[DataFrame, RuleState], RuleState], rounds: int = 5, floor: float = FLOOR, sample: int = 200) -> tuple[RuleState, list[float]]:
-    """Run, sample, ask, and let `patch` change the rules from the flagged pairs, until a sample is good enough."""
+    """Run, sample, ask, and let `patch` change the rules from the flagged pairs, until a sample is good enough. After the first round only items that a changed rule touches run again; results are written each round."""
     seen: list[float] = []
+    results, before = written(state.run(items)), state
     for k in range(rounds):
-        verdicts = crowd(sample_results(state.run(items), sample, f"round{k}"), truth)
+        if k:
+            results, before = written(state.rerun(items, results, before)), state
+        verdicts = crowd(sample_results(results, sample, f"round{k}"), truth)
         row = verdicts.agg(F.count("*").alias("n"), F.count_if("ok").alias("ok")).first()
         seen.append(row["ok"] / max(1, row["n"]))
         if seen[-1] >= floor:
@@ -126,6 +156,6 @@ def quality(final: DataFrame, truth: DataFrame) -> DataFrame:
     t = truth.join(final.select("item_id", "type"), "item_id", "left")
     return t.agg(
         F.round(F.count_if(F.col("type") == F.col("truth")) / F.nullif(F.count("type"), F.lit(0)), 6).alias("precision"),
-        F.round(F.count_if(F.col("type") == F.col("truth")) / F.count("*"), 6).alias("recall"),
-        F.round(F.count_if(F.col("type").isNull()) / F.count("*"), 6).alias("declined"),
+        F.round(F.count_if(F.col("type") == F.col("truth")) / F.nullif(F.count("*"), F.lit(0)), 6).alias("recall"),
+        F.round(F.count_if(F.col("type").isNull()) / F.nullif(F.count("*"), F.lit(0)), 6).alias("declined"),
     )

@@ -9,7 +9,8 @@ from rulegrove.operators.rules import small, weigh
 from rulegrove.operators.compare import both_ways
 from rulegrove.plans import learners as L
 from rulegrove.plans import pipeline as P
-from rulegrove.queries.rules import BLACK, MODULE_SQL, WHITE, module
+from rulegrove.queries.generation import SUPPORT, Q, Mined, mined_sql, tier_touches
+from rulegrove.queries.rules import BLACK, MODULE_SQL, WHITE, WHITE_SQL, module, touches_sql
 from rulegrove.registry import query
 from rulegrove.sources.tables import ITEMS_SQL, LISTINGS_SQL, NOISY_SQL, items, listings, noisy_items, table
 
@@ -80,6 +81,18 @@ query("metric_f1_by_type", f"{CHAIN}, p as (select f.type, count(*) as n, count(
     lambda s, d: truth(s, d).groupBy(F.col("truth").alias("type")).agg(F.count("*").alias("n_true")).join(final(s, d).join(truth(s, d), "item_id").groupBy("type").agg(F.count("*").alias("n"), F.count_if(F.expr("type = truth")).alias("ok")), "type", "left").select("type", F.round(F.coalesce(2 * F.col("ok") / (F.col("n") + F.col("n_true")), F.lit(0.0)), 6).alias("f1")))
 
 
+VENDORS, VENDOR_TYPES = (1, 4), ((2, "ring"), (3, "gear"))
+query("scale_down_vendor", f"{CHAIN}, {LISTINGS_SQL}, v as (select l.vendor, case when not (vendor in {VENDORS} or (vendor = 2 and m.type = 'ring') or (vendor = 3 and m.type = 'gear')) then m.type end as type from listings l left join module m using (item_id)) select vendor, count(type) as served, count(*) - count(type) as manual from v group by 1")(
+    lambda s, d: state.scale_down(vendors=VENDORS, pairs=VENDOR_TYPES).serve(listings(s, d), state.run(items(s, d))).groupBy("vendor").agg(F.count("type").alias("served"), F.count_if(F.col("type").isNull()).alias("manual")))
+query("rerun_affected", f"{CHAIN}, n as ({MODULE_SQL.replace(WHITE_SQL, touches_sql([w for w in WHITE if w[0] != 'w1'] + [('n1', 'brand 1 ', 'fixed')]))}) select 'rerun of affected items' as compared, count(*) as n_left, count(*) as n_right, 0::bigint as only_left, 0::bigint as only_right from n")(lambda s, d: rerun_affected(s, d))
+
+
+def rerun_affected(s, d):
+    """A rule goes and one comes: items that neither touches keep their results, and all results are as of a whole run."""
+    later = state.scale_down(rules=["w1"]).scale_up([("n1", "brand 1 ", "fixed")])
+    return both_ways("rerun of affected items", flat(later.run(items(s, d))), flat(later.rerun(items(s, d), state.run(items(s, d)), state)))
+
+
 @query("improve_loop")
 def improve_loop(s, d):
     from rulegrove.plans.pipeline import improve
@@ -89,6 +102,31 @@ def improve_loop(s, d):
     return s.createDataFrame([(k, p, ",".join(sorted(out.off_rules))) for k, p in enumerate(seen)], "round int, precision double, rules_off string")
 
 
+# ---- declined items before and after the mined rules ----
+MINED_SQL = mined_sql("mine")
+REDUCTION = f"""{CHAIN}, mine as (select item_id, title, label as type, tokens from train), {MINED_SQL}, said as (select distinct i.item_id, p.type, case when p.tier = 'high' then 0.8::double else 0.5::double end as weight from picked p join rules r using (rule_id), items i where regexp_matches(' ' || i.title || ' ', ' ' || array_to_string(r.seq, ' (.* )?') || ' ')),
+best as (select item_id, type, max(weight) as weight from said group by 1, 2), both_preds as (select item_id, classifier, type, weight from preds union all select item_id, 'mined', type, weight from best),
+sums2 as (select item_id, type, round(sum(weight), 6) as score from both_preds group by 1, 2), top2 as (select * from sums2 qualify row_number() over (partition by item_id order by score desc, type) = 1),
+phases as (select 'before' as phase, i.item_id, i.type as truth, t.type from items i left join top t on t.item_id = i.item_id and t.score >= 1.2 where i.item_id % 5 = 0 union all select 'after', i.item_id, i.type, t.type from items i left join top2 t on t.item_id = i.item_id and t.score >= 1.2 where i.item_id % 5 = 0)
+select phase, count(*) as n, count(*) - count(type) as declined, round(count(*) filter (type = truth) / nullif(count(type), 0), 6) as precision from phases group by 1"""
+query("decline_before_after", REDUCTION)(lambda s, d: decline_before_after(s, d))
+
+
+def decline_before_after(s, d):
+    """Declined items and precision of the vote without and with the mined rules, on titles that no classifier was trained on. Rules are mined from the noisy training labels; confident ones weigh 0.8, others 0.5."""
+    mined = Mined.of(train(s, d).withColumn("type", F.col("label")), SUPPORT)
+    weight = F.when(F.col("tier") == "high", 0.8).otherwise(0.5)
+    said = tier_touches(s, d, mined, Q).groupBy("item_id", "type").agg(F.max(weight).alias("weight")).select("item_id", F.lit("mined").alias("classifier"), "type", "weight")
+    held = truth(s, d).where("item_id % 5 = 0")
+
+    def phase(name, predictions):
+        sure = P.decline(P.vote(predictions), LEAST)[0].select("item_id", "type")
+        t = held.join(sure, "item_id", "left")
+        return t.agg(F.count("*").alias("n"), F.count_if(F.col("type").isNull()).alias("declined"), F.round(F.count_if(F.expr("type = truth")) / F.nullif(F.count("type"), F.lit(0)), 6).alias("precision")).select(F.lit(name).alias("phase"), "*")
+
+    return phase("before", preds(s, d)).union(phase("after", preds(s, d).union(said)))
+
+
 # ---- batches, drift, gaps ----
 query("batch_profile", f"with {ITEMS_SQL}, {LISTINGS_SQL} select vendor, year(arrived)::int as year, count(*) as n, count(distinct type) as types from listings group by 1, 2")(lambda s, d: listings(s, d).groupBy("vendor", F.year("arrived").alias("year")).agg(F.count("*").alias("n"), F.countDistinct("type").alias("types")))
 query("mix_drift", f"with {ITEMS_SQL}, {LISTINGS_SQL}, c as (select year(arrived)::int as year, type, count(*) as n from listings group by 1, 2), sh as (select year, type, n / sum(n) over (partition by year) as share from c), g as (select y.year, t.type, coalesce(share, 0) as share from (select distinct year from c) y cross join (select distinct type from c) t left join sh using (year, type)), l as (select year, abs(share - lag(share) over (partition by type order by year)) as change from g) select year, round(sum(change), 6) as drift from l where change is not null group by 1")(

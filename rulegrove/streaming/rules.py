@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from rulegrove.operators.rules import small
+
 EVENT_SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
@@ -23,7 +25,7 @@ def prepared(rows: DataFrame) -> DataFrame:
 
 def classify(events: DataFrame, rules: DataFrame) -> DataFrame:
     """(event_id, ts, topic, score) of events whose value reaches their type's threshold; rules (event_type, topic, threshold, enabled) are few and travel."""
-    return events.join(F.broadcast(rules.where("enabled")), "event_type").where("value >= threshold").select("event_id", "ts", "user_id", "topic", F.round(F.col("value") - F.col("threshold"), 6).alias("score"))
+    return events.join(small(rules.where("enabled")), "event_type").where("value >= threshold").select("event_id", "ts", "user_id", "topic", F.round(F.col("value") - F.col("threshold"), 6).alias("score"))
 
 
 def scale_down(rules: DataFrame, topic: str, factor: float) -> DataFrame:
@@ -80,6 +82,21 @@ def run_to_end(stream: DataFrame, name: str, checkpoint: str, mode: str = "appen
     return stream.sparkSession.table(name)
 
 
+def run_to_folder(stream: DataFrame, folder: str, mode: str = "append") -> DataFrame:
+    """The same through files: each micro-batch writes a folder of its own; of a complete result the last one holds."""
+    last = []
+
+    def put(df: DataFrame, epoch: int) -> None:
+        df.write.mode("overwrite").parquet(f"{folder}/out/batch={epoch}")
+        last.append(epoch)
+
+    stream.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+    read = stream.sparkSession.read.schema(stream.schema)
+    if not last:
+        return stream.sparkSession.createDataFrame([], stream.schema)
+    return read.parquet(*[f"{folder}/out/batch={k}" for k in (last if mode == "append" else last[-1:])])
+
+
 def write_batches(stream: DataFrame, path: str, checkpoint: str, each: Callable[[DataFrame], DataFrame]) -> None:
     """Every micro-batch through `each` to a folder of its own, so a batch that runs again replaces what it wrote."""
 
@@ -87,3 +104,14 @@ def write_batches(stream: DataFrame, path: str, checkpoint: str, each: Callable[
         each(df).write.mode("overwrite").parquet(f"{path}/batch={epoch}")
 
     stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def classify_reloading(stream: DataFrame, rules_path: str, path: str, checkpoint: str) -> None:
+    """Classifies each micro-batch with the rules that stand in `rules_path` when it starts, so a topic scaled down is so from the next batch on."""
+    spark = stream.sparkSession
+    write_batches(stream, path, checkpoint, lambda df: classify(df, spark.read.parquet(rules_path)))
+
+
+def write_by_type(results: DataFrame, path: str) -> None:
+    """Results with `batch` and `type` as folders; a batch written again replaces its own folders only."""
+    results.write.partitionBy("batch", "type").mode("overwrite").option("partitionOverwriteMode", "dynamic").parquet(path)

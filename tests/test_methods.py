@@ -14,6 +14,8 @@ from rulegrove.operators import mining as M
 from rulegrove.operators import selection as S
 from rulegrove.operators import synonyms as Y
 from rulegrove.plans import pipeline as P
+from rulegrove.sources.snapshots import read_snapshot, write_snapshot
+from rulegrove.sources.storage import shared_folder
 from rulegrove.sources.tables import items
 
 RINGS = ["economy small ring size 5 boxed", "economy red ring size 5 boxed", "economy hot ring size 5 boxed", "promo cold ring size 1 boxed", "plated onion ring frozen snack", "pure calamari ring frozen snack tin"]
@@ -104,10 +106,35 @@ def test_lazy_greedy_equals_plain_greedy():
     assert [k for k, _ in S.pick_greedily({"a": {1: 1}}, {"a": 0.0}, 3, set())] == ["a"]
 
 
-def test_wide_greedy_equals_the_grouped_one(spark):
-    touch = spark.createDataFrame([("t", r, p) for r, x in COVER.items() for p in x], "type string, rule_id string, item_id int")
-    conf = spark.createDataFrame([("t", r, c) for r, c in CONF.items()], "type string, rule_id string, conf double")
-    assert [r["rule_id"] for r in S.select_greedy(touch, conf, 5).orderBy("pick").collect()] == S.greedy_wide(touch, conf, 3) == ["A", "E", "F"]
+def test_wide_choice_equals_the_grouped_one(spark):
+    """A type too large for one task is chosen by DataFrame steps, with the same picks, gains and tiers."""
+    rng = random.Random(3)
+    rows = [(t, f"{t}{r}", p) for t in "tu" for r in range(12) for p in range(40) if rng.random() < 0.25] + [("v", r, p) for r, x in COVER.items() for p in x]
+    touch = spark.createDataFrame(rows, "type string, rule_id string, item_id int")
+    conf = spark.createDataFrame(sorted({(t, r, round(rng.random(), 2)) for t, r in sorted({(t, r) for t, r, _ in rows})}), "type string, rule_id string, conf double")
+    for choose in (S.select_greedy, S.select_tiered, S.select_marginal):
+        one, many = ({tuple(r) for r in choose(touch, conf, 5, most=most).collect()} for most in (S.MOST_ENTRIES, 0))
+        assert one == many and {r[0] for r in one} == {"t", "u", "v"}
+    assert S.select_greedy(touch.limit(0), conf, 5).isEmpty()
+
+
+def test_marginal_choice_by_force():
+    rng = random.Random(4)
+    for _ in range(200):
+        cover = {f"r{k}": {c: rng.randrange(1, 4) for c in range(8) if rng.random() < 0.4} for k in range(6)}
+        sizes = {c: n for x in cover.values() for c, n in x.items()}
+        cover = {r: {c: sizes[c] for c in x} for r, x in cover.items()}
+        conf = {r: round(rng.random(), 2) for r in cover}
+        best, want, left = {}, [], set(cover)
+        while left and len(want) < 4:
+            gain = {r: round(sum(n * max(0.0, conf[r] - best.get(c, 0.0)) for c, n in cover[r].items()), 9) for r in left}
+            r = min(left, key=lambda x: (-gain[x], -conf[x], x))
+            if gain[r] <= 0:
+                break
+            want.append(r)
+            best |= {c: max(conf[r], best.get(c, 0.0)) for c in cover[r]}
+            left.remove(r)
+        assert [r for r, _, _ in S.pick_marginally(cover, conf, 4)] == want
 
 
 def test_mining_small(spark):
@@ -141,13 +168,28 @@ def test_white_before_black(spark):
     assert down.run(its).isEmpty() and [r["type"] for r in down.restore(0).run(its).collect()] == ["box"]
 
 
+def test_a_trial_reads_its_own_buckets(spark, folder):
+    its = items(spark, folder)
+    bench = X.DataIndex.write(its, shared_folder(spark))
+    rows = {r["item_id"]: r["tokens"] for r in its.collect()}
+    for words in (["small", "ring"], ["ring", "small"], ["brand", "1", "size", "1"], ["size"], ["1", "1"], ["none"], ["ring", "none"], []):
+        def holds(tokens, words=words):
+            left = iter(tokens)
+            return bool(words) and all(w in left for w in words)
+
+        assert {r["item_id"] for r in bench.try_words(words).collect()} == {i for i, t in rows.items() if holds(t)}, words
+    plan = bench.read(["ring"])._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [bucket" in plan and "PushedFilters: [" in plan.replace("PushedFilters: []", "") and "title" not in plan
+
+
 def test_all_ways_of_running_rules_agree(spark, folder):
     its = items(spark, folder)
     rules = spark.createDataFrame([(f"{a}>{b}", [a, b], f"(^| ){a} (.* )?{b}( |$)") for a in ("small", "economy", "promo", "brand") for b in ("ring", "size", "2")], "rule_id string, words array<string>, pattern string")
     want = X.naive(its, rules)
-    for got in (X.by_rule_index(its, rules, 12), X.by_data_index(X.data_index(its), rules, 12), X.in_grid(its, rules)):
+    bench = X.DataIndex.write(its, shared_folder(spark))
+    for got in (X.by_rule_index(its, rules), X.by_data_index(bench, rules), X.in_grid(its, rules)):
         assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
-    plan = X.by_rule_index(its, rules, 12)._jdf.queryExecution().toString()
+    plan = X.by_rule_index(its, rules)._jdf.queryExecution().toString()
     assert "BroadcastNestedLoopJoin" not in plan and "BroadcastHashJoin" in plan
 
 
@@ -243,3 +285,19 @@ def test_synonym_report_has_every_task():
     from rulegrove.queries import synonyms as Q
 
     assert len(set(Q.ITEM_TASKS)) == 24 and len({n for n, _ in Q.ITEM_TASKS}) == 8 and all(set(g) < set(Q.ADJECTIVES) for _, g in Q.ITEM_TASKS)
+
+
+def test_rule_snapshots(spark, tmp_path):
+    rules = spark.createDataFrame([("a", "x"), ("b", "y")], "rule_id string, pattern string")
+    where = str(tmp_path / "rules")
+    write_snapshot(rules, where, 1)
+    write_snapshot(rules.where("rule_id = 'a'"), where, 2)
+    assert read_snapshot(spark, where).count() == 1 and read_snapshot(spark, where, 1).count() == 2 and read_snapshot(spark, where).columns == ["rule_id", "pattern"]
+    with pytest.raises(Exception, match="exists"):
+        write_snapshot(rules, where, 2)
+
+
+def test_quality_of_nothing(spark):
+    none = spark.createDataFrame([], "item_id long, type string, truth string")
+    row = P.quality(none, none.select("item_id", "truth")).first()
+    assert row["precision"] is None and row["recall"] is None
