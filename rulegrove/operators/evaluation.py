@@ -40,7 +40,12 @@ def shared_sample(touch: DataFrame, n: int, seed: str, most_rounds: int = 50) ->
     """
     cells = touch.groupBy("item_id").agg(F.sort_array(F.collect_set("rule_id")).alias("rules"))
     cells = cells.withColumn("cell", F.md5(F.array_join("rules", ","))).withColumn("rn", F.row_number().over(Window.partitionBy("cell").orderBy(md5_rank_key(F.col("item_id"), seed), "item_id")))
-    summary = cells.groupBy("cell", "rules").agg(F.count("*").alias("size")).collect() if most_rounds else []
+    sizes = cells.groupBy("cell", "rules").agg(F.count("*").alias("size"))
+    # a rule is served by the first cells, in the order below, that together hold n of its items: only cells that some rule may need reach the driver, n a rule at most
+    w = Window.partitionBy("rule").orderBy(F.desc(F.size("rules")), "cell").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = sizes.select("cell", "rules", "size", F.explode("rules").alias("rule")).withColumn("before", F.coalesce(F.sum("size").over(w), F.lit(0)))
+    useful = ranked.where(F.col("before") < n).select("cell", "rules", "size").distinct()
+    summary = useful.collect() if most_rounds else []
     need: dict[str, int] = {}
     for c in summary:
         for r in c["rules"]:

@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 #: Queries of a nearest-neighbour search that may travel to every task.
 MOST_QUERIES = 100_000
+#: Queries compared with a batch at a time, so the matrix of similarities is bounded.
+QUERIES_AT_ONCE = 512
 
 
 def naive_bayes(train: DataFrame, test: DataFrame, label: str = "label") -> DataFrame:
@@ -47,10 +49,16 @@ def nearest(train: DataFrame, queries: DataFrame, k: int) -> DataFrame:
             x = np.array(b.column(1).to_pylist(), np.float64)
             x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
             own, label = b.column(0).to_numpy(), np.array(b.column(2).to_pylist())
-            sims = np.round(probe @ x.T, 6)
-            order = np.lexsort((np.broadcast_to(own, sims.shape), -sims), axis=1)[:, :k]
-            q = np.repeat(np.arange(len(ids)), order.shape[1])
-            yield pa.RecordBatch.from_pydict({"query_id": ids[q], "vec_id": own[order.ravel()], "label": pa.array(label[order.ravel()], pa.int32()), "sim": sims[q, order.ravel()]})
+            for low in range(0, len(ids), QUERIES_AT_ONCE):
+                sims = np.round(probe[low : low + QUERIES_AT_ONCE] @ x.T, 6)
+                # all that are as near as the k-th nearest, then the first k of these
+                least = -np.partition(-sims, min(k, len(own)) - 1, axis=1)[:, min(k, len(own)) - 1]
+                q, j = np.nonzero(sims >= least[:, None])
+                order = np.lexsort((own[j], -sims[q, j], q))
+                q, j = q[order], j[order]
+                place = np.arange(len(q)) - np.searchsorted(q, q)
+                q, j = q[place < k], j[place < k]
+                yield pa.RecordBatch.from_pydict({"query_id": ids[low + q], "vec_id": own[j], "label": pa.array(label[j], pa.int32()), "sim": sims[q, j]})
 
     best = train.select("vec_id", "embedding", F.col("label").cast("int")).mapInArrow(run, "query_id long, vec_id long, label int, sim double")
     w = Window.partitionBy("query_id").orderBy(F.desc("sim"), "vec_id")

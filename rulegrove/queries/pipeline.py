@@ -60,10 +60,12 @@ query("final_filter", f"{CHAIN} select * from final")(final)
 query("crowd_sample", f"{CHAIN} select item_id, type from sample")(lambda s, d: P.sample_results(final(s, d), 150, "crowd").select("item_id", "type"))
 query("crowd_majority", f"{CHAIN} select item_id, type, truth, ok from verdicts")(lambda s, d: verdicts(s, d).select("item_id", "type", "truth", "ok"))
 query("batch_acceptance", f"{CHAIN} select item_id % 3 as batch, count(*) as n, count(*) filter (ok) as n_ok, round(count(*) filter (ok) / count(*), 6) as precision, round(count(*) filter (ok) / count(*), 6) >= 0.92 as accepted from verdicts group by 1")(lambda s, d: P.accept(verdicts(s, d).withColumn("batch", F.col("item_id") % 3), ["batch"]))
-query("error_patterns", f"{CHAIN} select type, brand, count(*) as n, string_agg(item_id, ',' order by item_id) as item_ids from verdicts where not ok group by 1, 2")(lambda s, d: verdicts(s, d).where("not ok").join(items(s, d).select("item_id", "brand"), "item_id").groupBy("type", "brand").agg(F.count("*").alias("n"), F.array_join(F.sort_array(F.collect_list("item_id")), ",").alias("item_ids")))
+#: Flagged results: those that a labelling with a tenth of errors speaks against, as the clean truth flags next to none.
+flagged = lambda s, d: votes(s, d).join(noisy_items(s, d).select("item_id", "label", "brand"), "item_id").where("type <> label")
+query("error_patterns", f"{CHAIN} select t.type, brand, count(*) as n, min(item_id) as first_item from top t join noisy n using (item_id) where t.type <> n.label group by 1, 2")(lambda s, d: flagged(s, d).groupBy("type", "brand").agg(F.count("*").alias("n"), F.min("item_id").alias("first_item")))
 query("manual_queue", f"{CHAIN} select item_id, price from (select item_id from top where score < 1.2) join items using (item_id) order by price desc, item_id limit 20")(lambda s, d: P.manual_queue(P.decline(votes(s, d), LEAST)[1], items(s, d), 20))
 query("explain_items", f"{CHAIN} select item_id, f.type, rule_ids from final f join module m using (item_id, type)")(lambda s, d: P.explain(module(s, d), final(s, d)))
-query("blame_rules", f"{CHAIN} select unnest(string_split(rule_ids, ',')) as rule_id, count(*) as errors from top f join module m using (item_id, type) join items i using (item_id) where f.type <> i.type group by 1")(lambda s, d: P.blame(votes(s, d).join(truth(s, d), "item_id").where("type <> truth"), module(s, d)))
+query("blame_rules", f"{CHAIN} select unnest(string_split(rule_ids, ',')) as rule_id, count(*) as errors from top f join module m using (item_id, type) join noisy n using (item_id) where f.type <> n.label group by 1")(lambda s, d: P.blame(flagged(s, d), module(s, d)))
 query("precision_by_batch", f"{CHAIN}, b as (select item_id // 250 as batch, count(*) as n, count(*) filter (t.type = i.type) as n_ok from top t join items i using (item_id) group by 1) select batch, n, n_ok, round(n_ok / n, 6) as precision, round(avg(n_ok / n) over (order by batch rows between 2 preceding and current row), 6) as moving from b")(
     lambda s, d: votes(s, d).join(truth(s, d), "item_id").groupBy(F.floor(F.col("item_id") / 250).alias("batch")).agg(F.count("*").alias("n"), F.count_if(F.expr("type = truth")).alias("n_ok")).select("*", F.round(F.col("n_ok") / F.col("n"), 6).alias("precision"), F.round(F.avg(F.col("n_ok") / F.col("n")).over(W.orderBy("batch").rowsBetween(-2, 0)), 6).alias("moving")))
 state = P.RuleState(tuple(WHITE), tuple(BLACK))
