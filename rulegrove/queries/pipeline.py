@@ -12,6 +12,7 @@ from rulegrove.plans import pipeline as P
 from rulegrove.queries.generation import SUPPORT, Q, Mined, mined_sql, tier_touches
 from rulegrove.queries.rules import BLACK, MODULE_SQL, WHITE, WHITE_SQL, module, touches_sql
 from rulegrove.registry import query
+from rulegrove.sources.storage import written
 from rulegrove.sources.tables import ITEMS_SQL, LISTINGS_SQL, NOISY_SQL, items, listings, noisy_items, table
 
 truth = lambda s, d: items(s, d).select("item_id", F.col("type").alias("truth"))
@@ -126,7 +127,8 @@ def decline_before_after(s, d):
         t = held.join(sure, "item_id", "left")
         return t.agg(F.count("*").alias("n"), F.count_if(F.col("type").isNull()).alias("declined"), F.round(F.count_if(F.expr("type = truth")) / F.nullif(F.count("type"), F.lit(0)), 6).alias("precision")).select(F.lit(name).alias("phase"), "*")
 
-    return phase("before", preds(s, d)).union(phase("after", preds(s, d).union(said)))
+    base = written(preds(s, d))
+    return phase("before", base).union(phase("after", base.union(said)))
 
 
 # ---- batches, drift, gaps ----
