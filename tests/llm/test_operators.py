@@ -662,6 +662,39 @@ def test_empty_tables(spark):
     assert manifest == [] and token_records.read_records(spark, folder, manifest).isEmpty()
 
 
+def test_empty_tables_of_the_other_operators(spark, folder):
+    none = frame(spark, [])
+    benchmark = spark.read.parquet(f"{folder}/benchmark.parquet")
+    sets = decontamination.read_items(benchmark, none)
+    assert decontamination.contaminated(none, sets).isEmpty() and decontamination.drop_contaminated(none, sets).isEmpty()
+    assert bpe_codec.codec_digests(none, BYTE).isEmpty() and pii.redact_documents(none).isEmpty() and near_dedup.drop_near_copies(none).isEmpty()
+
+
+def pipeline_folder(spark, path, rows, folder):
+    """A folder of tables with these documents, columns of clashing names beside them, and the given labels and benchmark."""
+    names = ("bands", "cluster", "class_id", "rep", "d1", "n_shingles", "kept", "digest", "row")
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    docs.withColumns({n: F.lit(1) for n in names}).write.parquet(f"{path}/documents.parquet")
+    for name in ("labels", "benchmark"):
+        spark.read.parquet(f"{folder}/{name}.parquet").write.parquet(f"{path}/{name}.parquet")
+    return str(path)
+
+
+def test_pipeline_of_odd_rows(spark, folder, tmp_path):
+    import corpus_pipeline
+
+    assert corpus_pipeline.run(spark, pipeline_folder(spark, tmp_path / "none", [], folder)).isEmpty()
+    r = random.Random(12)
+    prose = lambda: ". ".join(" ".join("".join(r.choices("abcdefghijklmnop", k=r.randrange(2, 9))) for _ in range(12)) for _ in range(30)) + "."
+    one, two, three = prose(), prose(), prose()
+    (item,) = duckdb.sql(f"select text from '{folder}/benchmark.parquet' order by item_id limit 1").fetchone()
+    rows = [(1, one), (1, one), (2, one), (3, None), (4, ""), (None, two), (5, two), (6, three + " mail a.b@c.example.com " + "<|endoftext|>" * 2000), (7, prose() + " " + item), (8, prose() + " " + "x" * 1_000_000)]
+    got = sorted((x["doc_id"] is not None, x["doc_id"] or 0, x["n_tokens"]) for x in corpus_pipeline.run(spark, pipeline_folder(spark, tmp_path / "odd", rows, folder)).collect())
+    # the empty ones and the leak go, copies become one, a row without an id is a copy of nothing
+    assert [(a, b) for a, b, _ in got] == [(False, 0), (True, 1), (True, 5), (True, 6), (True, 8)]
+    assert dict((b, n) for a, b, n in got if a)[6] > 2000
+
+
 def test_pipeline(spark, folder):
     import corpus_pipeline
 
