@@ -25,6 +25,8 @@ from tokenizers import Tokenizer
 
 #: Distinct keys a worker remembers before it starts again; bounds its memory. Longer keys than this are not kept.
 CACHE_KEYS, CACHE_KEY_CHARS = 600_000, 256
+#: Units whose ids a worker remembers; fewer, as workers of a pipeline keep them beside what other stages hold.
+UNIT_KEYS = 200_000
 #: Up to here Python's and the library's Unicode tables agree; other characters are split by the library's pre-tokenizer.
 EXOTIC = re.compile(r"[ɐ-\U0010ffff]")
 # White space, letters and numbers below U+0250 as the library has them, and the pre-token pattern of byte-level BPE.
@@ -178,7 +180,7 @@ class UnitEncoder:
     def __init__(self, bpe: ByteBpe):
         self.bpe = bpe
         self.code = "H" if max(bpe.bytes_of) < 1 << 16 else "I"
-        self.known = Remembered(self._unit)
+        self.known = Remembered(self._unit, UNIT_KEYS)
 
     def pack(self, ids: list[int]) -> bytes:
         return array(self.code, ids).tobytes()
