@@ -179,7 +179,8 @@ def test_a_trial_reads_its_own_buckets(spark, folder):
 
         assert {r["item_id"] for r in bench.try_words(words).collect()} == {i for i, t in rows.items() if holds(t)}, words
     plan = bench.read(["ring"])._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [bucket" in plan and "PushedFilters: [" in plan.replace("PushedFilters: []", "") and "title" not in plan
+    part = lambda name: plan.partition(f"{name}: [")[2].partition("]")[0]
+    assert "bucket#" in part("PartitionFilters") and "word" in part("PushedFilters") and "title" not in plan
 
 
 def test_all_ways_of_running_rules_agree(spark, folder):
