@@ -357,7 +357,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     texts = rows.repartition("doc_id")
     owners = rows.groupBy("digest").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.min("digest").alias("own"))
     known = texts.join(owners, "doc_id", "left")
-    first = known.where("digest = own").select("doc_id", "text")
+    # said by two comparisons, as an equality would become a key of the join and ask for another exchange of the texts
+    first = known.where("digest >= own and digest <= own").select("doc_id", "text")
     pieces = first.mapInArrow(scan_pieces, "doc_id long, h long, run long")
     # the counts are dealt out once more, as only a join of bare exchanges can be split where a fingerprint is hot
     repeated = pieces.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h", (F.col("n") > WIDE).alias("wide")).repartition(F.col("h") + 1)
