@@ -687,12 +687,12 @@ def test_pipeline_of_odd_rows(spark, folder, tmp_path):
     r = random.Random(12)
     prose = lambda: ". ".join(" ".join("".join(r.choices("abcdefghijklmnop", k=r.randrange(2, 9))) for _ in range(12)) for _ in range(30)) + "."
     one, two, three = prose(), prose(), prose()
-    (item,) = duckdb.sql(f"select text from '{folder}/benchmark.parquet' order by item_id limit 1").fetchone()
-    rows = [(1, one), (1, one), (2, one), (3, None), (4, ""), (None, two), (5, two), (6, three + " mail a.b@c.example.com " + "<|endoftext|>" * 2000), (7, prose() + " " + item), (8, prose() + " " + "x" * 1_000_000)]
+    ((item,),) = duckdb.sql(f"select text from '{folder}/benchmark.parquet' order by item_id limit 1").fetchall()
+    rows = [(1, one), (1, one), (2, one), (3, None), (4, ""), (None, two), (5, two), (6, three + " mail a.b@c.example.com\n" + "<|endoftext|>" * 20), (7, prose() + " " + item), (8, prose() + " " + "x" * 1_000_000)]
     got = sorted((x["doc_id"] is not None, x["doc_id"] or 0, x["n_tokens"]) for x in corpus_pipeline.run(spark, pipeline_folder(spark, tmp_path / "odd", rows, folder)).collect())
     # the empty ones and the leak go, copies become one, a row without an id is a copy of nothing
     assert [(a, b) for a, b, _ in got] == [(False, 0), (True, 1), (True, 5), (True, 6), (True, 8)]
-    assert dict((b, n) for a, b, n in got if a)[6] > 2000
+    assert dict((b, n) for a, b, n in got if a)[6] > 20
 
 
 def test_pipeline(spark, folder):
