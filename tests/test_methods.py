@@ -302,3 +302,26 @@ def test_quality_of_nothing(spark):
     none = spark.createDataFrame([], "item_id long, type string, truth string")
     row = P.quality(none, none.select("item_id", "truth")).first()
     assert row["precision"] is None and row["recall"] is None
+
+
+def test_mining_writes_its_levels(spark):
+    rows = titles(spark, ["a b c", "a b c", "b a c", "c b"]).withColumn("type", F.lit("t"))
+    found = M.mine(rows, support=0.3)
+    assert {(" ".join(r["seq"]), r["n"]) for r in found.collect()} == {("a", 3), ("b", 4), ("c", 4), ("a b", 2), ("a c", 3), ("b c", 3), ("a b c", 2)}
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Aggregate" not in plan  # a level that stands in the plan of the next ones three times fills the driver
+
+
+def test_equal_titles_count_as_many(spark):
+    one = spark.createDataFrame([("t", "r1", 1, 3), ("t", "r2", 1, 3), ("t", "r1", 2, 1)], "type string, rule_id string, item_id long, n long")
+    each = spark.createDataFrame([("t", r, i) for r, i in (("r1", 1), ("r1", 2), ("r1", 3), ("r2", 1), ("r2", 2), ("r2", 3), ("r1", 4))], "type string, rule_id string, item_id long")
+    conf = spark.createDataFrame([("t", "r1", 0.5), ("t", "r2", 0.9)], "type string, rule_id string, conf double")
+    for run in (S.cells, lambda x: S.select_greedy(x, conf, 5), lambda x: S.objective(conf, x, conf), lambda x: S.review_queue(conf.withColumn("tier", F.lit("high")), x)):
+        assert sorted(map(tuple, run(one).collect()), key=repr) == sorted(map(tuple, run(each).collect()), key=repr)
+    assert [tuple(r) for r in S.objective(conf, one, conf).collect()] == [("t", 3.2, 4)]
+
+
+def test_coverage_of_equal_titles(spark):
+    rows = titles(spark, ["a x b", "a x b", "b a"]).withColumn("type", F.lit("t"))
+    rules = spark.createDataFrame([("t", "r", ["a", "b"])], "type string, rule_id string, seq array<string>")
+    assert sorted(tuple(r) for r in M.coverage(rules, rows).collect()) == [("t", "r", 1), ("t", "r", 2)]
