@@ -63,7 +63,7 @@ query("op_win_rank", f"select o_orderkey, row_number() over w as rn, rank() over
 query("op_win_ntile", f"select o_orderkey, ntile(4) over w as quarter from orders {WIN}")(lambda s, d: O(s, d).select("o_orderkey", F.ntile(4).over(by("o_orderdate", "o_orderkey")).alias("quarter")))
 query("op_win_lag", f"select o_orderkey, lag(o_orderkey) over w as before, lead(o_orderkey) over w as after from orders {WIN}")(lambda s, d: O(s, d).select("o_orderkey", F.lag("o_orderkey").over(by("o_orderdate", "o_orderkey")).alias("before"), F.lead("o_orderkey").over(by("o_orderdate", "o_orderkey")).alias("after")))
 query("op_win_running", "select o_orderkey, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding), 4) as total from orders")(lambda s, d: O(s, d).select("o_orderkey", F.round(F.sum("o_totalprice").over(by("o_orderdate", "o_orderkey").rowsBetween(W.unboundedPreceding, 0)), 4).alias("total")))
-query("op_win_range", "select event_id, count(*) over (partition by user_id order by epoch(ts)::bigint range between 86400 preceding and current row) as n from events")(lambda s, d: t(s, d, "events").select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("long")).rangeBetween(-86400, 0)).alias("n")))
+query("op_win_range", "select event_id, count(*) over (partition by user_id order by epoch(ts)::bigint range between 86400 preceding and current row) as n from events")(lambda s, d: t(s, d, "events").select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.rint(F.col("ts").cast("timestamp").cast("double")).cast("long")).rangeBetween(-86400, 0)).alias("n")))
 query("op_win_moving", "select o_orderkey, round(avg(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row), 4) as mean3 from orders")(lambda s, d: O(s, d).select("o_orderkey", F.round(F.avg("o_totalprice").over(by("o_orderdate", "o_orderkey").rowsBetween(-2, 0)), 4).alias("mean3")))
 query("op_win_first_last", f"select o_orderkey, first_value(o_orderkey) over w as first, last_value(o_orderkey) over w as last from orders {WIN}")(lambda s, d: O(s, d).select("o_orderkey", F.first("o_orderkey").over(by("o_orderdate", "o_orderkey")).alias("first"), F.last("o_orderkey").over(by("o_orderdate", "o_orderkey")).alias("last")))
 query("op_win_percent", f"select o_orderkey, round(percent_rank() over w, 6) as pr from orders {WIN}")(lambda s, d: O(s, d).select("o_orderkey", F.round(F.percent_rank().over(by("o_orderdate", "o_orderkey")), 6).alias("pr")))

@@ -325,3 +325,15 @@ def test_coverage_of_equal_titles(spark):
     rows = titles(spark, ["a x b", "a x b", "b a"]).withColumn("type", F.lit("t"))
     rules = spark.createDataFrame([("t", "r", ["a", "b"])], "type string, rule_id string, seq array<string>")
     assert sorted(tuple(r) for r in M.coverage(rules, rows).collect()) == [("t", "r", 1), ("t", "r", 2)]
+
+
+def test_ranges_round_fractions_of_seconds(spark, tmp_path):
+    import duckdb
+
+    from rulegrove import catalog
+    from tests.compare import check
+
+    at = ["2024-01-01 00:00:00.6", "2024-01-02 00:00:00.4", "2024-01-02 00:00:00.5", "2024-01-02 00:00:01.5", "2024-01-02 00:00:02.5", "1969-12-31 23:59:59.5", None, None]
+    values = ", ".join(f"({k}::bigint, 1::bigint, {f'timestamp {t!r}' if t else 'null::timestamp'})" for k, t in enumerate(at))
+    duckdb.execute(f"copy (select * from (values {values}) v(event_id, user_id, ts)) to '{tmp_path}/events.parquet' (format parquet)")
+    assert check(spark, str(tmp_path), "op_win_range", catalog.QUERIES, catalog.ORACLES) == "same: 8"
