@@ -337,3 +337,19 @@ def test_ranges_round_fractions_of_seconds(spark, tmp_path):
     values = ", ".join(f"({k}::bigint, 1::bigint, {f'timestamp {t!r}' if t else 'null::timestamp'})" for k, t in enumerate(at))
     duckdb.execute(f"copy (select * from (values {values}) v(event_id, user_id, ts)) to '{tmp_path}/events.parquet' (format parquet)")
     assert check(spark, str(tmp_path), "op_win_range", catalog.QUERIES, catalog.ORACLES) == "same: 8"
+
+
+@pytest.mark.parametrize("name", ["maint_consolidate", "maint_orphans", "maint_ruleset_diff", "maint_split", "maint_subsumed_syntax", "rules_parse"])
+def test_rules_come_from_a_table(spark, folder, name):
+    from rulegrove import catalog
+
+    found = catalog.QUERIES[name](spark, folder)
+    assert any("part.parquet" in f for f in found.inputFiles()) and found.count() > 0
+
+
+def test_split_of_a_rule_set(spark):
+    from rulegrove.operators.maintenance import split_rules
+
+    rules = spark.createDataFrame([("a", "(x|y) z|w"), ("b", None), ("c", "q")], "rule_id string, pattern string")
+    assert sorted(tuple(r) for r in split_rules(rules).collect()) == [("a.1", "(x|y) z"), ("a.2", "w"), ("c.1", "q")]
+    assert split_rules(rules.where("rule_id = 'b'")).collect() == []
