@@ -9,6 +9,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulegrove.functions.text import grams, jaccard
+from rulegrove.sources.storage import written
+
+#: Words of 64 bits in the bitmap of a record's grams.
+WORDS = 8
 
 
 @dataclass(frozen=True)
@@ -52,20 +56,36 @@ def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence
     Grams are ordered from rare to common inside each block of `equal`; two sets that
     similar share a gram among each one's first |g| - ceil(least * |g|) + 1. So a large
     block, or no block at all, makes no pair of records that share common grams only.
+    Where they meet, bitmaps of their grams bound how many only one of them has, so
+    that few pairs but similar ones are exchanged with their grams. Records with equal
+    texts meet others as one; their pairs are listed at the end.
     """
-    base = records.select("id", *equal, grams(F.lower(text)).alias("g"))
+    known = records.where(F.col(text).isNotNull())
     if equal:
-        base = base.dropna(subset=list(equal))
+        known = known.dropna(subset=list(equal))
+    class_ = [*equal, F.sha2(F.lower(text), 256).alias("digest")]
+    same = known.select("id", *class_)
+    members = written(same.join(same.groupBy(*equal, "digest").agg(F.min("id").alias("rep")), [*equal, "digest"]).select("id", "rep"))
+    base = known.join(members.where("id = rep").select("id"), "id", "left_semi").select("id", *equal, grams(F.lower(text)).alias("g"))
     long = base.select("id", *equal, F.explode("g").alias("gram"))
     frequency = long.groupBy(*equal, "gram").agg(F.count("*").alias("df")).where("df > 1")
-    ordered = long.join(frequency, [*equal, "gram"]).groupBy("id", *equal).agg(F.sort_array(F.collect_list(F.struct("df", "gram"))).alias("o"))
+    bit = F.pmod(F.xxhash64("gram"), F.lit(64 * WORDS)).cast("int")
+    bits = [F.coalesce(F.bit_or(F.when(F.floor(bit / 64) == k, F.call_function("shiftleft", F.lit(1).cast("long"), bit % 64))), F.lit(0).cast("long")).alias(f"b{k}") for k in range(WORDS)]
+    ordered = long.join(frequency, [*equal, "gram"]).groupBy("id", *equal).agg(F.sort_array(F.collect_list(F.struct("df", "gram"))).alias("o"), *bits)
     # a gram that only one record has can't be shared; it takes a place in the prefix, but needs no row
     n, rare = F.size("g"), F.size("g") - F.size("o")
-    prefix = base.join(ordered, ["id", *equal]).select("id", *equal, n.alias("n"), F.explode(F.slice("o", 1, F.greatest(n - F.ceil(least * n - 1e-9).cast("int") + 1 - rare, F.lit(0)))).alias("p")).select("id", *equal, "n", "p.gram")
+    maps = [f"b{k}" for k in range(WORDS)]
+    prefix = base.join(ordered, ["id", *equal]).select("id", *equal, *maps, n.alias("n"), F.explode(F.slice("o", 1, F.greatest(n - F.ceil(least * n - 1e-9).cast("int") + 1 - rare, F.lit(0)))).alias("p")).select("id", *equal, *maps, "n", "p.gram")
     pairs = prefix.alias("a").join(prefix.alias("b"), [F.col(f"a.{c}") == F.col(f"b.{c}") for c in [*equal, "gram"]]).where("a.id < b.id").where(F.least("a.n", "b.n") >= F.greatest("a.n", "b.n") * least - 1e-9)
+    # a bit that only one bitmap has stands for a gram that only one record has; the slack is wider than the rounding of similarities
+    apart = sum((F.bit_count(F.col(f"a.{c}").bitwiseXOR(F.col(f"b.{c}"))) for c in maps), F.lit(0))
+    pairs = pairs.where(apart <= (F.col("a.n") + F.col("b.n")) * ((1 - least) / (1 + least) + 1e-8))
     pairs = pairs.select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b")).distinct()
     full = pairs.join(base.select(F.col("id").alias("id_a"), F.col("g").alias("ga")), "id_a").join(base.select(F.col("id").alias("id_b"), F.col("g").alias("gb")), "id_b")
-    return full.select("id_a", "id_b", F.round(jaccard(F.col("ga"), F.col("gb")), 9).alias("similarity")).where(F.col("similarity") >= least)
+    alike = full.select("id_a", "id_b", F.round(jaccard(F.col("ga"), F.col("gb")), 9).alias("similarity")).where(F.col("similarity") >= least)
+    each = alike.join(members.select(F.col("rep").alias("id_a"), F.col("id").alias("x")), "id_a").join(members.select(F.col("rep").alias("id_b"), F.col("id").alias("y")), "id_b")
+    copies = members.alias("a").join(members.alias("b"), "rep").where("a.id < b.id").select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"), F.lit(1.0).alias("similarity"))
+    return each.select(F.least("x", "y").alias("id_a"), F.greatest("x", "y").alias("id_b"), "similarity").union(copies)
 
 
 def match_by_minhash(records: DataFrame, text: str, least: float, tables: int = 8) -> DataFrame:
