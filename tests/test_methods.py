@@ -304,6 +304,24 @@ def test_quality_of_nothing(spark):
     assert row["precision"] is None and row["recall"] is None
 
 
+def test_rules_are_broadcast_lightly(spark, folder):
+    """A level is broadcast once for both of its joins, and titles meet rules by ids alone: broadcasts pass through the driver."""
+    from rulegrove.queries.generation import Mined
+
+    rows = items(spark, folder).where("item_id % 4 = 0")
+    m = Mined.of(rows, 0.1)
+    (sent,) = [line for line in m.touched._jdf.queryExecution().executedPlan().toString().splitlines() if "BroadcastExchange" in line]
+    assert "List(input[0, string" in sent and "input[1" not in sent
+    assert {tuple(r) for r in m.coverage.collect()} == {tuple(r) for r in M.coverage(m.rules, rows).collect()}
+    level = m.sequences.where("size(seq) = 2").withColumn("rest", F.array(F.lit("size")))
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        plan = M._longer(level, F.broadcast(level.select("type", "seq")), 3)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    assert plan.count("BroadcastExchange") - plan.count("ReusedExchange") <= 1 and "ReusedExchange" in plan
+
+
 def test_mining_writes_its_levels(spark):
     rows = titles(spark, ["a b c", "a b c", "b a c", "c b"]).withColumn("type", F.lit("t"))
     found = M.mine(rows, support=0.3)
