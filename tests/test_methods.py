@@ -322,6 +322,14 @@ def test_rules_are_broadcast_lightly(spark, folder):
     assert plan.count("BroadcastExchange") - plan.count("ReusedExchange") <= 1 and "ReusedExchange" in plan
 
 
+def test_touches_are_not_broadcast(spark, folder):
+    """Touches made of a small file of titles are far larger than Spark takes them for, and a broadcast of them fills the driver."""
+    from rulegrove.queries.generation import Mined, objective
+
+    plan = objective(Mined.of(items(spark, folder), 0.1), 3)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" in plan and "rightHint=(strategy=broadcast)" in plan and plan.count("Join Inner") == 1
+
+
 def test_mining_writes_its_levels(spark):
     rows = titles(spark, ["a b c", "a b c", "b a c", "c b"]).withColumn("type", F.lit("t"))
     found = M.mine(rows, support=0.3)
