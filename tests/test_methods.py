@@ -330,6 +330,31 @@ def test_touches_are_not_broadcast(spark, folder):
     assert "Join" in plan and "rightHint=(strategy=broadcast)" in plan and plan.count("Join Inner") == 1
 
 
+def test_few_titles_are_many_tasks(spark, folder):
+    """A few kB of titles make far more sub-sequences; they are dealt to as many tasks as a shuffle has, 4 in these tests."""
+    rows = items(spark, folder)
+    equal = M.equal_titles(rows)
+    assert len(equal.inputFiles()) == 4
+    want = rows.groupBy("type", "tokens").count()
+    assert sorted(map(repr, equal.select("type", "tokens", "n").collect())) == sorted(map(repr, want.withColumnRenamed("count", "n").collect()))
+    assert equal.select("title").distinct().count() == equal.count()
+
+
+def test_only_held_items_are_judged(spark, folder, monkeypatch):
+    from rulegrove.queries import generation as G
+    from rulegrove.queries import pipeline as Q
+
+    kept, found, touches = [], [], Q.tier_touches
+    monkeypatch.setattr(Q, "written", lambda df: kept.append(df) or df)
+    monkeypatch.setattr(Q, "tier_touches", lambda *a: found.append(touches(*a)) or found[-1])
+    Q.decline_before_after(spark, folder)
+    held = {tuple(r) for r in Q.preds(spark, folder).collect() if r["item_id"] % 5 == 0}
+    assert {tuple(r) for r in kept[0].collect()} == held and held
+    monkeypatch.setattr(G, "tier_touches", lambda *a: found.append(touches(*a)) or found[-1])
+    G.decline_reduction(spark, folder, G.some(spark, folder), 3)
+    assert [{r["item_id"] % 5 for r in f.collect()} for f in found] == [{0}, {0}]
+
+
 def test_mining_writes_its_levels(spark):
     rows = titles(spark, ["a b c", "a b c", "b a c", "c b"]).withColumn("type", F.lit("t"))
     found = M.mine(rows, support=0.3)
