@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulegrove.functions.text import grams, jaccard
+from rulegrove.operators.gram_blocks import signed, similar
 from rulegrove.sources.storage import written
 
 #: Words of 64 bits in the bitmap of a record's grams.
@@ -58,11 +59,17 @@ def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence
     block, or no block at all, makes no pair of records that share common grams only.
     Where they meet, bitmaps of their grams bound how many only one of them has, so
     that few pairs but similar ones are exchanged with their grams. Records with equal
-    texts meet others as one; their pairs are listed at the end.
+    texts meet others as one; their pairs are listed at the end. With no block at all,
+    `gram_blocks` takes the same steps inside tasks: bitmaps, prefixes, whole sets.
     """
-    known = records.where(F.col(text).isNotNull())
-    if equal:
-        known = known.dropna(subset=list(equal))
+    known = records.where(F.col(text).isNotNull() & F.col("id").isNotNull())
+    if not equal:
+        signs = signed(known, F.lower(text))
+        same = signs.select("id", "digest")
+        members = written(same.join(same.groupBy("digest").agg(F.min("id").alias("rep")), "digest").select("id", "rep"))
+        alike = similar(signs.join(members.where("id = rep").select("id"), "id", "left_semi"), known, F.lower(text), least)
+        return _with_copies(alike.select("id_a", "id_b", F.round(F.col("both") / F.col("n"), 9).alias("similarity")).where(F.col("similarity") >= least), members)
+    known = known.dropna(subset=list(equal))
     class_ = [*equal, F.sha2(F.lower(text), 256).alias("digest")]
     same = known.select("id", *class_)
     members = written(same.join(same.groupBy(*equal, "digest").agg(F.min("id").alias("rep")), [*equal, "digest"]).select("id", "rep"))
@@ -83,6 +90,11 @@ def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence
     pairs = pairs.select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b")).distinct()
     full = pairs.join(base.select(F.col("id").alias("id_a"), F.col("g").alias("ga")), "id_a").join(base.select(F.col("id").alias("id_b"), F.col("g").alias("gb")), "id_b")
     alike = full.select("id_a", "id_b", F.round(jaccard(F.col("ga"), F.col("gb")), 9).alias("similarity")).where(F.col("similarity") >= least)
+    return _with_copies(alike, members)
+
+
+def _with_copies(alike: DataFrame, members: DataFrame) -> DataFrame:
+    """Pairs of all records, from those of one record of each text; members are (id, rep)."""
     each = alike.join(members.select(F.col("rep").alias("id_a"), F.col("id").alias("x")), "id_a").join(members.select(F.col("rep").alias("id_b"), F.col("id").alias("y")), "id_b")
     copies = members.alias("a").join(members.alias("b"), "rep").where("a.id < b.id").select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"), F.lit(1.0).alias("similarity"))
     return each.select(F.least("x", "y").alias("id_a"), F.greatest("x", "y").alias("id_b"), "similarity").union(copies)

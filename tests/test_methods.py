@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import random
 
+import pyarrow as pa
 import pytest
+from pyarrow.parquet import write_table
 from pyspark.sql import functions as F
 
 from rulegrove.functions.text import contains_in_order, tokens
@@ -282,6 +284,45 @@ def test_documents_match_whole_and_in_all_languages(spark, folder):
     assert not any(v in m for m in masked.values() for v in "aeiou") and sum(map(len, masked.values())) > 50 * len(masked)
 
 
+def test_prefix_filter_reads_all_texts_to_their_end(spark, tmp_path):
+    """Texts that differ after 200 characters only, that are alike but for their first 200, and that are not German."""
+    from rulegrove import catalog
+    from tests.compare import check
+
+    r = random.Random(4)
+    words = lambda n: " ".join("".join(r.choices("abcdefghijklmnop", k=6)) for _ in range(n))
+    head, body = words(40), words(400)
+    docs = [(1, head + words(300), "de"), (2, head + words(300), "de"), (3, words(30) + body, "de"), (4, words(30) + body, "fr"), (5, body, "en"), (6, body.upper(), None), (7, "", "en"), (8, "ab", "en"), (9, "AB", "de"), (10, "日本😀語" * 3, "xx"), (11, "日本😀語" * 4, "xx")]
+    write_table(pa.table([list(c) for c in zip(*docs)], ["doc_id", "text", "lang"]), tmp_path / "documents.parquet")
+    write_table(pa.table([[0, 1], [body + words(20), head]], ["item_id", "text"]), tmp_path / "benchmark.parquet")
+    got = {(r["id_a"], r["id_b"]) for r in catalog.QUERIES["em_prefix_filter"](spark, str(tmp_path)).collect()}
+    m = 1000000
+    assert {(m + 3, m + 4), (m + 5, m + 6), (0, m + 5), (m + 8, m + 9), (m + 10, m + 11)} <= got and not {(m + 1, m + 2), (1, m + 1)} & got
+    assert check(spark, str(tmp_path), "em_prefix_filter", catalog.QUERIES, catalog.ORACLES) == f"same: {len(got)}"
+
+
+@pytest.mark.parametrize("least", [0.5, 0.8, 1.0])
+def test_blocks_of_gram_sets_lose_no_pair(spark, monkeypatch, least):
+    """Many small blocks, sets of one gram to some thousands, equal texts, null texts and null ids, against every pair."""
+    from rulegrove.operators import gram_blocks, matching
+
+    monkeypatch.setattr(gram_blocks, "BLOCK", (4, 16))
+    r = random.Random(5)
+    texts = ["", "a", "ab", "abc", "abcd", "ABCD", "é日😀", "é日😀x"]
+    for n in (5, 12, 40, 150, 700, 3000):
+        for _ in range(5):
+            t = r.choices("abcdefghij klmn", k=n)
+            texts.append("".join(t))
+            for share in (0.01, 0.04, 0.1):
+                texts.append("".join(r.choice("xyz") if r.random() < share else c for c in t))
+    rows = [*enumerate(texts + texts[:9], -5), (None, "abc"), (None, None), (999, None)]
+    got = matching.match_by_prefix(spark.createDataFrame(rows, "id long, text string"), "text", least).collect()
+    sets = {i: {t[k : k + 3] for k in range(max(len(t) - 2, 1))} for i, t in ((i, t.lower()) for i, t in rows if i is not None and t is not None)}
+    want = {(a, b): round(len(x & y) / len(x | y), 9) for a, x in sets.items() for b, y in sets.items() if a < b}
+    want = {p: v for p, v in want.items() if v >= least}
+    assert len(got) == len(want) > 20 and {(r["id_a"], r["id_b"]): r["similarity"] for r in got} == pytest.approx(want, abs=2e-9)
+
+
 def test_synonym_report_has_every_task():
     from rulegrove.queries import synonyms as Q
 
