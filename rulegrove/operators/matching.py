@@ -67,8 +67,8 @@ def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence
         signs = signed(known, F.lower(text))
         same = signs.select("id", "digest")
         members = written(same.join(same.groupBy("digest").agg(F.min("id").alias("rep")), "digest").select("id", "rep"))
-        alike = similar(signs.join(members.where("id = rep").select("id"), "id", "left_semi"), known, F.lower(text), least)
-        return _with_copies(alike.select("id_a", "id_b", F.round(F.col("both") / F.col("n"), 9).alias("similarity")).where(F.col("similarity") >= least), members)
+        alike = similar(signs.join(members.where("id = rep").select("id"), "id", "left_semi"), known, members, F.lower(text), least)
+        return alike.select("id_a", "id_b", F.round(F.col("both") / F.col("n"), 9).alias("similarity")).where(F.col("similarity") >= least).union(_copies(members))
     known = known.dropna(subset=list(equal))
     class_ = [*equal, F.sha2(F.lower(text), 256).alias("digest")]
     same = known.select("id", *class_)
@@ -90,14 +90,13 @@ def match_by_prefix(records: DataFrame, text: str, least: float, equal: Sequence
     pairs = pairs.select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b")).distinct()
     full = pairs.join(base.select(F.col("id").alias("id_a"), F.col("g").alias("ga")), "id_a").join(base.select(F.col("id").alias("id_b"), F.col("g").alias("gb")), "id_b")
     alike = full.select("id_a", "id_b", F.round(jaccard(F.col("ga"), F.col("gb")), 9).alias("similarity")).where(F.col("similarity") >= least)
-    return _with_copies(alike, members)
+    each = alike.join(members.select(F.col("rep").alias("id_a"), F.col("id").alias("x")), "id_a").join(members.select(F.col("rep").alias("id_b"), F.col("id").alias("y")), "id_b")
+    return each.select(F.least("x", "y").alias("id_a"), F.greatest("x", "y").alias("id_b"), "similarity").union(_copies(members))
 
 
-def _with_copies(alike: DataFrame, members: DataFrame) -> DataFrame:
-    """Pairs of all records, from those of one record of each text; members are (id, rep)."""
-    each = alike.join(members.select(F.col("rep").alias("id_a"), F.col("id").alias("x")), "id_a").join(members.select(F.col("rep").alias("id_b"), F.col("id").alias("y")), "id_b")
-    copies = members.alias("a").join(members.alias("b"), "rep").where("a.id < b.id").select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"), F.lit(1.0).alias("similarity"))
-    return each.select(F.least("x", "y").alias("id_a"), F.greatest("x", "y").alias("id_b"), "similarity").union(copies)
+def _copies(members: DataFrame) -> DataFrame:
+    """Pairs of records with one text."""
+    return members.alias("a").join(members.alias("b"), "rep").where("a.id < b.id").select(F.col("a.id").alias("id_a"), F.col("b.id").alias("id_b"), F.lit(1.0).alias("similarity"))
 
 
 def match_by_minhash(records: DataFrame, text: str, least: float, tables: int = 8) -> DataFrame:
